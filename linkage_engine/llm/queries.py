@@ -17,5 +17,12 @@ def op10_virtual_slots(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "virtual_slot")
 
 
-QUERIES = {"op10_virtual_slots": op10_virtual_slots}
+def op4_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkage_engine.llm.simhash import near_duplicates
+
+    rows = near_duplicates(_table(spark, sf_dir, "documents"))
+    return rows.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+QUERIES = {"op4_simhash_pigeonring": op4_simhash_pigeonring, "op10_virtual_slots": op10_virtual_slots}
 ORACLES: dict[str, str] = {}

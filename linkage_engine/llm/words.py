@@ -10,6 +10,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 _SPACE = np.zeros(256, dtype=bool)
 _SPACE[[32, *range(9, 14)]] = True
@@ -22,7 +23,7 @@ _BYTE = (np.arange(1, 257, dtype=np.uint64) * np.uint64(0xA0761D6478BD642F)) ^ (
 def slices(batch: pa.RecordBatch, text: str = "text", most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows of about ``most`` bytes of text (one row at least)."""
     col = batch.column(batch.schema.get_field_index(text))
-    size = np.asarray(pa.compute.fill_null(pa.compute.binary_length(col), 0), dtype=np.int64)
+    size = np.asarray(pc.fill_null(pc.binary_length(col), 0), dtype=np.int64)
     group = (np.cumsum(size) - size) // most
     edges = np.flatnonzero(np.diff(group)) + 1
     at = 0
@@ -34,7 +35,7 @@ def slices(batch: pa.RecordBatch, text: str = "text", most: int = 8 << 20) -> It
 
 def plain(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, row offsets) of a string column, nulls as empty."""
-    col = pa.compute.fill_null(col.cast(pa.large_string()), "")
+    col = pc.fill_null(col.cast(pa.large_string()), "")
     off = np.frombuffer(col.buffers()[1], dtype=np.int64)[col.offset : col.offset + len(col) + 1]
     raw = col.buffers()[2]
     data = np.frombuffer(raw, dtype=np.uint8)[off[0] : off[-1]] if raw is not None and len(col) else np.zeros(0, np.uint8)
