@@ -17,6 +17,12 @@ def op10_virtual_slots(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "virtual_slot")
 
 
+def op2_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkage_engine.llm.substrings import drop_repeats
+
+    return drop_repeats(_table(spark, sf_dir, "documents"), window=50)
+
+
 def op4_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
     from linkage_engine.llm.simhash import near_duplicates
 
@@ -24,5 +30,5 @@ def op4_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-QUERIES = {"op4_simhash_pigeonring": op4_simhash_pigeonring, "op10_virtual_slots": op10_virtual_slots}
+QUERIES = {"op2_repeated_windows": op2_repeated_windows, "op4_simhash_pigeonring": op4_simhash_pigeonring, "op10_virtual_slots": op10_virtual_slots}
 ORACLES: dict[str, str] = {}
