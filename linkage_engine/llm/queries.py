@@ -10,6 +10,13 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op8_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkage_engine.llm.rollups import rebuild_totals
+    from linkage_engine.storage import new_path
+
+    return rebuild_totals(_table(spark, sf_dir, "documents"), new_path(spark, "rollup"))
+
+
 def op10_virtual_slots(spark: SparkSession, sf_dir: str) -> DataFrame:
     from linkage_engine.llm.sharding import shard_documents
 
@@ -17,6 +24,12 @@ def op10_virtual_slots(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "virtual_slot")
 
 
+def op1_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkage_engine.llm.packing import pack
+
+    return pack(_table(spark, sf_dir, "documents"), length=2048, end_id=1)
+
+
 def op2_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     from linkage_engine.llm.substrings import drop_repeats
 
@@ -30,5 +43,14 @@ def op4_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-QUERIES = {"op2_repeated_windows": op2_repeated_windows, "op4_simhash_pigeonring": op4_simhash_pigeonring, "op10_virtual_slots": op10_virtual_slots}
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_hilbert_packing,
+        op2_repeated_windows,
+        op4_simhash_pigeonring,
+        op8_token_rollup,
+        op10_virtual_slots,
+    )
+}
 ORACLES: dict[str, str] = {}
