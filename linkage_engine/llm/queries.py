@@ -10,6 +10,12 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op6_anisotropic_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkage_engine.llm.vectors import search
+
+    return search(_table(spark, sf_dir, "embeddings"), every=20, k=20)
+
+
 def op8_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from linkage_engine.llm.rollups import rebuild_totals
     from linkage_engine.storage import new_path
@@ -17,6 +23,12 @@ def op8_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rebuild_totals(_table(spark, sf_dir, "documents"), new_path(spark, "rollup"))
 
 
+def op9_media_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkage_engine.llm.media import read_back, store
+
+    return read_back(store(_table(spark, sf_dir, "documents")))
+
+
 def op10_virtual_slots(spark: SparkSession, sf_dir: str) -> DataFrame:
     from linkage_engine.llm.sharding import shard_documents
 
@@ -49,7 +61,9 @@ QUERIES = {
         op1_hilbert_packing,
         op2_repeated_windows,
         op4_simhash_pigeonring,
+        op6_anisotropic_search,
         op8_token_rollup,
+        op9_media_shards,
         op10_virtual_slots,
     )
 }
