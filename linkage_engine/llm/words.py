@@ -20,7 +20,7 @@ _R_INV = np.uint64(pow(int(_R), -1, 1 << 64))
 _BYTE = (np.arange(1, 257, dtype=np.uint64) * np.uint64(0xA0761D6478BD642F)) ^ (np.arange(1, 257, dtype=np.uint64) << np.uint64(47))
 
 
-def slices(batch: pa.RecordBatch, text: str = "text", most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batch: pa.RecordBatch, text: str = "text", most: int = 3 << 20) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows of about ``most`` bytes of text (one row at least)."""
     col = batch.column(batch.schema.get_field_index(text))
     size = np.asarray(pc.fill_null(pc.binary_length(col), 0), dtype=np.int64)
