@@ -16,6 +16,12 @@ def op6_anisotropic_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return search(_table(spark, sf_dir, "embeddings"), every=20, k=20)
 
 
+def op7_line_alignment(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkage_engine.llm.lines import line_report
+
+    return line_report(_table(spark, sf_dir, "documents"))
+
+
 def op8_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from linkage_engine.llm.rollups import rebuild_totals
     from linkage_engine.storage import new_path
@@ -48,6 +54,13 @@ def op2_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drop_repeats(_table(spark, sf_dir, "documents"), window=50)
 
 
+def op3_cnn_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkage_engine.llm.toxicity import score, train
+
+    docs = _table(spark, sf_dir, "documents")
+    return score(docs, train(docs, _table(spark, sf_dir, "labels")))
+
+
 def op4_simhash_pigeonring(spark: SparkSession, sf_dir: str) -> DataFrame:
     from linkage_engine.llm.simhash import near_duplicates
 
@@ -60,8 +73,10 @@ QUERIES = {
     for f in (
         op1_hilbert_packing,
         op2_repeated_windows,
+        op3_cnn_toxicity,
         op4_simhash_pigeonring,
         op6_anisotropic_search,
+        op7_line_alignment,
         op8_token_rollup,
         op9_media_shards,
         op10_virtual_slots,
