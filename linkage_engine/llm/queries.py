@@ -10,6 +10,13 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op5_temperature_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from linkage_engine.llm.mixing import mix
+
+    drawn, _ = mix(_table(spark, sf_dir, "documents"), entropy=0.98, repetition=4.0)
+    return drawn.select("doc_id", "source", "tokens", "epoch", "block", "order_key")
+
+
 def op6_anisotropic_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     from linkage_engine.llm.vectors import search
 
@@ -75,6 +82,7 @@ QUERIES = {
         op2_repeated_windows,
         op3_cnn_toxicity,
         op4_simhash_pigeonring,
+        op5_temperature_mixing,
         op6_anisotropic_search,
         op7_line_alignment,
         op8_token_rollup,
