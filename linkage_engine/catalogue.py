@@ -1,4 +1,11 @@
 """Every query of the engine, and the DuckDB SQL that must give the same rows."""
 
+from __future__ import annotations
+
+from linkage_engine.catalogues import hierarchy, operators, trees
+
 QUERIES: dict = {}
 ORACLES: dict = {}
+for _part in (trees, hierarchy, operators):
+    QUERIES |= _part.QUERIES
+    ORACLES |= _part.ORACLES

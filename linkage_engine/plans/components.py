@@ -29,14 +29,36 @@ def _jump(parents: DataFrame) -> DataFrame:
         parents._stash_path = hop._stash_path
 
 
-def components(edges: DataFrame, left: str = "u", right: str = "v") -> DataFrame:
+def _one_task(batches):
+    """Components of a small edge list, in one task."""
+    import pyarrow as pa
+
+    from linkage_engine.functions.kernels import DisjointSet
+
+    sets = DisjointSet()
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            sets.join(a, b)
+    low: dict[int, int] = {}
+    for x in sets.up:
+        top = sets.find(x)
+        low[top] = min(low.get(top, x), x)
+    nodes = list(sets.up)
+    yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([low[sets.find(x)] for x in nodes], pa.int64())], names=["node", "component"])
+
+
+def components(edges: DataFrame, left: str = "u", right: str = "v", small: int = 0) -> DataFrame:
     """(node, component) for every vertex that occurs in ``edges``.
 
+    Up to ``small`` edges, counted, are solved in one task; rounds over tables take the rest.
+
     Null endpoints and self loops carry no link: nulls are dropped, a self loop alone
     yields its vertex with itself as component.
     """
     pairs = edges.select(F.col(left).alias("a"), F.col(right).alias("b")).where("a is not null and b is not null")
     live = stash(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
+    if small and live.limit(small + 1).count() <= small:
+        return live.repartition(1).mapInArrow(_one_task, "node long, component long")
     label = None
     while True:
         both = live.unionAll(live.select(F.col("b").alias("a"), F.col("a").alias("b")))
