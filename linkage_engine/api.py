@@ -82,6 +82,8 @@ def single_linkage(
     cut = splits.assign_splits(work, s, order)
     n = splits.block_count(s)
     recorder = merge.Recorder() if measure else None
+    if measure and materialize == "lazy":
+        materialize = "memory"
     if prune == "box":
         tree = scale.pruned_tree(cut, s, m, k_merge if k_merge != "all" else n, local)
     else:

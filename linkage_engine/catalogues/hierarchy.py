@@ -1,3 +1,247 @@
-"""Placeholder."""
+"""Hierarchies, cuts, measures and analyses on top of the trees."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from linkage_engine import oracles as O
+from linkage_engine import workloads as W
+from linkage_engine.api import single_linkage
+from linkage_engine.functions.metrics import METRICS
+from linkage_engine.operators import aggregates as A
+from linkage_engine.operators import windows as N
+from linkage_engine.plans import blocks as B
+from linkage_engine.plans import dendrogram as D
+from linkage_engine.plans import measures as M
+from linkage_engine.plans import splits as S
+from linkage_engine.plans.components import components
+from linkage_engine.sources.tables import load
+
 QUERIES: dict = {}
 ORACLES: dict = {}
+
+
+def query(name: str, sql: str | None = None):
+    def keep(f):
+        QUERIES[name] = f
+        if sql is not None:
+            ORACLES[name] = sql
+        return f
+
+    return keep
+
+
+def _points(spark, sf_dir):
+    return W.embeddings(spark, sf_dir, 5)
+
+
+def _tree(spark, sf_dir, pts=None):
+    return single_linkage(pts if pts is not None else _points(spark, sf_dir), splits_=2, allow_quadratic=True).mst
+
+
+_E5 = O.embeddings(5)
+
+
+@query("dendrogram_heights", O.hierarchy(_E5))
+def _dendrogram(spark, sf_dir):
+    return D.dendrogram(_tree(spark, sf_dir)).withColumn("height", F.col("height").cast("long"))
+
+
+for _h in (8000, 12000, 20000):
+    query(f"cut_height_{_h}", O.labels(_E5, _h))(lambda s, d, h=_h: D.cut_height(_tree(s, d), h, _points(s, d)))
+for _c in (2, 10, 50):
+    query(f"cut_count_{_c}", O.cut_by_count(_E5, _c))(lambda s, d, c=_c: D.cut_count(_tree(s, d), c, _points(s, d)))
+
+
+@query("cut_count_seeds", "SELECT event_id::BIGINT AS id, (event_id % 10)::BIGINT AS cluster FROM events WHERE event_id < 600")
+def _seeds(spark, sf_dir):
+    pts = W.clustered(spark, sf_dir, 5, 600)
+    return D.cut_count(_tree(spark, sf_dir, pts), 10, pts)
+
+
+@query("cut_max_gap", "SELECT event_id::BIGINT AS id, (event_id % 10)::BIGINT AS cluster FROM events WHERE event_id < 600")
+def _gap(spark, sf_dir):
+    pts = W.clustered(spark, sf_dir, 5, 600)
+    return D.cut_max_gap(_tree(spark, sf_dir, pts), pts)
+
+
+@query("divisive_levels", " UNION ALL ".join(f"SELECT {c}::INTEGER AS level, * FROM ({O.cut_by_count(_E5, c) if c > 1 else 'SELECT vec_id::BIGINT AS id, (SELECT min(vec_id) FROM embeddings)::BIGINT AS cluster FROM embeddings'})" for c in (1, 2, 3)))
+def _divisive(spark, sf_dir):
+    return D.divisive(_tree(spark, sf_dir), 3, _points(spark, sf_dir))
+
+
+@query("cophenetic_suppliers", O.walk_cte(O.SERIES) + " SELECT i.x::BIGINT AS a, j.x::BIGINT AS b, (SELECT max(w) FROM path m WHERE m.step > least(i.step, j.step) AND m.step <= greatest(i.step, j.step))::BIGINT AS height FROM path i JOIN path j ON i.x < j.x")
+def _cophenetic(spark, sf_dir):
+    pts = W.supplier_series(spark, sf_dir)
+    pairs = pts.select(F.col("id").alias("a")).join(pts.select(F.col("id").alias("b")), F.col("a") < F.col("b"))
+    return D.cophenetic(_tree(spark, sf_dir, pts), pairs, 100_000).withColumn("height", F.col("height").cast("long"))
+
+
+@query("prim_walk", O.walk_cte(_E5) + " SELECT step::BIGINT AS step, x::BIGINT AS vertex, coalesce(w, -1)::BIGINT AS w FROM path")
+def _walk(spark, sf_dir):
+    return D.walk(_tree(spark, sf_dir)).withColumn("w", F.coalesce(F.col("w").cast("long"), F.lit(-1)))
+
+
+@query("prim_runs", O.cut(_E5, 12000))
+def _runs(spark, sf_dir):
+    return D.prim_runs(D.walk(_tree(spark, sf_dir)), 12000)
+
+
+@query("walk_max", O.walk_cte(_E5) + " SELECT step::BIGINT AS step, x::BIGINT AS vertex, coalesce(w, -1)::BIGINT AS w, coalesce(max(w) OVER (ORDER BY step ROWS BETWEEN 5 PRECEDING AND CURRENT ROW), -1)::BIGINT AS top FROM path")
+def _walk_max(spark, sf_dir):
+    return N.walk_max(D.walk(_tree(spark, sf_dir)), 5).select("step", "vertex", F.coalesce(F.col("w").cast("long"), F.lit(-1)).alias("w"), F.coalesce(F.col("top").cast("long"), F.lit(-1)).alias("top"))
+
+
+@query("components_documents_exact_copies", "SELECT doc_id::BIGINT AS node, (min(doc_id) OVER (PARTITION BY text))::BIGINT AS component FROM documents QUALIFY count(*) OVER (PARTITION BY text) > 1")
+def _copies(spark, sf_dir):
+    docs = load(spark, sf_dir, "documents").select("doc_id", F.sha2("text", 256).alias("h"))
+    first = docs.groupBy("h").agg(F.min("doc_id").alias("u"))
+    return components(docs.join(first, "h").where("doc_id != u").select("u", F.col("doc_id").alias("v")))
+
+
+@query("block_table", """
+WITH s AS (SELECT range::INTEGER AS i FROM range(7)), p AS (SELECT a.i, b.i AS j, row_number() OVER (ORDER BY a.i, b.i) - 1 AS g FROM s a JOIN s b ON a.i < b.i)
+SELECT g::INTEGER AS block, 'bipartite' AS kind, 0::INTEGER AS side, i AS split FROM p UNION ALL SELECT g::INTEGER, 'bipartite', 1, j FROM p
+UNION ALL SELECT (21 + i // 2)::INTEGER, 'complete', (i % 2)::INTEGER, i FROM s""")
+def _blocks(spark, sf_dir):
+    return B.enumerate_blocks(spark, 7)
+
+
+@query("edge_budget", "SELECT s::INTEGER AS splits, (s * (s - 1) // 2 + (s + 1) // 2)::INTEGER AS blocks, (s * v - s * (s + 1) // 2)::BIGINT AS edges, (v * (v - 1) // 2)::BIGINT AS pairs FROM (SELECT unnest([2, 3, 5, 8, 16, 28]) AS s), (SELECT count(*) AS v FROM embeddings)")
+def _budget(spark, sf_dir):
+    v = _points(spark, sf_dir).count()
+    return M.budgets(spark, v, [2, 3, 5, 8, 16, 28])
+
+
+@query("round_plan", "WITH RECURSIVE r AS (SELECT 0 AS round, 128 AS blocks UNION ALL SELECT round + 1, (blocks + 1) // 2 FROM r WHERE blocks > 1) SELECT round::INTEGER AS round, blocks::INTEGER AS blocks FROM r")
+def _rounds(spark, sf_dir):
+    return M.round_plan(spark, S.block_count(16), 2)
+
+
+def _loads(spark, sf_dir, s=8):
+    pts = S.assign_splits(_points(spark, sf_dir), s, "modulo")
+    return B.block_loads(B.route_points(pts, B.enumerate_blocks(spark, s), S.block_count(s)), METRICS["sqeuclidean"])
+
+
+_SIZES = "WITH c AS (SELECT (vec_id % 8)::INTEGER AS i, count(*) AS n FROM embeddings GROUP BY 1), p AS (SELECT row_number() OVER (ORDER BY a.i, b.i) - 1 AS g, a.n AS m, b.n AS n FROM c a JOIN c b ON a.i < b.i), t AS (SELECT g::INTEGER AS block, (m + n)::BIGINT AS points, (m * n)::BIGINT AS distances, (m + n - 1)::BIGINT AS edges FROM p UNION ALL SELECT (28 + i // 2)::INTEGER, sum(n)::BIGINT, sum(n * (n - 1) // 2)::BIGINT, sum(n - 1)::BIGINT FROM c GROUP BY i // 2) "
+
+
+@query("pairs_per_block", _SIZES + "SELECT * FROM t")
+def _pairs(spark, sf_dir):
+    return _loads(spark, sf_dir).select("block", "points", "distances", "edges")
+
+
+@query("load_balance", _SIZES + "SELECT count(*)::BIGINT AS blocks, sum(distances)::BIGINT AS distances, max(distances)::BIGINT AS most, avg(distances) AS mean, max(distances) / avg(distances) AS ratio FROM t")
+def _balance(spark, sf_dir):
+    return M.balance(_loads(spark, sf_dir))
+
+
+@query("memory_bound", _SIZES + "SELECT block, points * 64 AS bytes FROM t")
+def _memory(spark, sf_dir):
+    return _loads(spark, sf_dir).select("block", "bytes")
+
+
+def _measured(spark, sf_dir, s, k):
+    pts = S.assign_splits(_points(spark, sf_dir), s, "modulo").select("id", "features")
+    return single_linkage(pts, splits_=s, k_merge=k, order="modulo", measure=True, allow_quadratic=True)
+
+
+def _trajectory(rows) -> str:
+    return "SELECT * FROM (VALUES " + ", ".join(f"({i}::INTEGER, {b}::INTEGER, {e}::BIGINT)" for i, (b, e) in enumerate(rows)) + ") t(round, blocks, edges)"
+
+
+#: Reference trajectories of 500 points, (blocks, edges) per round.
+for _s, _k, _rows in (
+    (4, 2, ((8, 1990), (4, 1742), (2, 997), (1, 499))),
+    (8, 4, ((32, 3964), (8, 2791), (2, 996), (1, 499))),
+    (16, 8, ((128, 7864), (16, 4663), (2, 994), (1, 499))),
+):
+    query(f"round_trajectory_s{_s}_k{_k}", _trajectory(_rows))(lambda s, d, a=_s, k=_k: (lambda r: (r.mst.count(), r.rounds.select("round", "blocks", "edges"))[1])(_measured(s, d, a, k)))
+
+
+@query("shuffle_estimate", "SELECT * FROM (VALUES (0::INTEGER, 47760::BIGINT), (1, 41808), (2, 23928), (3, 11976)) t(round, bytes)")
+def _bytes(spark, sf_dir):
+    return _measured(spark, sf_dir, 4, 2).rounds.select("round", "bytes")
+
+
+@query("first_round_drop", "SELECT 2::INTEGER AS k, floor(10000 * (1990 - 1742) / 1990)::BIGINT AS per_ten_thousand")
+def _drop(spark, sf_dir):
+    share = M.first_round_drop(_measured(spark, sf_dir, 4, 2).rounds)
+    return spark.createDataFrame([(2, int(share * 10_000))], "k int, per_ten_thousand long")
+
+
+@query("loading_copies", "SELECT (8 * count(*))::BIGINT AS routed FROM embeddings")
+def _copies_of_input(spark, sf_dir):
+    pts = S.assign_splits(_points(spark, sf_dir), 8, "modulo")
+    return B.route_points(pts, B.enumerate_blocks(spark, 8), S.block_count(8)).agg(F.count(F.lit(1)).alias("routed"))
+
+
+@query("exactness", "SELECT 0::BIGINT AS different")
+def _exact(spark, sf_dir):
+    pts = _points(spark, sf_dir)
+    n = M.exactness(_tree(spark, sf_dir, pts), single_linkage(pts, splits_=5, k_merge=4, allow_quadratic=True).mst)
+    return spark.createDataFrame([(n,)], "different long")
+
+
+@query("chaining_share", f"SELECT count(*)::BIGINT AS clusters, max(n)::BIGINT AS largest, sum(n)::BIGINT AS points FROM (SELECT cluster, count(*) AS n FROM ({O.cut(_E5, 12000)}) GROUP BY 1)")
+def _chaining(spark, sf_dir):
+    return A.chaining_share(D.cut_height(_tree(spark, sf_dir), 12000, _points(spark, sf_dir)))
+
+
+@query("cluster_profile", f"WITH c AS ({O.labels(_E5, 12000)}), p AS (SELECT id, unnest(f) AS x, generate_subscripts(f, 1) - 1 AS dim FROM ({_E5})) SELECT cluster, dim::INTEGER AS dim, count(*)::BIGINT AS size, min(x)::BIGINT AS lo, max(x)::BIGINT AS hi, sum(x)::BIGINT AS total FROM p JOIN c USING (id) GROUP BY 1, 2")
+def _profile(spark, sf_dir):
+    pts = _points(spark, sf_dir)
+    return A.cluster_profile(pts, D.cut_height(_tree(spark, sf_dir), 12000, pts))
+
+
+@query("cluster_members", f"SELECT cluster, list(id ORDER BY id)::VARCHAR AS members FROM ({O.labels(_E5, 12000)}) GROUP BY 1")
+def _members(spark, sf_dir):
+    found = A.members(D.cut_height(_tree(spark, sf_dir), 12000, _points(spark, sf_dir)))
+    return found.select("cluster", F.concat(F.lit("["), F.array_join(F.col("members").cast("array<string>"), ", "), F.lit("]")).alias("members"))
+
+
+@query("cluster_rollup", f"SELECT coalesce(e.label, -1)::INTEGER AS label, coalesce(c.cluster, -1)::BIGINT AS cluster, count(*)::BIGINT AS total, grouping(e.label, c.cluster)::BIGINT AS level FROM ({O.labels(_E5, 12000)}) c JOIN embeddings e ON e.vec_id = c.id GROUP BY ROLLUP (e.label, c.cluster)")
+def _rollup(spark, sf_dir):
+    found = D.cut_height(_tree(spark, sf_dir), 12000, _points(spark, sf_dir))
+    rows = found.join(load(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), "label"), "id").withColumn("one", F.lit(1).cast("long"))
+    return A.round_rollup(rows, ["label", "cluster"], "one").na.fill(-1, ["label", "cluster"])
+
+
+@query("cluster_topk", O.walk_cte(_E5) + " SELECT id::BIGINT AS id, other::BIGINT AS other, w::BIGINT AS w, place::INTEGER AS place FROM (SELECT a AS id, b AS other, w, row_number() OVER (PARTITION BY a ORDER BY w, b) AS place FROM d) WHERE place <= 3")
+def _topk(spark, sf_dir):
+    from linkage_engine.plans.baselines import all_pairs
+
+    p = all_pairs(_points(spark, sf_dir))
+    both = p.select(F.col("u").alias("id"), F.col("v").alias("other"), "w").unionAll(p.select(F.col("v").alias("id"), F.col("u").alias("other"), "w"))
+    return N.k_nearest(both, 3).withColumn("w", F.col("w").cast("long"))
+
+
+@query("recommend_mates", f"""
+WITH c AS ({O.cut_by_count(O.CUSTOMERS, 40)}), b AS (SELECT DISTINCT o_custkey AS id, l_partkey AS part FROM orders JOIN lineitem ON l_orderkey = o_orderkey),
+n AS (SELECT cluster, part, count(*) AS buyers FROM b JOIN c USING (id) GROUP BY 1, 2)
+SELECT cluster, part::BIGINT AS part, buyers::BIGINT AS buyers, place::INTEGER AS place FROM (SELECT *, row_number() OVER (PARTITION BY cluster ORDER BY buyers DESC, part) AS place FROM n) WHERE place <= 3""")
+def _recommend(spark, sf_dir):
+    """Parts that most mates of a cluster of customers bought."""
+    from pyspark.sql import Window
+
+    pts = W.customers(spark, sf_dir)
+    found = D.cut_count(_tree(spark, sf_dir, pts), 40, pts)
+    bought = load(spark, sf_dir, "orders").join(load(spark, sf_dir, "lineitem"), F.col("l_orderkey") == F.col("o_orderkey")).select(F.col("o_custkey").alias("id"), F.col("l_partkey").alias("part")).distinct()
+    counts = bought.join(found, "id").groupBy("cluster", "part").agg(F.count(F.lit(1)).alias("buyers"))
+    w = Window.partitionBy("cluster").orderBy(F.desc("buyers"), "part")
+    return counts.withColumn("place", F.row_number().over(w)).where("place <= 3")
+
+
+@query("recovered_seeds_rand")
+def _rand(spark, sf_dir):
+    pts = W.clustered(spark, sf_dir, 5, 600)
+    truth = pts.select("id", F.pmod("id", F.lit(10)).alias("cluster"))
+    return spark.createDataFrame([(M.adjusted_rand(D.cut_count(_tree(spark, sf_dir, pts), 10, pts), truth),)], "adjusted_rand double")
+
+
+@query("approximate_accuracy")
+def _accuracy(spark, sf_dir):
+    from linkage_engine.plans.scale import approx_single_linkage
+
+    pts = W.clustered(spark, sf_dir, 5, 600)
+    return M.accuracy(approx_single_linkage(pts), _tree(spark, sf_dir, pts))
