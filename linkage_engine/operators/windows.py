@@ -11,7 +11,7 @@ def rank_edges(edges: DataFrame, by: str) -> DataFrame:
     w = Window.partitionBy(by).orderBy("w", "u", "v")
     tied = Window.partitionBy(by).orderBy("w")
     return edges.select(
-        by, "u", "v", "w", F.row_number().over(w).alias("place"), F.rank().over(tied).alias("tied_rank"), F.dense_rank().over(tied).alias("dense"),
+        *dict.fromkeys((by, "u", "v", "w")), F.row_number().over(w).alias("place"), F.rank().over(tied).alias("tied_rank"), F.dense_rank().over(tied).alias("dense"),
         F.ntile(4).over(w).alias("quarter"), F.percent_rank().over(tied).alias("share"), F.cume_dist().over(tied).alias("cumulative"),
     )
 
@@ -19,7 +19,7 @@ def rank_edges(edges: DataFrame, by: str) -> DataFrame:
 def gaps(edges: DataFrame, by: str) -> DataFrame:
     """Each edge with the step from the height before it and to the one after it."""
     w = Window.partitionBy(by).orderBy("w", "u", "v")
-    return edges.select(by, "u", "v", "w", (F.col("w") - F.lag("w").over(w)).alias("below"), (F.lead("w").over(w) - F.col("w")).alias("above"))
+    return edges.select(*dict.fromkeys((by, "u", "v", "w")), (F.col("w") - F.lag("w").over(w)).alias("below"), (F.lead("w").over(w) - F.col("w")).alias("above"))
 
 
 def k_nearest(pairs: DataFrame, k: int) -> DataFrame:
