@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from linkage_engine.catalogues import hierarchy, operators, trees
+from linkage_engine.catalogues import hierarchy, operators, streams, trees
 
 QUERIES: dict = {}
 ORACLES: dict = {}
-for _part in (trees, hierarchy, operators):
+for _part in (trees, hierarchy, operators, streams):
     QUERIES |= _part.QUERIES
     ORACLES |= _part.ORACLES

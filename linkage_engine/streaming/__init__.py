@@ -1 +1 @@
-"""See README.md for what lives here."""
+"""Structured Streaming around the tree."""
