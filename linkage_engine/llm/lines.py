@@ -171,7 +171,8 @@ def cut_lines(docs: DataFrame, rare: int = 64, least_words: int = 8) -> DataFram
     from pyspark.sql import types as T
 
     found = marks(docs, rare)
-    joined = docs.join(found.withColumnRenamed("doc_id", "_id"), F.col("doc_id").cast("long") == F.col("_id"), "left").drop("_id")
+    # Always sort-merge: the marks grow with the documents, and the plan is the same at every size.
+    joined = docs.join(found.withColumnRenamed("doc_id", "_id").hint("merge"), F.col("doc_id").cast("long") == F.col("_id"), "left").drop("_id")
     text_at = docs.columns.index("text")
     keep = T.StructType([*docs.schema.fields, T.StructField("_n_lines", T.LongType()), T.StructField("_n_removed", T.LongType())])
 

@@ -133,5 +133,5 @@ def mix_documents(docs: DataFrame, entropy: float | None = None, repetition: flo
     """``docs`` with each row as often as its source's epochs say; columns as given."""
     drawn, _ = mix(docs, entropy, repetition, seed=seed)
     times = drawn.groupBy(F.col("doc_id").alias("_id")).agg(F.max("epoch").alias("_times"))
-    with_times = docs.join(times, F.col("doc_id").cast("long").eqNullSafe(F.col("_id")))
+    with_times = docs.join(times.hint("merge"), F.col("doc_id").cast("long").eqNullSafe(F.col("_id")))
     return with_times.withColumn("_epoch", F.explode(F.sequence(F.lit(1), F.col("_times")))).drop("_id", "_times", "_epoch")

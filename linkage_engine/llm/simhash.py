@@ -198,6 +198,6 @@ def keep_one(docs: DataFrame) -> DataFrame:
 
     Rows that repeat a doc_id are one document: one of them stays.
     """
-    stay = near_duplicates(docs).where("doc_id <=> component_id").select(F.col("doc_id").alias("_keep")).distinct()
+    stay = near_duplicates(docs).where("doc_id <=> component_id").select(F.col("doc_id").alias("_keep")).distinct().hint("merge")
     kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col("_keep")), "left_semi")
     return kept.dropDuplicates(["doc_id"])
