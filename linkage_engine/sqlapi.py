@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkage_engine.functions.kernels import boruvka, kruskal, prim_bipartite, prim_complete
@@ -87,14 +87,19 @@ def prim_cogrouped(left: DataFrame, right: DataFrame, part: str) -> DataFrame:
         u, v, w = prim_bipartite(*side(a), *side(b), find_metric("sqeuclidean").kernel) if a.num_rows and b.num_rows else boruvka(*(np.zeros(0, np.int64),) * 2, np.zeros(0))
         return pa.table({"u": u, "v": v, "w": w})
 
-    return left.groupBy(part).cogroup(right.groupBy(part)).applyInArrow(solve, "u long, v long, w double")
+    left, right = (x.select(F.col(part).alias("_part"), F.col("id").alias("id"), F.col("features").cast("array<double>").alias("features")) for x in (left, right))
+    return left.groupBy("_part").cogroup(right.groupBy("_part")).applyInArrow(solve, "u long, v long, w double")
 
 
-@F.pandas_udf("array<struct<u:long,v:long,w:double>>")
-def mst_agg(u: pd.Series, v: pd.Series, w: pd.Series) -> list:
-    """Aggregate: the forest of the edges of a group."""
-    a, b, c = kruskal(u.to_numpy(np.int64), v.to_numpy(np.int64), w.to_numpy(float))
-    return [{"u": int(x), "v": int(y), "w": float(z)} for x, y, z in zip(a, b, c)]
+def mst_agg(u: str, v: str, w: str) -> Column:
+    """Aggregate: the forest of the edges of a group, as an array of (u, v, w)."""
+
+    @F.pandas_udf("array<struct<u:long,v:long,w:double>>")
+    def forest(u: pd.Series, v: pd.Series, w: pd.Series) -> list:
+        a, b, c = kruskal(u.to_numpy(np.int64), v.to_numpy(np.int64), w.to_numpy(float))
+        return [{"u": int(x), "v": int(y), "w": float(z)} for x, y, z in zip(a, b, c)]
+
+    return forest(u, v, w)
 
 
 def ancestors(spark: SparkSession, dendrogram_view: str, vertex: int, depth: int = 90) -> DataFrame:
