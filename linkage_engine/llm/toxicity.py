@@ -243,11 +243,18 @@ def _known(net: Net, text: Text) -> np.ndarray:
 
 
 def _threshold(p: np.ndarray, y: np.ndarray) -> float:
-    """Cut with the best F1, half way to the next lower score."""
+    """Cut with the best F-measure (precision counts twice), half way to the next lower score.
+
+    A cut must be right more often than wrong; if none is, almost nothing passes.
+    """
     order = np.argsort(-p, kind="stable")
     hit = np.cumsum(y[order])
-    f1 = 2 * hit / (np.arange(1, len(p) + 1) + y.sum())
-    best = int(f1.argmax())
+    n = np.arange(1, len(p) + 1)
+    last = np.append(np.diff(p[order]) != 0, True)  # equal scores stay together
+    value = np.where(last & (2 * hit > n), 1.25 * hit / (n + 0.25 * y.sum()), 0.0)
+    best = int(value.argmax())
+    if not value[best]:
+        return 0.98
     low = p[order[best + 1]] if best + 1 < len(p) else 0.0
     return float(np.clip((p[order[best]] + low) / 2, 0.02, 0.98))
 
@@ -259,7 +266,7 @@ class Classifier:
         self.net, self.thresholds, self.constant = net, thresholds, constant
 
     @classmethod
-    def fit(cls, texts: list[str], y: np.ndarray, epochs: int = 8, batch: int = 48, least: int = 12, seed: int = 11) -> "Classifier":
+    def fit(cls, texts: list[str], y: np.ndarray, epochs: int = 8, steps: int = 300, batch: int = 48, least: int = 12, seed: int = 11) -> "Classifier":
         y = np.asarray(y, dtype=np.float32)
         if not len(y) or y.min() == y.max():
             return cls(None, {}, float(len(y) > 0 and y.max()))
@@ -271,7 +278,8 @@ class Classifier:
         net, every = Net(seed), Text(pa.array(texts, pa.large_string()))
         train = np.flatnonzero(~part)
         weight = np.where(y == 1, len(train) / (2 * max(y[train].sum(), 1)), len(train) / (2 * max((1 - y[train]).sum(), 1))).astype(np.float32)
-        for epoch in range(epochs):
+        epochs = max(epochs, -(-steps * batch // len(train)))
+        for _ in range(epochs):
             train = rng.permutation(train)
             for a in range(0, len(train), batch):
                 rows = train[a : a + batch]
