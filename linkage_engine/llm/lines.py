@@ -170,9 +170,12 @@ def cut_lines(docs: DataFrame, rare: int = 64, least_words: int = 8) -> DataFram
     """``docs`` with the deleted lines out of ``text``, and ``_n_lines``, ``_n_removed``."""
     from pyspark.sql import types as T
 
-    found = marks(docs, rare)
+    from linkage_engine.llm.words import fresh
+
+    key, mark = fresh(docs.columns, "_id"), fresh(docs.columns, "_marked")
+    found = marks(docs, rare).select(F.col("doc_id").alias(key), F.col("_marked").alias(mark))
     # Always sort-merge: the marks grow with the documents, and the plan is the same at every size.
-    joined = docs.join(found.withColumnRenamed("doc_id", "_id").hint("merge"), F.col("doc_id").cast("long") == F.col("_id"), "left").drop("_id")
+    joined = docs.join(found.hint("merge"), F.col("doc_id").cast("long") == F.col(key), "left").drop(key)
     text_at = docs.columns.index("text")
     keep = T.StructType([*docs.schema.fields, T.StructField("_n_lines", T.LongType()), T.StructField("_n_removed", T.LongType())])
 

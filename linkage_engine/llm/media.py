@@ -62,7 +62,11 @@ def decode(stored: bytes) -> bytes:
         raise ValueError("not a PNG file")
     at, body = 8, []
     while at < len(stored):
+        if at + 12 > len(stored):
+            raise ValueError("cut PNG chunk")
         (n,) = struct.unpack(">I", stored[at : at + 4])
+        if at + 12 + n > len(stored):
+            raise ValueError("cut PNG chunk")
         kind, data = stored[at + 4 : at + 8], stored[at + 8 : at + 8 + n]
         if zlib.crc32(kind + data) != struct.unpack(">I", stored[at + 8 + n : at + 12 + n])[0]:
             raise ValueError("damaged PNG chunk")

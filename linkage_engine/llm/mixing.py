@@ -131,7 +131,10 @@ def mix(docs: DataFrame, entropy: float | None = 0.98, repetition: float = 4.0,
 
 def mix_documents(docs: DataFrame, entropy: float | None = None, repetition: float = 2.0, seed: int = 17) -> DataFrame:
     """``docs`` with each row as often as its source's epochs say; columns as given."""
+    from linkage_engine.llm.words import fresh
+
+    key, many, turn = (fresh(docs.columns, c) for c in ("_id", "_times", "_turn"))
     drawn, _ = mix(docs, entropy, repetition, seed=seed)
-    times = drawn.groupBy(F.col("doc_id").alias("_id")).agg(F.max("epoch").alias("_times"))
-    with_times = docs.join(times.hint("merge"), F.col("doc_id").cast("long").eqNullSafe(F.col("_id")))
-    return with_times.withColumn("_epoch", F.explode(F.sequence(F.lit(1), F.col("_times")))).drop("_id", "_times", "_epoch")
+    times = drawn.groupBy(F.col("doc_id").alias(key)).agg(F.max("epoch").alias(many))
+    with_times = docs.join(times.hint("merge"), F.col("doc_id").cast("long").eqNullSafe(F.col(key)))
+    return with_times.withColumn(turn, F.explode(F.sequence(F.lit(1), F.col(many)))).drop(key, many, turn)

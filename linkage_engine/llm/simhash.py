@@ -8,8 +8,8 @@ equal, and of the four halves of the next two at least two are equal.  Pairs tha
 a key are held against the remaining budgets in turn, and only then the whole
 distance is taken.
 
-Equal fingerprints are one vertex.  A bucket reports a spanning forest of its links, a
-tree of bounded degree, not all pairs: components are what is asked for.  Buckets that
+Equal fingerprints are one vertex.  A bucket reports a tree over the members of each of its
+connected parts, of bounded degree, not all pairs: components are what is asked for.  Buckets that
 are large are searched breadth first, one vertex against the unvisited rest.
 
 Defined cases: a null or blank text has fingerprint zero and links like any other;
@@ -196,8 +196,13 @@ def near_duplicates(docs: DataFrame, limit: int = 4, shingle: int = 4) -> DataFr
 def keep_one(docs: DataFrame) -> DataFrame:
     """One row of each near-duplicate group: that of the smallest doc_id; columns as given.
 
-    Rows that repeat a doc_id are one document: one of them stays.
+    Rows that repeat a doc_id are one document: one of them stays.  Rows without a doc_id
+    cannot be named by a group; one of each text stays if no document with an id is near it.
     """
-    stay = near_duplicates(docs).where("doc_id <=> component_id").select(F.col("doc_id").alias("_keep")).distinct().hint("merge")
-    kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col("_keep")), "left_semi")
-    return kept.dropDuplicates(["doc_id"])
+    from linkage_engine.llm.words import fresh
+
+    key, own = fresh(docs.columns, "_keep"), fresh(docs.columns, "_own")
+    stay = near_duplicates(docs).where("doc_id <=> component_id").select(F.col("doc_id").alias(key)).distinct().hint("merge")
+    kept = docs.join(stay, F.col("doc_id").cast("long").eqNullSafe(F.col(key)), "left_semi")
+    unnamed = F.when(F.col("doc_id").isNull(), F.md5(F.coalesce(F.col("text").cast("string"), F.lit(""))))
+    return kept.withColumn(own, F.coalesce(F.col("doc_id").cast("string"), unnamed)).dropDuplicates([own]).drop(own)

@@ -42,6 +42,14 @@ def plain(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data, off - off[0] if len(col) else np.zeros(1, np.int64)
 
 
+def fresh(columns: list[str], name: str) -> str:
+    """``name``, with underscores in front until no column is called so."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name = "_" + name
+    return name
+
+
 class Words:
     """Words of each row: ``start``/``end`` byte positions in ``data``, row r has words rows[r]:rows[r+1]."""
 
