@@ -43,7 +43,7 @@ def speedup_run(cores: int) -> float:
     spark = session(cores)
     pts = W.clustered(spark, SF_DIR, 5, SPEEDUP_POINTS).persist()
     pts.count()
-    run = lambda: timed(lambda: single_linkage(pts, splits_=6, allow_quadratic=True).mst)[0]
+    run = lambda: timed(lambda: single_linkage(pts, splits=6, allow_quadratic=True).mst)[0]
     run()
     return statistics.median(run() for _ in range(2))
 
@@ -80,19 +80,19 @@ def main() -> None:
                 add(f"mst_{kind}_d{d}_{(n or 0) // 1000}k", lambda p=pts: tree(p))
     base = held["clustered", 5, sizes[0]]
     for k in (2, 4, 8):
-        add(f"merge_factor_{k}", lambda k=k: tree(base, splits_=8, k_merge=k))
-    add("merge_all_at_once", lambda: tree(base, splits_=8, k_merge="all"))
-    add("rounds_memory", lambda: tree(base, splits_=8, materialize="memory"))
-    add("rounds_disk", lambda: tree(base, splits_=8, materialize="disk"))
-    add("dendrogram", lambda: single_linkage(base, splits_=4, allow_quadratic=True).dendrogram())
+        add(f"merge_factor_{k}", lambda k=k: tree(base, splits=8, k_merge=k))
+    add("merge_all_at_once", lambda: tree(base, splits=8, k_merge="all"))
+    add("rounds_memory", lambda: tree(base, splits=8, materialize="memory"))
+    add("rounds_disk", lambda: tree(base, splits=8, materialize="disk"))
+    add("dendrogram", lambda: single_linkage(base, splits=4, allow_quadratic=True).dendrogram())
     for s in (4, 8):
-        r = single_linkage(base, splits_=s, order="even", measure=True, allow_quadratic=True)
+        r = single_linkage(base, splits=s, order="even", measure=True, allow_quadratic=True)
         r.mst.count()
         per = [(x["blocks"], x["edges"], x["bytes"], x["largest"], x["vertices"]) for x in r.rounds.orderBy("round").collect()]
         facts[f"rounds_s{s}"] = per
         facts[f"budget_s{s}"] = [block_count(s), edge_budget(base.count(), s)]
         facts[f"first_drop_s{s}"] = round(1 - per[1][1] / per[0][1], 4) if len(per) > 1 else None
-    facts["exact_difference"] = M.exactness(tree(base), tree(base, splits_=3, k_merge=4))
+    facts["exact_difference"] = M.exactness(tree(base), tree(base, splits=3, k_merge=4))
     facts |= {"seconds_by_cores": {p: round(t, 3) for p, t in speed.items()}, "speedup": {p: round(x, 3) for p, x in M.speedups(speed).items()} if speed else {}, "efficiency": {p: round(x, 3) for p, x in M.efficiencies(speed).items()} if speed else {}}
     facts["rows"] = rows
     print(json.dumps({"metric": "total_wall_seconds", "value": round(sum(queries.values()), 3), "unit": "sec", "queries": queries, "sf": os.path.basename(SF_DIR.rstrip("/")), "cpus": CPUS, "facts": facts}))

@@ -9,7 +9,8 @@ from pyspark.sql import functions as F
 
 from linkage_engine.functions.metrics import Metric, metric as find_metric
 from linkage_engine.operators.points import valid_points
-from linkage_engine.plans import blocks, dendrogram, merge, scale, splits
+from linkage_engine.plans import blocks, dendrogram, merge, scale
+from linkage_engine.plans import splits as cutting
 
 #: Above this many distances an exact all-pairs run must be asked for.
 QUADRATIC_LIMIT = 10**14
@@ -18,7 +19,7 @@ QUADRATIC_LIMIT = 10**14
 class SingleLinkageResult:
     """The tree, and what follows from it."""
 
-    def __init__(self, tree: DataFrame, pts: DataFrame, m: Metric, plan: splits.Plan, k_merge, recorder: merge.Recorder | None):
+    def __init__(self, tree: DataFrame, pts: DataFrame, m: Metric, plan: cutting.Plan, k_merge, recorder: merge.Recorder | None):
         self._tree, self.points, self.metric, self.plan, self.k_merge, self._recorder = tree, pts, m, plan, k_merge, recorder
 
     @property
@@ -50,37 +51,39 @@ class SingleLinkageResult:
 
 
 def single_linkage(
-    pts: DataFrame, *, metric: str | Callable | Metric = "sqeuclidean", splits_: int | None = None, k_merge: int | str | None = 2, local: str = "prim",
+    pts: DataFrame, *, metric: str | Callable | Metric = "sqeuclidean", splits: int | None = None, k_merge: int | str | None = 2, local: str = "prim",
     order: str = "hash", materialize: str = "lazy", fuse_first: bool = False, dedup: bool = False, prune: str | None = None, measure: bool = False,
-    on_bad: str = "fail", merge_kernel: str = "boruvka", allow_quadratic: bool = False, cores: int | None = None,
+    on_bad: str = "fail", merge_kernel: str = "boruvka", allow_quadratic: bool = False, cores: int | None = None, max_height: float | None = None,
 ) -> SingleLinkageResult:
     """Exact single-linkage tree of (id, features).
 
-    Without ``splits_`` the number of splits follows from the number of points, the task memory
+    Without ``splits`` the number of splits follows from the number of points, the task memory
     and the cores.  ``dedup`` collapses equal points first; ``prune='box'`` skips blocks that a
-    bound proves to hold no tree edge.
+    bound proves to hold no tree edge; ``max_height`` gives only the tree edges up to it, from near pairs alone.
     """
     m = find_metric(metric)
     spark = pts.sparkSession
     pts = pts.select("id", "features")
     if m.kind == "vector":
         pts = valid_points(pts, on_bad=on_bad)
+    if max_height is not None:
+        return SingleLinkageResult(scale.linkage_below(pts, max_height, m.name), pts, m, cutting.Plan(0, 0, 0, 0, 0), k_merge, None)
     plan = None
-    if splits_ is None or not allow_quadratic:
+    if splits is None or not allow_quadratic:
         seen = pts.agg(F.count(F.lit(1)).alias("v"), *([F.max(F.size("features")).alias("d")] if m.kind == "vector" else [F.lit(16).alias("d")])).first()
-        plan = splits.plan_splits(seen["v"], seen["d"] or 1, cores or spark.sparkContext.defaultParallelism)
+        plan = cutting.plan_splits(seen["v"], seen["d"] or 1, cores or spark.sparkContext.defaultParallelism)
         if plan.distances > QUADRATIC_LIMIT and not (allow_quadratic or dedup or prune):
             raise ValueError(f"{plan.distances:.3g} distances; use dedup, prune, max-height or approximate linkage, or allow_quadratic=True")
-    s = splits_ or plan.splits
+    s = splits or plan.splits
     if k_merge is None:
-        k_merge = splits.choose_merge_factor(plan.points_per_split * plan.splits if plan else 0, s)
+        k_merge = cutting.choose_merge_factor(plan.points_per_split * plan.splits if plan else 0, s)
     zero = None
     work = pts
     if dedup:
         work, zero = scale.collapse_duplicates(pts)
     table = blocks.enumerate_blocks(spark, s)
-    cut = splits.assign_splits(work, s, order)
-    n = splits.block_count(s)
+    cut = cutting.assign_splits(work, s, order)
+    n = cutting.block_count(s)
     recorder = merge.Recorder() if measure else None
     if measure and materialize == "lazy":
         materialize = "memory"
@@ -93,4 +96,4 @@ def single_linkage(
         tree = merge.merge_until_one(local_trees, -(-n // fuse), k_merge, materialize, recorder, merge_kernel)
     if zero is not None:
         tree = tree.unionAll(zero)
-    return SingleLinkageResult(tree, pts, m, plan or splits.Plan(s, n, 0, 0, 0), k_merge, recorder)
+    return SingleLinkageResult(tree, pts, m, plan or cutting.Plan(s, n, 0, 0, 0), k_merge, recorder)

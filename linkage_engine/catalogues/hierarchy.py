@@ -36,7 +36,7 @@ def _points(spark, sf_dir):
 
 
 def _tree(spark, sf_dir, pts=None):
-    return single_linkage(pts if pts is not None else _points(spark, sf_dir), splits_=2, allow_quadratic=True).mst
+    return single_linkage(pts if pts is not None else _points(spark, sf_dir), splits=2, allow_quadratic=True).mst
 
 
 _E5 = O.embeddings(5)
@@ -143,7 +143,7 @@ def _memory(spark, sf_dir):
 
 def _measured(spark, sf_dir, s, k):
     pts = S.assign_splits(_points(spark, sf_dir), s, "modulo").select("id", "features")
-    return single_linkage(pts, splits_=s, k_merge=k, order="modulo", measure=True, allow_quadratic=True)
+    return single_linkage(pts, splits=s, k_merge=k, order="modulo", measure=True, allow_quadratic=True)
 
 
 def _trajectory(rows) -> str:
@@ -179,7 +179,7 @@ def _copies_of_input(spark, sf_dir):
 @query("exactness", "SELECT 0::BIGINT AS different")
 def _exact(spark, sf_dir):
     pts = _points(spark, sf_dir)
-    n = M.exactness(_tree(spark, sf_dir, pts), single_linkage(pts, splits_=5, k_merge=4, allow_quadratic=True).mst)
+    n = M.exactness(_tree(spark, sf_dir, pts), single_linkage(pts, splits=5, k_merge=4, allow_quadratic=True).mst)
     return spark.createDataFrame([(n,)], "different long")
 
 

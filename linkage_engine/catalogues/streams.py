@@ -159,5 +159,20 @@ def _udaf(spark, sf_dir):
 
 @query("sql_views", f"SELECT count(*)::BIGINT AS merges, max(w)::BIGINT AS top FROM ({O.tree(O.embeddings(5))})")
 def _views(spark, sf_dir):
-    tables.as_views(single_linkage(_points(spark, sf_dir), splits_=2, allow_quadratic=True), "linked_")
+    tables.as_views(single_linkage(_points(spark, sf_dir), splits=2, allow_quadratic=True), "linked_")
     return spark.sql("SELECT count(*) AS merges, cast(max(height) AS bigint) AS top FROM linked_dendrogram")
+
+
+@query("ancestors", f'SELECT step, height, size FROM ({O.hierarchy(O.embeddings(5, "vec_id < 60"))}) WHERE "left" = 0')
+def _ancestors(spark, sf_dir):
+    from linkage_engine.storage import stash
+
+    r = single_linkage(_points(spark, sf_dir).where("id < 60"), splits=2, allow_quadratic=True)
+    stash(r.dendrogram(), "dendrogram").createOrReplaceTempView("small_dendrogram")
+    return sqlapi.ancestors(spark, "small_dendrogram", 0).withColumn("height", F.col("height").cast("long"))
+
+
+@query("late_rows", "SELECT event_id::BIGINT AS event_id FROM events WHERE ts < TIMESTAMP '2024-01-05 00:00:00' - INTERVAL 3600 SECOND")
+def _late(spark, sf_dir):
+    ev = tables.load(spark, sf_dir, "events").select("event_id", "ts")
+    return T.late_rows(ev, "2024-01-05 00:00:00", 3600)[1].select("event_id")

@@ -25,7 +25,7 @@ def _add(name: str, make, sql: str) -> None:
 
 
 def _linkage(points, **options):
-    return lambda spark, sf_dir: single_linkage(points(spark, sf_dir), **({"splits_": 8, "allow_quadratic": True} | options)).mst
+    return lambda spark, sf_dir: single_linkage(points(spark, sf_dir), **({"splits": 8, "allow_quadratic": True} | options)).mst
 
 
 _E5, _E10, _E64 = ((lambda spark, sf_dir, d=d: W.embeddings(spark, sf_dir, d)) for d in (5, 10, 64))
@@ -38,14 +38,14 @@ for _name, _options in {
     "mst_k8": {"k_merge": 8},
     "mst_single_shot": {"k_merge": "all"},
     "mst_fused_first": {"fuse_first": True},
-    "mst_odd_splits": {"splits_": 5},
-    "mst_one_split": {"splits_": 1},
-    "mst_many_splits": {"splits_": 28, "k_merge": 8},
-    "mst_planned_splits": {"splits_": None},
+    "mst_odd_splits": {"splits": 5},
+    "mst_one_split": {"splits": 1},
+    "mst_many_splits": {"splits": 28, "k_merge": 8},
+    "mst_planned_splits": {"splits": None},
     "mst_chosen_factor": {"k_merge": None},
-    "mst_disk_rounds": {"materialize": "disk", "splits_": 4},
-    "mst_memory_rounds": {"materialize": "memory", "splits_": 4},
-    "mst_checkpoint_rounds": {"materialize": "checkpoint", "splits_": 4},
+    "mst_disk_rounds": {"materialize": "disk", "splits": 4},
+    "mst_memory_rounds": {"materialize": "memory", "splits": 4},
+    "mst_checkpoint_rounds": {"materialize": "checkpoint", "splits": 4},
     "mst_local_kruskal": {"local": "kruskal"},
     "mst_local_boruvka": {"local": "boruvka"},
     "mst_kruskal_merge": {"merge_kernel": "kruskal"},
@@ -72,16 +72,21 @@ for _d in (5, 10):
     _add(f"mst_uniform_d{_d}", _linkage(lambda s, d, k=_d: W.uniform(s, d, k, 600)), O.tree(O.uniform(_d, 600)))
     _add(f"mst_lineitem_d{_d}", _linkage(lambda s, d, k=_d: W.lineitem_points(s, d, k)), O.tree(O.lineitem(_d)))
 _add("mst_customers", _linkage(W.customers), O.tree(O.CUSTOMERS))
-_add("mst_users", _linkage(W.users, splits_=3), O.tree(O.USERS))
-_add("mst_supplier_series", _linkage(W.supplier_series, splits_=3), O.tree(O.SERIES))
-_add("mst_documents_levenshtein", _linkage(W.document_prefixes, metric="levenshtein", splits_=4), O.tree(O.PREFIXES, O.LEVENSHTEIN))
-_add("mst_documents_jaccard", _linkage(W.document_words, metric="jaccard_ppm", splits_=4), O.tree(O.WORDS, O.JACCARD))
+_add("mst_users", _linkage(W.users, splits=3), O.tree(O.USERS))
+_add("mst_supplier_series", _linkage(W.supplier_series, splits=3), O.tree(O.SERIES))
+_add("mst_documents_levenshtein", _linkage(W.document_prefixes, metric="levenshtein", splits=4), O.tree(O.PREFIXES, O.LEVENSHTEIN))
+_add("mst_documents_jaccard", _linkage(W.document_words, metric="jaccard_ppm", splits=4), O.tree(O.WORDS, O.JACCARD))
+
+_add("mst_pages_jaccard", _linkage(W.page_words, metric="jaccard_ppm", splits=4), O.tree(O.PAGES, O.JACCARD))
+_add("mst_max_height", lambda s, d: single_linkage(_E5(s, d), max_height=9000).mst, O.walk_cte(O.embeddings(5)) + " SELECT least(x, p)::BIGINT AS u, greatest(x, p)::BIGINT AS v, w::BIGINT AS w FROM prim WHERE w <= 9000")
+for _kind in ("uniform", "clustered"):
+    _add(f"mst_large_{_kind}", _linkage(lambda s, d, k=_kind: W.large_set(s, d, k, 5, 400), splits=4), O.tree(O.large_set(_kind, 5, 400)))
 
 
 def _incremental(spark, sf_dir):
     pts = _E10(spark, sf_dir)
     old, new = pts.where("id < 400"), pts.where("id >= 400")
-    return incremental.extend_tree(single_linkage(old, splits_=4, allow_quadratic=True).mst, old, new)
+    return incremental.extend_tree(single_linkage(old, splits=4, allow_quadratic=True).mst, old, new)
 
 
 _add("mst_incremental", _incremental, _SQL10)

@@ -111,3 +111,9 @@ USERS = "SELECT user_id::BIGINT AS id, list(n ORDER BY t) AS f FROM (SELECT u.us
 SERIES = "SELECT l_suppkey::BIGINT AS id, [" + ", ".join(f"sum(CASE WHEN month(l_shipdate) = {m} THEN {q('l_quantity')} ELSE 0 END)::BIGINT" for m in range(1, 13)) + "] AS f FROM lineitem GROUP BY l_suppkey"
 PREFIXES = r"SELECT doc_id::BIGINT AS id, text[1:40] AS f FROM documents WHERE doc_id < 200 AND regexp_full_match(text[1:40], '[\x00-\x7F]*', 's')"
 WORDS = "SELECT doc_id::BIGINT AS id, list_distinct(string_split(text[1:400], ' ')) AS f FROM documents WHERE doc_id < 200"
+PAGES = "SELECT page_id::BIGINT AS id, list_distinct(string_split(html[1:400], ' ')) AS f FROM pages"
+
+
+def large_set(kind: str, dims: int, n: int) -> str:
+    ids = f"(SELECT id AS event_id FROM ({LINES}) WHERE id < {n})"
+    return (uniform(dims, n) if kind == "uniform" else clustered(dims, n)).replace("FROM events", f"FROM {ids} AS events")

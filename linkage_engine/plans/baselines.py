@@ -34,7 +34,7 @@ def serial_prim(pts: DataFrame, metric: str = "sqeuclidean") -> DataFrame:
     """One block in one task."""
     from linkage_engine.api import single_linkage
 
-    return single_linkage(pts, metric=metric, splits_=1).mst
+    return single_linkage(pts, metric=metric, splits=1).mst
 
 
 def allpairs_kruskal(pts: DataFrame, metric: str = "sqeuclidean") -> DataFrame:

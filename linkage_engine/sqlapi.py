@@ -102,12 +102,20 @@ def mst_agg(u: str, v: str, w: str) -> Column:
     return forest(u, v, w)
 
 
-def ancestors(spark: SparkSession, dendrogram_view: str, vertex: int, depth: int = 90) -> DataFrame:
-    """(step, height, size) of the merges above a vertex, lowest first; for hierarchies of small depth."""
+def ancestors(spark: SparkSession, dendrogram_view: str, vertex: int) -> DataFrame:
+    """(step, height, size) of the merges above a vertex.
+
+    A merge keeps the name of its left side, so its parent is the next merge that names it; the
+    recursion climbs those pointers, one row a level (the session's recursion limit bounds the depth).
+    """
     return spark.sql(f"""
-        WITH RECURSIVE up(step, height, size, low, n) AS (
-          SELECT * FROM (SELECT step, height, size, left, 1 FROM {dendrogram_view} WHERE left = {vertex} OR right = {vertex} ORDER BY step LIMIT 1)
+        WITH RECURSIVE uses AS (
+          SELECT step, name, lead(step) OVER (PARTITION BY name ORDER BY step) AS parent
+          FROM (SELECT step, explode(array(left, right)) AS name FROM {dendrogram_view})
+        ), merges AS (
+          SELECT d.step, d.height, d.size, u.parent FROM {dendrogram_view} d JOIN uses u ON u.step = d.step AND u.name = d.left
+        ), up(step, height, size, parent) AS (
+          SELECT step, height, size, parent FROM merges WHERE step = (SELECT min(step) FROM uses WHERE name = {int(vertex)})
           UNION ALL
-          SELECT d.step, d.height, d.size, d.left, u.n + 1 FROM up u JOIN {dendrogram_view} d ON d.left = u.low AND d.step > u.step
-          WHERE u.n < {depth}
-        ) SELECT DISTINCT step, height, size FROM up""")
+          SELECT m.step, m.height, m.size, m.parent FROM up JOIN merges m ON m.step = up.parent
+        ) SELECT step, height, size FROM up""")

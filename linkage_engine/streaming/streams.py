@@ -50,7 +50,7 @@ class StreamedTree:
         if old.limit(1).count():
             grown = extend_tree(tree, old, new, metric=self.metric, s=self.splits)
         else:
-            grown = single_linkage(new, metric=self.metric, splits_=self.splits, allow_quadratic=True).mst
+            grown = single_linkage(new, metric=self.metric, splits=self.splits, allow_quadratic=True).mst
         old.unionByName(new).write.mode("overwrite").parquet(f"{path}/points")
         grown.write.mode("overwrite").parquet(f"{path}/tree")
         new.unpersist()

@@ -90,6 +90,18 @@ def document_prefixes(spark: SparkSession, sf_dir: str, below: int = 200, chars:
     return docs.select(F.col("doc_id").cast("long").alias("id"), cut.alias("features")).where(F.col("features").rlike(r"^[\x00-\x7F]*$"))
 
 
+def large_set(spark: SparkSession, sf_dir: str, kind: str, dims: int, n: int = 500_000) -> DataFrame:
+    """The larger sets: ids of numbered line items under the same arithmetic."""
+    ids = numbered_lineitem(spark, sf_dir).select("id").where(F.col("id") < n)
+    return uniform_points(ids, dims) if kind == "uniform" else clustered_points(ids, load(spark, sf_dir, "embeddings"), dims)
+
+
+def page_words(spark: SparkSession, sf_dir: str, chars: int = 400) -> DataFrame:
+    """Pages by the set of words in their first characters."""
+    pages = load(spark, sf_dir, "pages")
+    return pages.select(F.col("page_id").cast("long").alias("id"), F.array_distinct(F.split(F.substring("html", 1, chars), " ")).alias("features"))
+
+
 def document_words(spark: SparkSession, sf_dir: str, below: int = 200, chars: int = 400) -> DataFrame:
     """Texts by the set of words in their first characters."""
     docs = load(spark, sf_dir, "documents").where(F.col("doc_id") < below)

@@ -35,14 +35,14 @@ TOY = [(0, 0), (1, 1), (2, 3), (3, 7), (4, 15)]
 TOY_TREE = [(0, 1, 1), (1, 2, 4), (2, 3, 16), (3, 4, 64)]
 
 
-@pytest.mark.parametrize("options", [{"splits_": 1}, {"splits_": 3}, {"splits_": 8}, {"splits_": 4, "k_merge": "all"}, {"splits_": 4, "fuse_first": True, "k_merge": 4}, {"splits_": 2, "materialize": "disk"}, {"splits_": 3, "merge_kernel": "kruskal"}])
+@pytest.mark.parametrize("options", [{"splits": 1}, {"splits": 3}, {"splits": 8}, {"splits": 4, "k_merge": "all"}, {"splits": 4, "fuse_first": True, "k_merge": 4}, {"splits": 2, "materialize": "disk"}, {"splits": 3, "merge_kernel": "kruskal"}])
 def test_any_plan_gives_the_same_tree(spark, options):
     assert edges(single_linkage(frame(spark, TOY), allow_quadratic=True, **options).mst) == TOY_TREE
 
 
 @pytest.mark.parametrize("n,expected", [(0, []), (1, []), (2, [(0, 1, 1)])])
 def test_tiny_inputs(spark, n, expected):
-    assert edges(single_linkage(frame(spark, TOY[:n]), splits_=2, allow_quadratic=True).mst) == expected
+    assert edges(single_linkage(frame(spark, TOY[:n]), splits=2, allow_quadratic=True).mst) == expected
 
 
 def test_bad_points(spark):
@@ -61,7 +61,7 @@ def test_quadratic_runs_must_be_asked_for(spark, monkeypatch):
 
 def test_trajectory_and_balance(spark):
     pts = W.embeddings(spark, SF, 5)
-    r = single_linkage(pts, splits_=4, order="modulo", measure=True, allow_quadratic=True)
+    r = single_linkage(pts, splits=4, order="modulo", measure=True, allow_quadratic=True)
     assert r.mst.count() == 499
     assert [(x["blocks"], x["edges"]) for x in r.rounds.orderBy("round").collect()] == [(8, 1990), (4, 1742), (2, 997), (1, 499)]
     assert abs(M.first_round_drop(r.rounds) - (1990 - 1742) / 1990) < 1e-9
@@ -71,7 +71,7 @@ def test_hierarchy_equals_naive_agglomeration(spark):
     rnd = random.Random(3)
     pts = [(i, (rnd.randrange(40), rnd.randrange(40))) for i in range(60)]
     df = frame(spark, pts)
-    r = single_linkage(df, splits_=3, allow_quadratic=True)
+    r = single_linkage(df, splits=3, allow_quadratic=True)
     got = [(x["left"], x["right"], x["height"]) for x in r.dendrogram().orderBy("step").collect()]
     x = np.array([p for _, p in pts], dtype=float).T
     assert got == D.agglomerative_reference(np.array([i for i, _ in pts]), x, METRICS["sqeuclidean"].kernel)
@@ -82,7 +82,7 @@ def test_hierarchy_equals_naive_agglomeration(spark):
 
 def test_chaining(spark):
     pts = [(i, (2 * i, 0)) for i in range(6)] + [(100, (-1, 0)), (101, (-1, 1)), (102, (-1, -1)), (200, (11, 0)), (201, (11, 1)), (202, (11, -1))]
-    r = single_linkage(frame(spark, pts), splits_=3, allow_quadratic=True)
+    r = single_linkage(frame(spark, pts), splits=3, allow_quadratic=True)
     two = {}
     for x in r.cut_count(2).collect():
         two.setdefault(x["cluster"], set()).add(x["id"])
@@ -93,12 +93,12 @@ def test_scale_options_are_exact(spark):
     rnd = random.Random(5)
     pts = [(i, (rnd.randrange(30), rnd.randrange(30))) for i in range(150)]
     df = frame(spark, pts)
-    plain = edges(single_linkage(df, splits_=1, allow_quadratic=True).mst)
-    assert edges(single_linkage(df, splits_=6, order="spatial", prune="box", allow_quadratic=True).mst) == plain
-    assert edges(single_linkage(df, splits_=3, dedup=True, allow_quadratic=True).mst) == plain
+    plain = edges(single_linkage(df, splits=1, allow_quadratic=True).mst)
+    assert edges(single_linkage(df, splits=6, order="spatial", prune="box", allow_quadratic=True).mst) == plain
+    assert edges(single_linkage(df, splits=3, dedup=True, allow_quadratic=True).mst) == plain
     assert edges(linkage_below(df, 4)) == [e for e in plain if e[2] <= 4]
     old, new = df.where("id < 100"), df.where("id >= 100")
-    assert edges(extend_tree(single_linkage(old, splits_=2, allow_quadratic=True).mst, old, new, s=3)) == plain
+    assert edges(extend_tree(single_linkage(old, splits=2, allow_quadratic=True).mst, old, new, s=3)) == plain
     pairs = all_pairs(df)
     assert edges(boruvka(pairs)) == plain and edges(filter_kruskal(pairs)) == plain
 
@@ -132,7 +132,7 @@ def test_sources(spark, tmp_path):
     with pytest.raises(ValueError):
         tables.read_points(spark, "x", "csv", "")
     path = new_path(spark, "trees")
-    tables.write_block_trees(single_linkage(frame(spark, TOY), splits_=2, allow_quadratic=True).mst.withColumn("block", F.lit(3)), path)
+    tables.write_block_trees(single_linkage(frame(spark, TOY), splits=2, allow_quadratic=True).mst.withColumn("block", F.lit(3)), path)
     assert edges(spark.read.parquet(path).where("block = 3")) == TOY_TREE
 
 
