@@ -38,6 +38,31 @@ def _spread(first: np.ndarray, count: np.ndarray) -> np.ndarray:
     return np.repeat(first - (np.cumsum(count) - count), count) + np.arange(int(count.sum()))
 
 
+def _word_features(d: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """(hash buckets, how many of each word): the word and its byte n-grams, with a mark at either end."""
+    from linkage_engine.llm.words import run_hashes
+
+    n = len(d)
+    off = np.frombuffer(d.buffers()[1], dtype=np.int64)[d.offset : d.offset + n + 1]
+    data = np.frombuffer(d.buffers()[2], dtype=np.uint8)[off[0] : off[-1]] if off[-1] > off[0] else np.zeros(0, np.uint8)
+    size = np.diff(off)
+    at = np.zeros(n + 1, dtype=np.int64)
+    np.cumsum(size + 2, out=at[1:])
+    flat = np.full(at[-1], 257, dtype=np.uint64)
+    flat[_spread(at[:-1] + 1, size)] = data
+    flat[at[:-1]] = 256
+    per = [np.ones(n, dtype=np.int64)] + [np.maximum(size + 2 - g + 1, 0) for g in GRAMS]
+    total = np.sum(per, axis=0)
+    begin = np.cumsum(total) - total
+    out = np.empty(int(total.sum()), dtype=np.uint16)
+    for g, count in zip((0, *GRAMS), per):
+        start = _spread(at[:-1], count)
+        end = start + g if g else at[1:]
+        out[_spread(begin, count)] = (run_hashes(flat * np.uint64(0x9FB21C651E98DF25), start, end) >> np.uint64(48)) % np.uint64(BUCKETS)
+        begin = begin + count
+    return out, total
+
+
 class Text:
     """Coded words of the rows of a column: ``code`` per word, features of each different word."""
 
@@ -71,32 +96,13 @@ class Text:
         return out
 
     def _features(self) -> tuple[np.ndarray, np.ndarray]:
-        from linkage_engine.llm.words import run_hashes
-
+        """Made in runs of words, so that the scratch arrays stay small."""
         d = self.dictionary
-        n = len(d)
-        if not n:
-            return np.zeros(0, np.int64), np.zeros(1, np.int64)
-        off = np.frombuffer(d.buffers()[1], dtype=np.int64)[d.offset : d.offset + n + 1]
-        data = np.frombuffer(d.buffers()[2], dtype=np.uint8)[off[0] : off[-1]]
-        size = np.diff(off)
-        at = np.zeros(n + 1, dtype=np.int64)  # with a mark before and after each word
-        np.cumsum(size + 2, out=at[1:])
-        flat = np.full(at[-1], 257, dtype=np.uint64)
-        flat[_spread(at[:-1] + 1, size)] = data
-        flat[at[:-1]] = 256
-        per = [np.ones(n, dtype=np.int64)] + [np.maximum(size + 2 - g + 1, 0) for g in GRAMS]
-        total = np.sum(per, axis=0)
-        out_off = np.zeros(n + 1, dtype=np.int64)
-        np.cumsum(total, out=out_off[1:])
-        out = np.empty(out_off[-1], dtype=np.int64)
-        begin = out_off[:-1].copy()
-        for g, count in zip((0, *GRAMS), per):
-            start = _spread(at[:-1], count)
-            end = start + g if g else at[1:]
-            out[_spread(begin, count)] = (run_hashes(flat * np.uint64(0x9FB21C651E98DF25), start, end) >> np.uint64(64 - 16)).astype(np.int64) % BUCKETS
-            begin += count
-        return out, out_off
+        off = np.zeros(len(d) + 1, dtype=np.int64)
+        parts = [_word_features(d.slice(a, 32_768)) for a in range(0, len(d), 32_768)]
+        if parts:
+            np.cumsum(np.concatenate([n for _, n in parts]), out=off[1:])
+        return (np.concatenate([x for x, _ in parts]) if parts else np.zeros(0, np.uint16)), off
 
     def language(self) -> np.ndarray:
         """Index into COMMON of the language with the most common words, -1 for none or a draw."""
