@@ -21,12 +21,14 @@ SPEEDUP_POINTS = 20_000
 def session(cores: int):
     from pyspark.sql import SparkSession
 
+    from linkage_engine.session import ship
+
     s = (
         SparkSession.builder.master(f"local[{cores}]").config("spark.sql.shuffle.partitions", str(max(cores, 2))).config("spark.ui.enabled", "false")
         .config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").config("spark.driver.memory", "4g").getOrCreate()
     )
     s.sparkContext.setLogLevel("ERROR")
-    return s
+    return ship(s)
 
 
 def timed(df_of) -> tuple[float, int]:

@@ -16,5 +16,8 @@ def spark(tmp_path_factory):
         .config("spark.driver.memory", "3g").getOrCreate()
     )
     s.sparkContext.setLogLevel("ERROR")
-    yield s
+
+    from linkage_engine.session import ship
+
+    yield ship(s)
     s.stop()
