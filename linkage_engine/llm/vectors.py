@@ -190,8 +190,14 @@ def search(rows: DataFrame, key: str = "vec_id", vector: str = "embedding", ever
     n_asked = asked.count()
     if not n_asked:
         return empty
-    # Query blocks are numbered 0.. so that each row block can name those it meets.
-    asked = stash(asked.withColumn("qb", F.row_number().over(Window.orderBy("qb")) - 1).select("qb", F.col("ids").alias("q_ids"), F.col("vecs").alias("q_vecs")), "query-blocks")
+    # Blocks are numbered 0.. so that each row block can name those it meets: places within a
+    # partition plus the counts of the partitions before it; the vectors stay where they are.
+    low = (1 << 33) - 1
+    counts = asked.groupBy(F.shiftright("qb", 33).alias("part")).agg(F.count(F.lit(1)).alias("n"))
+    before = F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    first = counts.select("part", before.alias("first"))
+    numbered = asked.withColumn("part", F.shiftright("qb", 33)).join(F.broadcast(first), "part")
+    asked = stash(numbered.select((F.col("first") + F.col("qb").bitwiseAND(F.lit(low))).cast("int").alias("qb"), F.col("ids").alias("q_ids"), F.col("vecs").alias("q_vecs")), "query-blocks")
     held = _blocks(base, block, owner).withColumn("rb", F.monotonically_increasing_id())
     met = held.withColumn("qb", F.explode(F.sequence(F.lit(0), F.lit(n_asked - 1)))).join(asked, "qb")
     pairs = met.select("ids", "vecs", "codes", "q_ids", "q_vecs")
