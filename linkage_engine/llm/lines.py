@@ -3,8 +3,11 @@
 Lines are hashed in the scan.  A line that few documents share is rare: it pairs each later
 document with the first one that holds it, and the two line sequences of a pair are aligned by
 patience diff (lines that are unique on both sides anchor, the longest increasing run of
-anchors is kept, gaps are solved in turn and blocks grow along equal neighbours).  Lines
-of the later document inside the alignment are marked.  A line that more documents share
+anchors is kept, gaps are solved in turn, blocks grow along equal neighbours, and a gap without
+unique lines gets a longest common subsequence).  Lines of the later document inside the
+alignment are marked.  A rare line that stays unmarked pairs its document with the next earlier
+holders, in rounds, until it is marked or every earlier holder was tried; so the marks are
+those of all pairs of documents that share a rare line.  A line that more documents share
 than ``rare`` needs no pair: the first holder owns it and it is marked in every other one,
 a rule that is linear in the number of lines.  Marked lines that follow one another are a
 common block, and blocks of at least ``least_words`` words are deleted.
@@ -22,7 +25,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from linkage_engine.storage import discard, stash
@@ -75,6 +78,37 @@ def line_table(docs: DataFrame) -> DataFrame:
     return _text_rows(docs).where("doc_id is not null and text is not null").mapInArrow(scan, "doc_id long, hashes array<long>, words array<int>")
 
 
+def _lengths(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Longest common subsequence of x with every prefix of y."""
+    row = np.zeros(len(y) + 1, dtype=np.int64)
+    for v in x:
+        row[1:] = np.maximum.accumulate(np.maximum(row[1:], row[:-1] + (y == v)))
+    return row
+
+
+def common_lines(a: list, b: list) -> list[tuple[int, int]]:
+    """Longest common subsequence as (i, j), by halving a; blank lines (0) are left out."""
+    here, there = set(a), set(b)
+    ia = [i for i, v in enumerate(a) if v != 0 and v in there]
+    ib = [j for j, v in enumerate(b) if v != 0 and v in here]
+    code = {v: k for k, v in enumerate(here)}
+    x, y = (np.array([code[side[i]] for i in own], dtype=np.int64) for side, own in ((a, ia), (b, ib)))
+    out, todo = [], [(0, len(x), 0, len(y))]
+    while todo:
+        a0, a1, b0, b1 = todo.pop()
+        if a0 == a1 or b0 == b1:
+            continue
+        if a1 - a0 == 1:
+            hit = np.flatnonzero(y[b0:b1] == x[a0])
+            if len(hit):
+                out.append((ia[a0], ib[b0 + hit[0]]))
+            continue
+        half = (a0 + a1) // 2
+        cut = b0 + int(np.argmax(_lengths(x[a0:half], y[b0:b1]) + _lengths(x[half:a1][::-1], y[b0:b1][::-1])[::-1]))
+        todo += [(a0, half, b0, cut), (half, a1, cut, b1)]
+    return sorted(out)
+
+
 def patience(a: list, b: list) -> list[tuple[int, int]]:
     """Aligned (i, j) with a[i] == b[j], rising in both; iterative, no recursion."""
     out: list[tuple[int, int]] = []
@@ -120,6 +154,8 @@ def patience(a: list, b: list) -> list[tuple[int, int]]:
                 out.append((i, j))
                 pa_, pb = i + 1, j + 1
             todo.append((pa_, a1, pb, b1))
+        else:
+            out += [(a0 + i, b0 + j) for i, j in common_lines(a[a0:a1], b[b0:b1])]
     return sorted(out)
 
 
@@ -130,12 +166,9 @@ def marks(docs: DataFrame, rare: int = 64) -> DataFrame:
     # Occurrences are counted through partial sums; a line is common if more than ``rare`` rows hold it.
     held = flat.groupBy("h").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("top"), F.count(F.lit(1)).alias("holders")).where("first < top").drop("top")
     shared = stash(held, "shared-lines")
-    uses = stash(flat.join(shared, "h").where("doc_id > first").select("doc_id", "at", "first", (F.col("holders") > rare).alias("common")), "later-lines")
-    pairs = uses.where("not common").select("first", "doc_id").distinct()
+    uses = stash(flat.join(shared, "h").where("doc_id > first").select("doc_id", "at", "h", "first", (F.col("holders") > rare).alias("common")), "later-lines")
     names = table.groupBy("doc_id").agg(F.first("hashes").alias("hashes"))
     arrays = stash(names, "line-arrays")
-    sides = stash(pairs.join(arrays, "doc_id").select("first", "doc_id", F.col("hashes").alias("b")), "later-sides")
-    both = sides.join(arrays.select(F.col("doc_id").alias("first"), F.col("hashes").alias("a")), "first").select("doc_id", "a", "b")
 
     def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -146,9 +179,42 @@ def marks(docs: DataFrame, rare: int = 64) -> DataFrame:
                 at += own
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(at, pa.int32())], names=["doc_id", "at"])
 
-    found = both.mapInArrow(align, "doc_id long, at int").unionAll(uses.where("common").select("doc_id", "at"))
-    out = stash(found.groupBy("doc_id").agg(F.collect_set("at").alias("_marked")), "marks")
-    discard(table, shared, uses, arrays, sides)
+    def aligned(pairs: DataFrame) -> DataFrame:
+        sides = stash(pairs.join(arrays, "doc_id").select("first", "doc_id", F.col("hashes").alias("b")), "later-sides")
+        both = sides.join(arrays.select(F.col("doc_id").alias("first"), F.col("hashes").alias("a")), "first").select("doc_id", "a", "b")
+        found = stash(both.mapInArrow(align, "doc_id long, at int").distinct(), "aligned-lines")
+        discard(sides)
+        return found
+
+    pairs = stash(uses.where("not common").select("first", "doc_id").distinct(), "line-pairs")
+    found = [aligned(pairs)]
+    left = stash(uses.where("not common").join(found[0], ["doc_id", "at"], "left_anti").select("doc_id", "at", "h", "first"), "unmarked-lines")
+    old = [table, shared, arrays, pairs, left]
+    if left.limit(1).count():
+        # Earlier holders besides the first, which was tried; a rare line has ``rare`` holders at most.
+        others = uses.where("not common").select("h", F.col("doc_id").alias("other")).distinct()
+        turn = Window.partitionBy("doc_id", "h").orderBy("other")
+        held = left.select("doc_id", "h").distinct().join(others, "h").where("other < doc_id").select("doc_id", "h", "other", F.row_number().over(turn).alias("turn"))
+        held = stash(held, "other-holders")
+        old.append(held)
+        tried, low, high = pairs, 0, 2
+        while True:
+            now = held.where((F.col("turn") > low) & (F.col("turn") <= high)).join(left.select("doc_id", "h").distinct(), ["doc_id", "h"], "left_semi")
+            more = stash(now.select(F.col("other").alias("first"), "doc_id").distinct().join(tried, ["first", "doc_id"], "left_anti"), "line-pairs")
+            old.append(more)
+            if more.limit(1).count():
+                found.append(aligned(more))
+                tried = tried.unionAll(more)
+                left = stash(left.join(found[-1], ["doc_id", "at"], "left_anti"), "unmarked-lines")
+                old.append(left)
+            if not held.where(F.col("turn") > high).limit(1).count():
+                break
+            low, high = high, high * 4
+    every = uses.where("common").select("doc_id", "at")
+    for part in found:
+        every = every.unionAll(part)
+    out = stash(every.groupBy("doc_id").agg(F.collect_set("at").alias("_marked")), "marks")
+    discard(*old, uses, *found)
     return out
 
 
