@@ -193,16 +193,18 @@ def near_duplicates(docs: DataFrame, limit: int = 4, shingle: int = 4) -> DataFr
     return prints.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame) -> DataFrame:
+def keep_one(docs: DataFrame, groups: DataFrame | None = None) -> DataFrame:
     """One row of each near-duplicate group: that of the smallest doc_id; columns as given.
 
+    ``groups`` has doc_id and component_id; those of ``near_duplicates`` by default.
+
     Rows that repeat a doc_id are one document: one of them stays.  Rows without a doc_id
     cannot be named by a group; one of each text stays if no document with an id is near it.
     """
     from linkage_engine.llm.words import fresh
 
     key, own = fresh(docs.columns, "_keep"), fresh(docs.columns, "_own")
-    stay = near_duplicates(docs).where("doc_id <=> component_id").select(F.col("doc_id").alias(key)).distinct().hint("merge")
+    stay = (near_duplicates(docs) if groups is None else groups).where("doc_id <=> component_id").select(F.col("doc_id").alias(key)).distinct().hint("merge")
     kept = docs.join(stay, F.col("doc_id").cast("long").eqNullSafe(F.col(key)), "left_semi")
     unnamed = F.when(F.col("doc_id").isNull(), F.md5(F.coalesce(F.col("text").cast("string"), F.lit(""))))
     return kept.withColumn(own, F.coalesce(F.col("doc_id").cast("string"), unnamed)).dropDuplicates([own]).drop(own)
