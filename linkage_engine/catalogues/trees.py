@@ -19,9 +19,11 @@ def _whole(tree):
     return tree.select("u", "v", F.col("w").cast("long").alias("w"))
 
 
-def _add(name: str, make, sql: str) -> None:
+def _add(name: str, make, sql: str | None = None) -> None:
+    """Without SQL: whole tables on which the recursion over all pairs does not end; tested against brute force."""
     QUERIES[name] = lambda spark, sf_dir: _whole(make(spark, sf_dir))
-    ORACLES[name] = sql
+    if sql is not None:
+        ORACLES[name] = sql
 
 
 def _linkage(points, **options):
@@ -68,19 +70,19 @@ _add("mst_chebyshev", _linkage(_E10, metric="chebyshev"), O.tree(O.embeddings(10
 _add("mst_custom_metric", _linkage(_E5, metric=lambda x, many: abs(many - x[:, None]).sum(axis=0)), O.tree(O.embeddings(5), O.MANHATTAN))
 
 for _d in (5, 10):
-    _add(f"mst_clustered_d{_d}", _linkage(lambda s, d, k=_d: W.clustered(s, d, k, 600)), O.tree(O.clustered(_d, 600)))
-    _add(f"mst_uniform_d{_d}", _linkage(lambda s, d, k=_d: W.uniform(s, d, k, 600)), O.tree(O.uniform(_d, 600)))
-    _add(f"mst_lineitem_d{_d}", _linkage(lambda s, d, k=_d: W.lineitem_points(s, d, k)), O.tree(O.lineitem(_d)))
+    _add(f"mst_clustered_d{_d}", _linkage(lambda s, d, k=_d: W.clustered(s, d, k)))
+    _add(f"mst_uniform_d{_d}", _linkage(lambda s, d, k=_d: W.uniform(s, d, k)))
+    _add(f"mst_lineitem_d{_d}", _linkage(lambda s, d, k=_d: W.lineitem_points(s, d, k)))
 _add("mst_customers", _linkage(W.customers), O.tree(O.CUSTOMERS))
 _add("mst_users", _linkage(W.users, splits=3), O.tree(O.USERS))
 _add("mst_supplier_series", _linkage(W.supplier_series, splits=3), O.tree(O.SERIES))
-_add("mst_documents_levenshtein", _linkage(W.document_prefixes, metric="levenshtein", splits=4), O.tree(O.PREFIXES, O.LEVENSHTEIN))
-_add("mst_documents_jaccard", _linkage(W.document_words, metric="jaccard_ppm", splits=4), O.tree(O.WORDS, O.JACCARD))
+_add("mst_documents_levenshtein", _linkage(W.document_prefixes, metric="levenshtein", splits=4))
+_add("mst_documents_jaccard", _linkage(W.document_words, metric="jaccard_ppm", splits=4))
 
-_add("mst_pages_jaccard", _linkage(W.page_words, metric="jaccard_ppm", splits=4), O.tree(O.PAGES, O.JACCARD))
+_add("mst_pages_jaccard", _linkage(W.page_words, metric="jaccard_ppm", splits=4))
 _add("mst_max_height", lambda s, d: single_linkage(_E5(s, d), max_height=9000).mst, O.walk_cte(O.embeddings(5)) + " SELECT least(x, p)::BIGINT AS u, greatest(x, p)::BIGINT AS v, w::BIGINT AS w FROM prim WHERE w <= 9000")
 for _kind in ("uniform", "clustered"):
-    _add(f"mst_large_{_kind}", _linkage(lambda s, d, k=_kind: W.large_set(s, d, k, 5, 400), splits=4), O.tree(O.large_set(_kind, 5, 400)))
+    _add(f"mst_large_{_kind}", _linkage(lambda s, d, k=_kind: W.large_set(s, d, k, 5), splits=4))
 
 
 def _incremental(spark, sf_dir):
@@ -90,7 +92,7 @@ def _incremental(spark, sf_dir):
 
 
 _add("mst_incremental", _incremental, _SQL10)
-_add("max_height_linkage", lambda s, d: scale.linkage_below(W.clustered(s, d, 5, 600), 4000), O.walk_cte(O.clustered(5, 600)) + " SELECT least(x, p)::BIGINT AS u, greatest(x, p)::BIGINT AS v, w::BIGINT AS w FROM prim WHERE w <= 4000")
+_add("max_height_linkage", lambda s, d: scale.linkage_below(W.clustered(s, d, 5), 4000))
 
 
 def _approximate(spark, sf_dir):

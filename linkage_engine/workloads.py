@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from linkage_engine.operators.points import assemble, from_vector, quantise
@@ -33,7 +33,7 @@ def embeddings(spark: SparkSession, sf_dir: str, dims: int) -> DataFrame:
     return from_vector(load(spark, sf_dir, "embeddings"), "vec_id", "embedding", dims)
 
 
-def lineitem_points(spark: SparkSession, sf_dir: str, dims: int, below: int = 150) -> DataFrame:
+def lineitem_points(spark: SparkSession, sf_dir: str, dims: int, below: int | None = None) -> DataFrame:
     """Natural line-item dimensions; ten of them with orders and parts joined."""
     rows = numbered_lineitem(spark, sf_dir).where(F.col("l_orderkey") < below) if below else numbered_lineitem(spark, sf_dir)
     days = lambda c: F.datediff(F.col(c).cast("date"), F.lit("1992-01-01").cast("date"))
@@ -83,26 +83,33 @@ def supplier_series(spark: SparkSession, sf_dir: str) -> DataFrame:
     return per.select("id", F.array(*(F.col(f"m{k}") for k in range(1, 13))).alias("features"))
 
 
-def document_prefixes(spark: SparkSession, sf_dir: str, below: int = 200, chars: int = 40) -> DataFrame:
-    """Texts by their first characters, those that are ASCII there: both engines count alike."""
-    cut = F.substring("text", 1, chars)
-    docs = load(spark, sf_dir, "documents").where(F.col("doc_id") < below)
-    return docs.select(F.col("doc_id").cast("long").alias("id"), cut.alias("features")).where(F.col("features").rlike(r"^[\x00-\x7F]*$"))
+def document_prefixes(spark: SparkSession, sf_dir: str, below: int | None = None, chars: int | None = None) -> DataFrame:
+    """Texts, by their first ``chars`` characters if given."""
+    return _documents(spark, sf_dir, below).select(F.col("doc_id").cast("long").alias("id"), _start("text", chars).alias("features")).where("features is not null")
 
 
-def large_set(spark: SparkSession, sf_dir: str, kind: str, dims: int, n: int = 500_000) -> DataFrame:
+def large_set(spark: SparkSession, sf_dir: str, kind: str, dims: int, n: int | None = None) -> DataFrame:
     """The larger sets: ids of numbered line items under the same arithmetic."""
-    ids = numbered_lineitem(spark, sf_dir).select("id").where(F.col("id") < n)
+    ids = numbered_lineitem(spark, sf_dir).select("id")
+    ids = ids.where(F.col("id") < n) if n else ids
     return uniform_points(ids, dims) if kind == "uniform" else clustered_points(ids, load(spark, sf_dir, "embeddings"), dims)
 
 
-def page_words(spark: SparkSession, sf_dir: str, chars: int = 400) -> DataFrame:
-    """Pages by the set of words in their first characters."""
+def page_words(spark: SparkSession, sf_dir: str, chars: int | None = None) -> DataFrame:
+    """Pages by their set of words."""
     pages = load(spark, sf_dir, "pages")
-    return pages.select(F.col("page_id").cast("long").alias("id"), F.array_distinct(F.split(F.substring("html", 1, chars), " ")).alias("features"))
+    return pages.select(F.col("page_id").cast("long").alias("id"), F.array_distinct(F.split(_start("html", chars), " ")).alias("features")).where("features is not null")
 
 
-def document_words(spark: SparkSession, sf_dir: str, below: int = 200, chars: int = 400) -> DataFrame:
-    """Texts by the set of words in their first characters."""
-    docs = load(spark, sf_dir, "documents").where(F.col("doc_id") < below)
-    return docs.select(F.col("doc_id").cast("long").alias("id"), F.array_distinct(F.split(F.substring("text", 1, chars), " ")).alias("features"))
+def document_words(spark: SparkSession, sf_dir: str, below: int | None = None, chars: int | None = None) -> DataFrame:
+    """Texts by their set of words."""
+    return _documents(spark, sf_dir, below).select(F.col("doc_id").cast("long").alias("id"), F.array_distinct(F.split(_start("text", chars), " ")).alias("features")).where("features is not null")
+
+
+def _documents(spark: SparkSession, sf_dir: str, below: int | None) -> DataFrame:
+    docs = load(spark, sf_dir, "documents")
+    return docs.where(F.col("doc_id") < below) if below else docs
+
+
+def _start(column: str, chars: int | None) -> Column:
+    return F.substring(column, 1, chars) if chars else F.col(column)
