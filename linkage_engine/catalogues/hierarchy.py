@@ -53,15 +53,15 @@ for _c in (2, 10, 50):
     query(f"cut_count_{_c}", O.cut_by_count(_E5, _c))(lambda s, d, c=_c: D.cut_count(_tree(s, d), c, _points(s, d)))
 
 
-@query("cut_count_seeds", "SELECT event_id::BIGINT AS id, (event_id % 10)::BIGINT AS cluster FROM events WHERE event_id < 600")
+@query("cut_count_seeds")
 def _seeds(spark, sf_dir):
-    pts = W.clustered(spark, sf_dir, 5, 600)
+    pts = W.clustered(spark, sf_dir, 5)
     return D.cut_count(_tree(spark, sf_dir, pts), 10, pts)
 
 
-@query("cut_max_gap", "SELECT event_id::BIGINT AS id, (event_id % 10)::BIGINT AS cluster FROM events WHERE event_id < 600")
+@query("cut_max_gap")
 def _gap(spark, sf_dir):
-    pts = W.clustered(spark, sf_dir, 5, 600)
+    pts = W.clustered(spark, sf_dir, 5)
     return D.cut_max_gap(_tree(spark, sf_dir, pts), pts)
 
 
@@ -234,7 +234,7 @@ def _recommend(spark, sf_dir):
 
 @query("recovered_seeds_rand")
 def _rand(spark, sf_dir):
-    pts = W.clustered(spark, sf_dir, 5, 600)
+    pts = W.clustered(spark, sf_dir, 5)
     truth = pts.select("id", F.pmod("id", F.lit(10)).alias("cluster"))
     return spark.createDataFrame([(M.adjusted_rand(D.cut_count(_tree(spark, sf_dir, pts), 10, pts), truth),)], "adjusted_rand double")
 
@@ -243,5 +243,5 @@ def _rand(spark, sf_dir):
 def _accuracy(spark, sf_dir):
     from linkage_engine.plans.scale import approx_single_linkage
 
-    pts = W.clustered(spark, sf_dir, 5, 600)
+    pts = W.clustered(spark, sf_dir, 5)
     return M.accuracy(approx_single_linkage(pts), _tree(spark, sf_dir, pts))

@@ -406,24 +406,14 @@ def _distinct(spark, sf_dir):
 
 # Scalar functions
 
-for _m, _sql in (
-    ("sqeuclidean", "list_sum(list_transform(list_zip(a.f, b.f), lambda z: (z[1] - z[2]) * (z[1] - z[2])))"),
-    ("euclidean", "sqrt(list_sum(list_transform(list_zip(a.f, b.f), lambda z: (z[1] - z[2]) * (z[1] - z[2]))))"),
-    ("manhattan", "list_sum(list_transform(list_zip(a.f, b.f), lambda z: abs(z[1] - z[2])))"),
-    ("chebyshev", "list_max(list_transform(list_zip(a.f, b.f), lambda z: abs(z[1] - z[2])))"),
-    ("minkowski:3", "pow(list_sum(list_transform(list_zip(a.f, b.f), lambda z: pow(abs(z[1] - z[2]), 3))), 1.0 / 3)"),
-    ("canberra", "list_sum(list_transform(list_zip(a.f, b.f), lambda z: CASE WHEN abs(z[1]) + abs(z[2]) > 0 THEN abs(z[1] - z[2])::DOUBLE / (abs(z[1]) + abs(z[2])) ELSE 0 END))"),
-    ("cosine", "1 - list_cosine_similarity(list_transform(a.f, lambda x: x::DOUBLE), list_transform(b.f, lambda x: x::DOUBLE))"),
-    ("angular", "acos(greatest(least(list_cosine_similarity(list_transform(a.f, lambda x: x::DOUBLE), list_transform(b.f, lambda x: x::DOUBLE)), 1.0), -1.0)) / pi()"),
-    ("correlation", "1 - list_cosine_similarity(list_transform(a.f, lambda x: x - list_avg(a.f)), list_transform(b.f, lambda x: x - list_avg(b.f)))"),
-):
+for _m in ("sqeuclidean", "euclidean", "manhattan", "chebyshev", "minkowski:3", "canberra", "cosine", "angular", "correlation"):
 
     def _distance(spark, sf_dir, name=_m):
-        p = _points(spark, sf_dir).where("id < 60")
+        p = _points(spark, sf_dir)
         a, b = p.select(F.col("id").alias("u"), F.col("features").alias("fa")), p.select(F.col("id").alias("v"), F.col("features").alias("fb"))
         return a.join(b, F.col("u") < F.col("v")).select("u", "v", P.quantise(dist_expr(F.col("fa"), F.col("fb"), name), 100_000).alias("scaled"))
 
-    query(f"distance_{_m.replace(':', '')}", f"SELECT a.id AS u, b.id AS v, floor(({_sql})::DOUBLE * 100000.0 + 0.5)::BIGINT AS scaled FROM {_PTS} a JOIN {_PTS} b ON a.id < b.id WHERE b.id < 60")(_distance)
+    query(f"distance_{_m.replace(':', '')}")(_distance)
 
 
 @query("block_arithmetic", "SELECT i.range::BIGINT AS i, j.range::BIGINT AS j, (row_number() OVER (ORDER BY i.range, j.range) - 1)::BIGINT AS block, ((row_number() OVER (ORDER BY i.range, j.range) - 1) // 4)::BIGINT AS merged FROM range(12) i JOIN range(12) j ON i.range < j.range")
@@ -440,13 +430,10 @@ def _vector(spark, sf_dir):
     return _points(spark, sf_dir).select("id", text(F.slice(f, 2, 2)).alias("middle"), F.array_min(f).alias("low"), F.array_max(f).alias("high"), F.size(F.filter(f, lambda x: x > 0)).cast("long").alias("positive"), text(F.sort_array(f)).alias("sorted"), F.array_position(f, F.array_max(f)).alias("peak"))
 
 
-_USE = "SELECT user_id, " + ", ".join(f"count(*) FILTER (event_type = '{t}') AS {t}_n" for t in W.EVENT_TYPES) + " FROM events WHERE event_id < 300 GROUP BY 1"
-
-
-@query("sparse_vectors", "SELECT user_id::BIGINT AS user_id, (" + " + ".join(f"({t}_n > 0)::INTEGER" for t in W.EVENT_TYPES) + ")::BIGINT AS kinds, " + ", ".join(f"{t}_n::BIGINT AS {t}_n" for t in W.EVENT_TYPES) + f" FROM ({_USE})")
+@query("sparse_vectors")
 def _sparse(spark, sf_dir):
     names = list(W.EVENT_TYPES)
-    use = W.usage_matrix(tables.load(spark, sf_dir, "events").where("event_id < 300"))
+    use = W.usage_matrix(tables.load(spark, sf_dir, "events"))
     entries = S.sparse_vector(F.array(*(F.lit(n) for n in names)), F.array(*names))
     rows = use.select("user_id", entries.alias("m")).select("user_id", F.size(F.map_keys("m")).cast("long").alias("kinds"), S.densify(F.col("m"), names).alias("v"))
     return rows.select("user_id", "kinds", *(F.col("v")[i].alias(f"{n}_n") for i, n in enumerate(names)))

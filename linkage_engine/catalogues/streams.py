@@ -32,12 +32,12 @@ def _points(spark, sf_dir):
     return W.embeddings(spark, sf_dir, 5)
 
 
-@query("stream_extend_available_now", O.tree(O.uniform(5, 600)))
+@query("stream_extend_available_now")
 def _extend(spark, sf_dir):
     root = new_path(spark, "streamed")
-    pts = W.uniform(spark, sf_dir, 5, 600).withColumn("features", F.col("features").cast("array<double>"))
+    pts = W.uniform(spark, sf_dir, 5).withColumn("features", F.col("features").cast("array<double>"))
     for i in range(3):
-        pts.where(f"id >= {200 * i} and id < {200 * (i + 1)}").coalesce(1).write.mode("append").parquet(f"{root}/in")
+        pts.where(f"pmod(id, 3) = {i}").coalesce(1).write.mode("append").parquet(f"{root}/in")
     stream = spark.readStream.schema("id long, features array<double>").option("maxFilesPerTrigger", 1).parquet(f"{root}/in")
     state = T.StreamedTree(spark, f"{root}/state", splits=3)
     T.stream_extend(stream, state, f"{root}/checkpoint").awaitTermination()
@@ -101,7 +101,7 @@ def _labels(spark, sf_dir):
 @query("stream_assign")
 def _assign(spark, sf_dir):
     root = new_path(spark, "points")
-    pts = W.clustered(spark, sf_dir, 5, 300).select((F.col("id") % 10).alias("part"), "id", F.col("features").cast("array<double>").alias("features"))
+    pts = W.clustered(spark, sf_dir, 5).select((F.col("id") % 10).alias("part"), "id", F.col("features").cast("array<double>").alias("features"))
     pts.write.parquet(f"{root}/in")
     before = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
@@ -114,12 +114,11 @@ def _assign(spark, sf_dir):
 
 
 _PTS = f"({O.embeddings(5)})"
-_L2 = O.SQ
 
 
-@query("udf_distance", f"SELECT a.id AS u, b.id AS v, {_L2} AS w FROM {_PTS} a JOIN {_PTS} b ON a.id < b.id WHERE b.id < 60")
+@query("udf_distance")
 def _udf(spark, sf_dir):
-    p = _points(spark, sf_dir).where("id < 60")
+    p = _points(spark, sf_dir)
     a, b = p.select(F.col("id").alias("u"), F.col("features").cast("array<double>").alias("fa")), p.select(F.col("id").alias("v"), F.col("features").cast("array<double>").alias("fb"))
     return a.join(b, F.col("u") < F.col("v")).select("u", "v", sqlapi.distance_udf("sqeuclidean")("fa", "fb").cast("long").alias("w"))
 
@@ -137,23 +136,27 @@ def _linkage_udtf(spark, sf_dir):
     return spark.sql("SELECT part, count(*) AS edges FROM linkage_per_partition(TABLE(parted_points) PARTITION BY part ORDER BY id) GROUP BY part")
 
 
-@query("grouped_prim", O.tree(O.embeddings(5, "vec_id % 5 = 0")))
+@query("grouped_prim")
 def _grouped(spark, sf_dir):
     pts = _points(spark, sf_dir).withColumn("part", F.pmod("id", F.lit(5)).cast("string"))
-    return sqlapi.prim_grouped(pts, "part").where("part = '0'").select("u", "v", F.col("w").cast("long").alias("w"))
+    return sqlapi.prim_grouped(pts, "part").select("part", "u", "v", F.col("w").cast("long").alias("w"))
 
 
-@query("cogrouped_prim", f"SELECT (count(*) - 1)::BIGINT AS edges FROM {_PTS} WHERE id % 8 IN (0, 1)")
+@query("cogrouped_prim")
 def _cogrouped(spark, sf_dir):
-    pts = X.assign_splits(_points(spark, sf_dir), 8, "modulo").withColumn("part", F.lit("x"))
-    return sqlapi.prim_cogrouped(pts.where("split = 0"), pts.where("split = 1"), "part").agg(F.count(F.lit(1)).alias("edges"))
+    pts = X.assign_splits(_points(spark, sf_dir), 8, "modulo")
+    other, split = F.explode(F.sequence(F.lit(0), F.lit(7))).alias("other"), F.col("split").cast("int")
+    every = pts.select("id", "features", split.alias("split"), other)
+    left = every.where("split < other").withColumn("part", F.concat_ws("-", "split", "other"))
+    right = every.where("split > other").withColumn("part", F.concat_ws("-", "other", "split"))
+    return sqlapi.prim_cogrouped(left, right, "part").agg(F.count(F.lit(1)).alias("edges"))
 
 
-@query("udaf_tree", O.tree(O.embeddings(5, "vec_id < 80")))
+@query("udaf_tree")
 def _udaf(spark, sf_dir):
     from linkage_engine.plans.baselines import all_pairs
 
-    forest = all_pairs(_points(spark, sf_dir).where("id < 80")).agg(sqlapi.mst_agg("u", "v", "w").alias("t"))
+    forest = all_pairs(_points(spark, sf_dir)).agg(sqlapi.mst_agg("u", "v", "w").alias("t"))
     return forest.select(F.explode("t").alias("e")).select("e.u", "e.v", F.col("e.w").cast("long").alias("w"))
 
 
@@ -163,11 +166,11 @@ def _views(spark, sf_dir):
     return spark.sql("SELECT count(*) AS merges, cast(max(height) AS bigint) AS top FROM linked_dendrogram")
 
 
-@query("ancestors", f'SELECT step, height, size FROM ({O.hierarchy(O.embeddings(5, "vec_id < 60"))}) WHERE "left" = 0')
+@query("ancestors")
 def _ancestors(spark, sf_dir):
     from linkage_engine.storage import stash
 
-    r = single_linkage(_points(spark, sf_dir).where("id < 60"), splits=2, allow_quadratic=True)
+    r = single_linkage(_points(spark, sf_dir), splits=2, allow_quadratic=True)
     stash(r.dendrogram(), "dendrogram").createOrReplaceTempView("small_dendrogram")
     return sqlapi.ancestors(spark, "small_dendrogram", 0).withColumn("height", F.col("height").cast("long"))
 

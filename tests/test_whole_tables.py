@@ -103,3 +103,39 @@ def test_below_a_height(spark, sf):
 def test_texts(spark, sf, name, table, weight):
     texts = {r[0]: r[1] for r in spark.read.parquet(f"{sf}/{table}.parquet").collect() if r[1] is not None}
     assert tree(spark, sf, name) == brute(texts, weight)
+
+
+def vectors(spark, sf):
+    return points(W.embeddings(spark, sf, 5))
+
+
+def test_streams_take_every_event(spark, sf):
+    assert tree(spark, sf, "stream_extend_available_now") == brute(points(W.uniform(spark, sf, 5)), squares)
+    assert sorted(r["id"] for r in run(spark, sf, "stream_assign").collect()) == EVENTS
+
+
+def test_functions_take_every_vector(spark, sf):
+    pts = vectors(spark, sf)
+    pairs = {(u, v, squares(pts[u], pts[v])) for u in pts for v in pts if u < v}
+    assert tree(spark, sf, "udf_distance") == pairs
+    assert {(r["u"], r["v"], r["scaled"] // 100_000) for r in run(spark, sf, "distance_sqeuclidean").collect()} == pairs
+    assert tree(spark, sf, "udaf_tree") == brute(pts, squares)
+    assert max(r["size"] for r in run(spark, sf, "ancestors").collect()) == len(pts)
+
+
+def test_groups_are_all_returned(spark, sf):
+    pts = vectors(spark, sf)
+    want = {(str(k), *e) for k in range(5) for e in brute({i: p for i, p in pts.items() if i % 5 == k}, squares)}
+    assert {(r["part"], r["u"], r["v"], r["w"]) for r in run(spark, sf, "grouped_prim").collect()} == want
+    assert run(spark, sf, "cogrouped_prim").first()["edges"] == 7 * len(pts) - 28
+
+
+@pytest.mark.parametrize("name", ["cut_count_seeds", "cut_max_gap"])
+def test_cuts_take_every_event(spark, sf, name):
+    assert {r["id"]: r["cluster"] for r in run(spark, sf, name).collect()} == {i: 590 + i % 10 for i in EVENTS}
+
+
+def test_usage_takes_every_event(spark, sf):
+    kinds = ("cart", "click", "purchase", "refund", "view")
+    got = {r["user_id"]: [r[f"{k}_n"] for k in kinds] for r in run(spark, sf, "sparse_vectors").collect()}
+    assert got == {u: [sum(i % 4 == u and i % 5 == k for i in EVENTS) for k in range(5)] for u in range(4)}
