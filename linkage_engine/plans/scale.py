@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from linkage_engine.functions.metrics import Metric, dist_expr
+from linkage_engine.functions.metrics import metric as find_metric
 from linkage_engine.plans import blocks as B
 from linkage_engine.plans import merge
 from linkage_engine.plans.boruvka import boruvka
@@ -100,6 +101,8 @@ def pruned_tree(split_pts: DataFrame, s: int, m: Metric, k: int, local: str = "p
 
 def grid_pairs(pts: DataFrame, h: float, metric: str = "sqeuclidean", dims: int = 3) -> DataFrame:
     """(u, v, w) of all pairs with w <= h: cells of that side, each point meets its neighbouring cells."""
+    if not find_metric(metric).box:
+        raise ValueError(f"a small {metric} distance does not bound the coordinates, so cells would lose pairs")
     side = max(float(np.sqrt(h)) if metric == "sqeuclidean" else float(h), 1e-12)
     width = pts.agg(F.min(F.size("features")).alias("d")).first()["d"] or 1
     dims = min(dims, width)
