@@ -1,31 +1,38 @@
 """Line dedup by pairwise alignment.
 
-Lines are hashed in the scan.  A line that few documents share is rare: it pairs each later
-document with the first one that holds it, and the two line sequences of a pair are aligned by
-patience diff (lines that are unique on both sides anchor, the longest increasing run of
-anchors is kept, gaps are solved in turn, blocks grow along equal neighbours, and a gap without
-unique lines gets a longest common subsequence).  Lines of the later document inside the
-alignment are marked.  A rare line that stays unmarked pairs its document with the next earlier
-holders, in rounds, until it is marked or every earlier holder was tried; so the marks are
-those of all pairs of documents that share a rare line.  A line that more documents share
-than ``rare`` needs no pair: the first holder owns it and it is marked in every other one,
-a rule that is linear in the number of lines.  Marked lines that follow one another are a
-common block, and blocks of at least ``least_words`` words are deleted.
+Lines are hashed in the scan.  A document is aligned by patience diff with every document of a
+smaller doc_id that shares a line with it (lines that are unique on both sides anchor, the
+longest increasing run of anchors is kept, gaps are solved in turn, blocks grow along equal
+neighbours, and a gap without unique lines gets a longest common subsequence).  A line is marked if one
+of these alignments holds it.  Marked lines that follow one another are a common block, and blocks
+of at least ``least_words`` words are deleted.
+
+What makes that affordable is exact, and no count switches the rule:
+
+* Lines that only one document has never align.  Texts with the same sequence of shared lines
+  (runs of other lines are one gap) align alike, so a sequence is one vertex, named by its smallest
+  doc_id; later texts of the sequence are marked whole.  Copies and documents that share no more than a
+  frequent line so meet in a few vertices.
+* A pair of vertices sends only the lines that it has in common, from the side that has fewer.
+* A vertex first meets the first holder of each of its lines and of each two lines that follow one
+  another.  Lines that stay unmarked go on to the other earlier holders, a growing hashed part of them
+  at a time, until they are marked or all were tried.
 
 Defined cases: null text has no lines and stays null; texts are cut at line feeds and nothing
-else, kept lines are joined by line feeds; blank lines are never marked by themselves; a
-doc_id that repeats is one document, each of its rows is cut alike; rows with a null
-doc_id are kept whole; an empty table gives no rows; other columns pass through by name.
+else, kept lines are joined by line feeds; blank lines take no part in alignments and go only inside a
+block; rows that share a doc_id are texts of their own, none of them earlier than another; rows with
+a null doc_id are kept whole; an empty table gives no rows; other columns pass through by name.
 """
 
 from __future__ import annotations
 
+import hashlib
 from bisect import bisect_left
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from linkage_engine.storage import discard, stash
@@ -63,7 +70,7 @@ def _text_rows(docs: DataFrame) -> DataFrame:
 
 
 def line_table(docs: DataFrame) -> DataFrame:
-    """(doc_id, hashes, words): one row per document with the hashes of its lines, 0 for blank ones."""
+    """(doc_id, key, hashes): the hashes of the lines that have words, for each text; ``key`` names the text."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from linkage_engine.llm.words import signed, slices
@@ -71,11 +78,12 @@ def line_table(docs: DataFrame) -> DataFrame:
         for whole in batches:
             for batch in slices(whole):
                 lines = Lines(batch.column(1))
-                h = np.where(lines.words > 0, signed(lines.hash), 0)
-                off = pa.array(lines.rows.astype(np.int32))
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(off, pa.array(h)), pa.ListArray.from_arrays(off, pa.array(lines.words.astype(np.int32)))], names=["doc_id", "hashes", "words"])
+                full = lines.words > 0
+                off = np.append(0, np.cumsum(full))[lines.rows]
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.ListArray.from_arrays(pa.array(off.astype(np.int32)), pa.array(signed(lines.hash)[full]))], names=["doc_id", "key", "hashes"])
 
-    return _text_rows(docs).where("doc_id is not null and text is not null").mapInArrow(scan, "doc_id long, hashes array<long>, words array<int>")
+    named = _text_rows(docs).where("doc_id is not null and text is not null").withColumn("key", F.xxhash64("text"))
+    return named.mapInArrow(scan, "doc_id long, key long, hashes array<long>")
 
 
 def _lengths(x: np.ndarray, y: np.ndarray) -> np.ndarray:
@@ -159,69 +167,153 @@ def patience(a: list, b: list) -> list[tuple[int, int]]:
     return sorted(out)
 
 
-def marks(docs: DataFrame, rare: int = 64) -> DataFrame:
-    """(doc_id, at): lines of a document that an earlier document has, by alignment or by ownership."""
-    table = stash(line_table(docs), "lines")
-    flat = table.select("doc_id", F.posexplode("hashes").alias("at", "h")).where("h != 0")
-    # Occurrences are counted through partial sums; a line is common if more than ``rare`` rows hold it.
-    held = flat.groupBy("h").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("top"), F.count(F.lit(1)).alias("holders")).where("first < top").drop("top")
-    shared = stash(held, "shared-lines")
-    uses = stash(flat.join(shared, "h").where("doc_id > first").select("doc_id", "at", "h", "first", (F.col("holders") > rare).alias("common")), "later-lines")
-    names = table.groupBy("doc_id").agg(F.first("hashes").alias("hashes"))
-    arrays = stash(names, "line-arrays")
-
-    def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def sequences(table: DataFrame) -> DataFrame:
+    """(doc_id, key, sig, seq, pos): the shared lines of each text, 0 for a gap, and their places.
+
+    A line is shared if two doc_ids hold it; texts without one are left out.
+    """
+    flat = table.select("doc_id", "key", F.size("hashes").alias("n"), F.posexplode("hashes").alias("pos", "h"))
+    shared = flat.groupBy("h").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("top")).where("low < top").select("h")
+    held = flat.join(stash(shared, "shared-lines"), "h").groupBy("doc_id", "key").agg(F.first("n").alias("n"), F.sort_array(F.collect_set(F.struct("pos", "h"))).alias("at"))
+    listed = held.select("doc_id", "key", "n", F.col("at.pos").alias("pos"), F.col("at.h").alias("h"))
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sigs, seqs, places = [], [], []
+            for n, pos, h in zip(batch.column(2).to_pylist(), batch.column(3), batch.column(4)):
+                pos, h = pos.values.to_numpy(), h.values.to_numpy()
+                gap = np.diff(pos, prepend=-1) > 1
+                size = len(pos) + int(gap.sum()) + int(pos[-1] < n - 1)
+                at = np.arange(len(pos)) + np.cumsum(gap)
+                seq, place = np.zeros(size, np.int64), np.full(size, -1, np.int32)
+                seq[at], place[at] = h, pos
+                sigs.append(hashlib.md5(seq.tobytes()).digest())
+                seqs.append(seq)
+                places.append(place)
+            off = pa.array(np.cumsum([0, *map(len, seqs)]).astype(np.int32))
+            flat_seq, flat_pos = np.concatenate([np.zeros(0, np.int64), *seqs]), np.concatenate([np.zeros(0, np.int32), *places])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sigs, pa.binary()), pa.ListArray.from_arrays(off, pa.array(flat_seq)), pa.ListArray.from_arrays(off, pa.array(flat_pos))], names=["doc_id", "key", "sig", "seq", "pos"])
+
+    return listed.mapInArrow(scan, "doc_id long, key long, sig binary, seq array<long>, pos array<int>")
+
+
+_HELD = "sig binary, first long, len int, lines int, h long, ks array<int>"
+
+
+def _holdings(classes: DataFrame) -> DataFrame:
+    """One row for each line of a vertex with its places, and one without places for each two that follow one another."""
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from linkage_engine.llm.words import mix, signed
+
+        for batch in batches:
+            rows: list[tuple] = []
+            for sig, first, seq in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+                seq = seq.values.to_numpy()
+                own: dict[int, list[int]] = {}
+                for k, h in enumerate(seq.tolist()):
+                    if h:
+                        own.setdefault(h, []).append(k)
+                kept = seq[seq != 0].view(np.uint64)
+                two = np.unique(signed(mix(kept[:-1] * np.uint64(3) ^ mix(kept[1:])))).tolist()
+                rows += [(sig, first, len(seq), len(own), h, ks) for h, ks in own.items()]
+                rows += [(sig, first, len(seq), len(own), h, None) for h in two]
+            cols = list(zip(*rows)) if rows else [()] * 6
+            kinds = (pa.binary(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], names=[f.split()[0] for f in _HELD.split(", ")])
+
+    return classes.select("sig", "first", "seq").mapInArrow(scan, _HELD)
+
+
+def _sequence(items: list[tuple[int, int]], size: int, side: int) -> tuple[list, list[int]]:
+    """Common lines in order, with a value that nothing equals in each gap; their places, -1 for a gap."""
+    out, at, last = [], [], -1
+    for k, h in items:
+        if k > last + 1:
+            out.append((side, k))
+            at.append(-1)
+        out.append(h)
+        at.append(k)
+        last = k
+    if last < size - 1:
+        out.append((side, size))
+        at.append(-1)
+    return out, at
+
+
+def _aligned(pairs: DataFrame, lines: DataFrame) -> DataFrame:
+    """(d, k): places of a later vertex inside its alignments with earlier ones.
+
+    ``pairs`` has e and d, each with len and lines.  The side with fewer lines is sent to meet the other's.
+    """
+    near = F.col("d_lines") <= F.col("e_lines")
+    asked = pairs.select("e", "d", "e_len", "d_len", near.alias("near"), F.when(near, F.col("d")).otherwise(F.col("e")).alias("probe"), F.when(near, F.col("e")).otherwise(F.col("d")).alias("other"))
+    one = asked.join(lines.select(F.col("sig").alias("probe"), "h", F.col("ks").alias("k1")), "probe")
+    both = one.join(lines.select(F.col("sig").alias("other"), "h", F.col("ks").alias("k2")), ["other", "h"])
+    common = F.struct("h", F.when(F.col("near"), F.col("k2")).otherwise(F.col("k1")).alias("ke"), F.when(F.col("near"), F.col("k1")).otherwise(F.col("k2")).alias("kd"))
+    groups = both.groupBy("e", "d", "e_len", "d_len").agg(F.collect_list(common).alias("c")).select("d", "e_len", "d_len", "c")
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids, at = [], []
-            for doc, a, b in zip(*(batch.column(i).to_pylist() for i in range(3))):
-                own = [j for _, j in patience(a, b) if b[j]]
-                ids += [doc] * len(own)
-                at += own
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(at, pa.int32())], names=["doc_id", "at"])
-
-    def aligned(pairs: DataFrame) -> DataFrame:
-        sides = stash(pairs.join(arrays, "doc_id").select("first", "doc_id", F.col("hashes").alias("b")), "later-sides")
-        both = sides.join(arrays.select(F.col("doc_id").alias("first"), F.col("hashes").alias("a")), "first").select("doc_id", "a", "b")
-        found = stash(both.mapInArrow(align, "doc_id long, at int").distinct(), "aligned-lines")
-        discard(sides)
-        return found
-
-    pairs = stash(uses.where("not common").select("first", "doc_id").distinct(), "line-pairs")
-    found = [aligned(pairs)]
-    left = stash(uses.where("not common").join(found[0], ["doc_id", "at"], "left_anti").select("doc_id", "at", "h", "first"), "unmarked-lines")
-    old = [table, shared, arrays, pairs, left]
-    if left.limit(1).count():
-        # Earlier holders besides the first, which was tried; a rare line has ``rare`` holders at most.
-        others = uses.where("not common").select("h", F.col("doc_id").alias("other")).distinct()
-        turn = Window.partitionBy("doc_id", "h").orderBy("other")
-        held = left.select("doc_id", "h").distinct().join(others, "h").where("other < doc_id").select("doc_id", "h", "other", F.row_number().over(turn).alias("turn"))
-        held = stash(held, "other-holders")
-        old.append(held)
-        tried, low, high = pairs, 0, 2
-        while True:
-            now = held.where((F.col("turn") > low) & (F.col("turn") <= high)).join(left.select("doc_id", "h").distinct(), ["doc_id", "h"], "left_semi")
-            more = stash(now.select(F.col("other").alias("first"), "doc_id").distinct().join(tried, ["first", "doc_id"], "left_anti"), "line-pairs")
-            old.append(more)
-            if more.limit(1).count():
-                found.append(aligned(more))
-                tried = tried.unionAll(more)
-                left = stash(left.join(found[-1], ["doc_id", "at"], "left_anti"), "unmarked-lines")
-                old.append(left)
-            if not held.where(F.col("turn") > high).limit(1).count():
-                break
-            low, high = high, high * 4
-    every = uses.where("common").select("doc_id", "at")
-    for part in found:
+            ids, ks = [], []
+            for d, n, m, found in zip(*(batch.column(i).to_pylist() for i in range(4))):
+                a, _ = _sequence(sorted((k, x["h"]) for x in found for k in x["ke"]), n, 0)
+                b, at = _sequence(sorted((k, x["h"]) for x in found for k in x["kd"]), m, 1)
+                own = [at[j] for _, j in patience(a, b)]
+                ids += [d] * len(own)
+                ks += own
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.binary()), pa.array(ks, pa.int32())], names=["d", "k"])
+
+    return stash(groups.mapInArrow(scan, "d binary, k int").distinct(), "aligned-lines")
+
+
+def marks(docs: DataFrame, step: int = 8) -> DataFrame:
+    """(doc_id, key, _marked): places, among the lines with words, that an alignment with an earlier document holds."""
+    table = stash(line_table(docs), "lines")
+    seqs = stash(sequences(table), "line-sequences")
+    classes = stash(seqs.groupBy("sig").agg(F.min("doc_id").alias("first"), F.first("seq").alias("seq")), "line-classes")
+    held = stash(_holdings(classes), "line-holders")
+    lines = held.where("ks is not null")
+    owners = held.groupBy("h").agg(F.min(F.struct("first", "sig", "len", "lines")).alias("own"), F.max("first").alias("top"), F.count(F.lit(1)).alias("n")).where("own.first < top")
+    met = stash(held.join(owners.drop("top"), "h").where("own.first < first"), "later-holders")
+    side = [F.col(c).alias(f"d_{c}") for c in ("first", "len", "lines")]
+    pairs = met.select(F.col("own.sig").alias("e"), F.col("own.len").alias("e_len"), F.col("own.lines").alias("e_lines"), F.col("sig").alias("d"), *side).distinct()
+    tried = stash(pairs, "line-pairs")
+    found = [_aligned(tried, lines)]
+    opened = met.where("ks is not null").select(F.col("sig").alias("d"), *side, "h", "n", F.explode("ks").alias("k"))
+    left = stash(opened.join(found[0], ["d", "k"], "left_anti"), "unmarked-lines")
+    old, limit = [table, classes, held, met, tried, left], 4
+    top = left.agg(F.max("n")).first()[0]
+    while top:
+        lot = left.select("h", "n").distinct()
+        some = lines.join(lot, "h").where(F.pmod(F.xxhash64("sig"), F.col("n")) < limit).select("h", F.col("sig").alias("e"), F.col("first").alias("e_first"), F.col("len").alias("e_len"), F.col("lines").alias("e_lines"))
+        asked = left.select("d", "d_first", "d_len", "d_lines", "h").distinct().join(some, "h").where("e_first < d_first").drop("h", "e_first").distinct()
+        more = stash(asked.join(tried.select("e", "d"), ["e", "d"], "left_anti"), "line-pairs")
+        old.append(more)
+        if more.limit(1).count():
+            found.append(_aligned(more, lines))
+            tried = tried.select("e", "d").unionAll(more.select("e", "d"))
+            left = stash(left.join(found[-1], ["d", "k"], "left_anti"), "unmarked-lines")
+            old.append(left)
+        if limit >= top:
+            break
+        limit *= step
+        top = left.agg(F.max("n")).first()[0]
+    every = found[0]
+    for part in found[1:]:
         every = every.unionAll(part)
-    out = stash(every.groupBy("doc_id").agg(F.collect_set("at").alias("_marked")), "marks")
-    discard(*old, uses, *found)
+    own = every.groupBy(F.col("d").alias("sig")).agg(F.collect_set("k").alias("ks"))
+    named = seqs.join(classes.select("sig", "first").join(own, "sig", "left"), "sig")
+    places = F.when(F.col("doc_id") > F.col("first"), F.filter("pos", lambda x: x >= 0)).otherwise(F.transform("ks", lambda k: F.element_at("pos", k + 1)))
+    out = stash(named.select("doc_id", "key", places.alias("_marked")).where("size(_marked) > 0").dropDuplicates(["doc_id", "key"]), "marks")
+    discard(*old, seqs, *found)
     return out
 
 
 def _doomed(words: np.ndarray, marked: np.ndarray, least_words: int) -> np.ndarray:
     """Which lines of one text go: blocks of marked lines with enough words, blank lines between counted in."""
     gone = np.zeros(len(words), dtype=bool)
-    gone[marked[marked < len(words)]] = True
+    gone[marked] = True
     run = gone | (words == 0)
     edge = np.flatnonzero(np.diff(np.concatenate([[False], run, [False]]).astype(np.int8)))
     out = np.zeros(len(words), dtype=bool)
@@ -232,16 +324,17 @@ def _doomed(words: np.ndarray, marked: np.ndarray, least_words: int) -> np.ndarr
     return out
 
 
-def cut_lines(docs: DataFrame, rare: int = 64, least_words: int = 8) -> DataFrame:
+def cut_lines(docs: DataFrame, least_words: int = 8) -> DataFrame:
     """``docs`` with the deleted lines out of ``text``, and ``_n_lines``, ``_n_removed``."""
     from pyspark.sql import types as T
 
     from linkage_engine.llm.words import fresh
 
-    key, mark = fresh(docs.columns, "_id"), fresh(docs.columns, "_marked")
-    found = marks(docs, rare).select(F.col("doc_id").alias(key), F.col("_marked").alias(mark))
+    doc, key, mark = (fresh(docs.columns, c) for c in ("_id", "_key", "_marked"))
+    found = marks(docs).select(F.col("doc_id").alias(doc), F.col("key").alias(key), F.col("_marked").alias(mark))
     # Always sort-merge: the marks grow with the documents, and the plan is the same at every size.
-    joined = docs.join(found.hint("merge"), F.col("doc_id").cast("long") == F.col(key), "left").drop(key)
+    same = (F.col("doc_id").cast("long") == F.col(doc)) & (F.xxhash64(F.col("text").cast("string")) == F.col(key))
+    joined = docs.join(found.hint("merge"), same, "left").drop(doc, key)
     text_at = docs.columns.index("text")
     keep = T.StructType([*docs.schema.fields, T.StructField("_n_lines", T.LongType()), T.StructField("_n_removed", T.LongType())])
 
@@ -260,7 +353,7 @@ def cut_lines(docs: DataFrame, rare: int = 64, least_words: int = 8) -> DataFram
                         n[r] = 0
                     elif own:
                         a, b = lines.rows[r], lines.rows[r + 1]
-                        gone = _doomed(lines.words[a:b], np.array(own), least_words)
+                        gone = _doomed(lines.words[a:b], np.flatnonzero(lines.words[a:b])[own], least_words)
                         lost[r] = gone.sum()
                         if lost[r]:
                             s, e = lines.start[a:b][~gone], lines.end[a:b][~gone]
@@ -271,7 +364,7 @@ def cut_lines(docs: DataFrame, rare: int = 64, least_words: int = 8) -> DataFram
     return joined.mapInArrow(scan, keep)
 
 
-def line_report(docs: DataFrame, rare: int = 64, least_words: int = 8) -> DataFrame:
+def line_report(docs: DataFrame, least_words: int = 8) -> DataFrame:
     """(doc_id, n_lines, n_removed, kept_sha256) of every row."""
-    cut = cut_lines(_text_rows(docs), rare, least_words)
+    cut = cut_lines(_text_rows(docs), least_words)
     return cut.select("doc_id", F.col("_n_lines").alias("n_lines"), F.col("_n_removed").alias("n_removed"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))

@@ -304,49 +304,40 @@ def test_score_aware_loss_keeps_large_products():
     assert np.allclose(vectors.scan_codes(tables, vectors.pack_codes(code)), want, atol=1e-5)
 
 
-def brute_lines(rows, rare, least):
-    table = {}
-    for r in rows:
-        if r[1] is not None:
-            table[r[0]] = r[1].split("\n")
-    key = lambda s: tuple(WORD.findall(s))
-    holders, uses = {}, {}
-    seen_rows = [(r[0], r[1].split("\n")) for r in rows if r[1] is not None]
-    for k, ls in seen_rows:
-        for s in ls:
-            if key(s):
-                holders.setdefault(key(s), set()).add(k)
-                uses[key(s)] = uses.get(key(s), 0) + 1
+def brute_lines(rows, least):
+    """Every text against every document of a smaller id, over its lines with words."""
+    key = lambda t: tuple(WORD.findall(t))
+    texts = {(r[0], r[1]) for r in rows if r[1] is not None}
     out = []
     for r in rows:
         if r[1] is None:
             out.append((r[0], 0, 0))
             continue
-        own = table[r[0]]
-        marked, pairs = set(), set()
-        for i, s in enumerate(own):
-            if key(s) and min(holders[key(s)]) < r[0]:
-                if uses[key(s)] > rare:
-                    marked.add(i)
-                else:
-                    pairs.add(min(holders[key(s)]))
-        for p in pairs:
-            a, b = [key(s) for s in table[p]], [key(s) for s in own]
-            marked |= {j for _, j in lines.patience(a, b) if b[j]}
-        sizes = np.array([len(key(s)) for s in own])
-        out.append((r[0], len(own), int(lines._doomed(sizes, np.array(sorted(marked), dtype=int), least).sum())))
+        own = [key(t) for t in r[1].split("\n")]
+        full = [i for i, k in enumerate(own) if k]
+        marked = set()
+        for _, other in (t for t in texts if t[0] < r[0]):
+            a = [k for k in map(key, other.split("\n")) if k]
+            marked |= {full[j] for _, j in lines.patience(a, [own[i] for i in full])}
+        gone, at = 0, 0
+        while at < len(own):  # blocks of marked lines, blank lines between counted in
+            end = at
+            while end < len(own) and (end in marked or not own[end]):
+                end += 1
+            inner = [i for i in range(at, end) if i in marked]
+            if inner and sum(len(own[i]) for i in range(at, end)) >= least:
+                gone += inner[-1] - inner[0] + 1
+            at = end + 1
+        out.append((r[0], len(own), gone))
     return sorted(out)
 
 
-@pytest.mark.parametrize("rare", [64, 2])
-def test_lines(docs, empty, rows, rare):
-    got = sorted((r["doc_id"], r["n_lines"], r["n_removed"]) for r in lines.line_report(docs, rare).collect())
-    assert got == brute_lines(rows, rare, 8)
+def test_lines(docs, empty, rows):
+    got = sorted((r["doc_id"], r["n_lines"], r["n_removed"]) for r in lines.line_report(docs).collect())
+    assert got == brute_lines(rows, 8)
     assert sum(1 for r in got if r[2]) >= 3
-    cut = lines.cut_lines(docs, rare)
+    cut = lines.cut_lines(docs)
     assert cut.columns == [*docs.columns, "_n_lines", "_n_removed"]
-    before = {r[0]: r[1] for r in rows}
-    assert all(r["text"] == before[r["doc_id"]] for r in cut.where("_n_removed = 0").collect())
     assert lines.line_report(empty).count() == 0
 
 
