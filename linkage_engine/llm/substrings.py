@@ -10,14 +10,15 @@ level before found repeated:
 3. windows of the full length around a repeated half.
 
 A level without survivors ends the search.  Only the smallest doc_id of equal texts goes
-past the first level; the other copies are covered whole by it.
+past the first level; the other copies are covered whole by it.  Windows of the full length are equal
+if two independent 64-bit hashes of their words are.
 
 Hash groups are reduced by partial minima and maxima; group members are never gathered.
 
 Defined cases: null text has no words; texts shorter than a window lose nothing; a doc_id
-that occurs in several rows is one document in "a smaller doc_id", and each of its rows
-gets its own result; rows with a null doc_id are kept whole and count as no other
-document's original; an empty table gives no rows; other columns are ignored.
+that occurs in several rows is one document in "a smaller doc_id", and each of its rows, named by
+doc_id and a key of its text, gets its own result; rows with a null doc_id are kept whole and count as no
+other document's original; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -63,7 +64,7 @@ def _hashed(batch: pa.RecordBatch, text: str):
 
 
 def seeds(docs: DataFrame, window: int) -> DataFrame:
-    """(h, doc_id, at): minimiser seeds of every window; ``at`` is the word position."""
+    """(h, doc_id, key, at): minimiser seeds of every window of (doc_id, key, text); ``at`` is the word position."""
     short, _, full = levels(window)
     span = full - short + 1
 
@@ -87,22 +88,28 @@ def seeds(docs: DataFrame, window: int) -> DataFrame:
                 best = np.minimum(low[first], low[first + span - width]) & _LOW
                 at = np.unique(best[np.append(True, best[1:] != best[:-1])]).astype(np.int64)
                 row = np.searchsorted(words.rows, at, side="right") - 1
-                yield pa.RecordBatch.from_arrays([pa.array(signed(gram[at])), batch.column(0).take(pa.array(row)), pa.array((at - words.rows[row]).astype(np.int32))], names=["h", "doc_id", "at"])
+                own = pa.array(row)
+                yield pa.RecordBatch.from_arrays([pa.array(signed(gram[at])), batch.column(0).take(own), batch.column(1).take(own), pa.array((at - words.rows[row]).astype(np.int32))], names=["h", "doc_id", "key", "at"])
 
-    return docs.mapInArrow(scan, "h long, doc_id long, at int")
+    return docs.mapInArrow(scan, "h long, doc_id long, key long, at int")
 
 
-def _repeated(rows: DataFrame, name: str) -> DataFrame:
-    """(h, low): hashes that occur in two documents or more, and the smallest document."""
-    found = rows.groupBy("h").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("top")).where("low < top")
-    return stash(found.select("h", "low"), name)
+def _repeated(rows: DataFrame, name: str, *by: str) -> DataFrame:
+    """(by, low): hashes that occur in two documents or more, and the smallest document."""
+    found = rows.groupBy(*by).agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("top")).where("low < top")
+    return stash(found.select(*by, "low"), name)
 
 
-def _spread(table: DataFrame, length: int, column: str, reach) -> DataFrame:
-    """Windows of ``length`` words at the positions ``reach`` derives from a row's hits: (h, doc_id, at)."""
+#: Fixed value: turns the word hashes of a window into those of its second hash.
+_TURN = np.uint64(0xA24BAED4963EE407)
+
+
+def _spread(table: DataFrame, length: int, column: str, reach, twice: bool = False) -> DataFrame:
+    """Windows of ``length`` words at the positions ``reach`` derives from a row's hits: (h, doc_id, key, at), and h2 if asked for."""
+    schema = "h long, doc_id long, key long, at int" + ", h2 long" * twice
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from linkage_engine.llm.words import signed, slices
+        from linkage_engine.llm.words import mix, signed, slices
 
         for whole in batches:
             for batch in slices(whole):
@@ -115,51 +122,64 @@ def _spread(table: DataFrame, length: int, column: str, reach) -> DataFrame:
                 code = np.unique(row[ok] * (1 << 32) + at[ok])
                 row, at = code >> 32, code & ((1 << 32) - 1)
                 if len(at):
-                    g = _gram(h, words.rows[row] + at, length)
-                    yield pa.RecordBatch.from_arrays([pa.array(signed(g)), batch.column(0).take(pa.array(row)), pa.array(at.astype(np.int32))], names=["h", "doc_id", "at"])
+                    begin, own = words.rows[row] + at, pa.array(row)
+                    cols = [pa.array(signed(_gram(h, begin, length))), batch.column(0).take(own), batch.column(1).take(own), pa.array(at.astype(np.int32))]
+                    if twice:
+                        cols.append(pa.array(signed(_gram(mix(h ^ _TURN), begin, length))))
+                    yield pa.RecordBatch.from_arrays(cols, names=[f.split()[0] for f in schema.split(", ")])
 
-    return table.mapInArrow(scan, "h long, doc_id long, at int")
+    return table.mapInArrow(scan, schema)
 
 
-def _per_document(rows: DataFrame) -> DataFrame:
-    return rows.groupBy("doc_id").agg(F.collect_list("at").alias("hits"))
+def _per_text(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("doc_id", "key").agg(F.collect_set("at").alias("hits"))
+
+
+def _texts(docs: DataFrame) -> DataFrame:
+    """(doc_id, key, text); doc_id and key name a text, a row that repeats is the same one."""
+    text = F.col("text").cast("string")
+    return docs.select(F.col("doc_id").cast("long"), F.xxhash64(text).alias("key"), text.alias("text"))
 
 
 def repeated_spans(docs: DataFrame, window: int = 50) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, rep) of every text that repeats an earlier one, and (doc_id, hits): starts
-    of the windows of the other documents that also start in a smaller doc_id."""
+    """(doc_id, key, rep) of every text that repeats one of a smaller doc_id, and (doc_id, key, hits): starts
+    of the windows of the other texts that also start in a smaller doc_id."""
     short, half, full = levels(window)
-    docs = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    digests = stash(docs.where("doc_id is not null").select("doc_id", F.unhex(F.md5(F.coalesce("text", F.lit("")))).alias("digest")), "digests")
+    docs = _texts(docs).where("doc_id is not null")
+    digests = stash(docs.select("doc_id", "key", F.unhex(F.md5(F.coalesce("text", F.lit("")))).alias("digest")), "digests")
     heads = stash(digests.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("top")).where("rep < top").drop("top"), "heads")
-    copies = stash(digests.join(heads, "digest").where("doc_id > rep").select("doc_id", "rep").distinct(), "copies")
+    copies = stash(digests.join(heads, "digest").where("doc_id > rep").select("doc_id", "key", "rep").dropDuplicates(["doc_id", "key"]), "copies")
     discard(digests, heads)
-
-    first = stash(seeds(docs.where("doc_id is not null"), window), "seeds")
-    again = _repeated(first, "seeds-again")
-    hits = _per_document(first.join(again, "h").select("doc_id", "at"))
-    # An original has several rows if its doc_id repeats; every row is searched.
-    table = docs.join(hits, "doc_id").join(copies.select("doc_id"), "doc_id", "left_anti")
-    held = stash(table.select("doc_id", "text", "hits"), "candidates")
+    none = copies.select("doc_id", "key", F.array().cast("array<int>").alias("hits")).limit(0)
+
+    first = stash(seeds(docs, window), "seeds")
+    again = _repeated(first, "seeds-again", "h")
+    if not again.limit(1).count():
+        return copies, none
+    hits = _per_text(first.join(again, "h").select("doc_id", "key", "at"))
+    table = docs.join(hits, ["doc_id", "key"]).join(copies.select("doc_id", "key"), ["doc_id", "key"], "left_anti")
+    held = stash(table.select("doc_id", "key", "text", "hits"), "candidates")
     discard(first, again)
 
     def around_seed(at, row):
         return np.concatenate([at, at + short - half]), np.concatenate([row, row])
 
     second = stash(_spread(held, half, "hits", around_seed), "halves")
-    again = _repeated(second, "halves-again")
-    hits = _per_document(second.join(again, "h").select("doc_id", "at"))
-    nxt = stash(held.drop("hits").join(hits, "doc_id").select("doc_id", "text", "hits"), "candidates")
+    again = _repeated(second, "halves-again", "h")
+    if not again.limit(1).count():
+        return copies, none
+    hits = _per_text(second.join(again, "h").select("doc_id", "key", "at"))
+    nxt = stash(held.drop("hits").join(hits, ["doc_id", "key"]).select("doc_id", "key", "text", "hits"), "candidates")
     discard(held, second, again)
 
     def around_half(at, row):
         step = np.arange(half - full, 1)
         return (at[:, None] + step).ravel(), np.repeat(row, len(step))
 
-    third = stash(_spread(nxt, full, "hits", around_half), "windows")
-    again = _repeated(third, "windows-again")
-    later = third.join(again, "h").where("doc_id > low").select("doc_id", "at")
-    spans = stash(_per_document(later), "spans")
+    third = stash(_spread(nxt, full, "hits", around_half, twice=True), "windows")
+    again = _repeated(third, "windows-again", "h", "h2")
+    later = third.join(again, ["h", "h2"]).where("doc_id > low").select("doc_id", "key", "at")
+    spans = stash(_per_text(later), "spans")
     discard(nxt, third, again)
     return copies, spans
 
@@ -167,8 +187,8 @@ def repeated_spans(docs: DataFrame, window: int = 50) -> tuple[DataFrame, DataFr
 def drop_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
     """(doc_id, n_words, n_removed, kept_sha256) of every row of ``docs``."""
     copies, spans = repeated_spans(docs, window)
-    base = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    joined = base.join(copies, "doc_id", "left").join(spans, "doc_id", "left").select("doc_id", "text", F.col("rep").isNotNull().alias("copy"), "hits")
+    own = ["doc_id", "key"]
+    joined = _texts(docs).join(copies, own, "left").join(spans, own, "left").select("doc_id", "text", F.col("rep").isNotNull().alias("copy"), "hits")
 
     def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from linkage_engine.llm.words import Words, slices
