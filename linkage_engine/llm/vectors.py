@@ -4,12 +4,14 @@ Vectors are cut into subspaces of two dimensions with 16 centres each, four bits
 Training and encoding minimise a score-aware loss: the part of a vector's residual that is
 parallel to the vector is weighted more than the rest, because it is the part that
 changes large inner products.  A query makes a table of its inner products with all
-centres; a block of codes is scanned by table look-ups, and the best of each block are
+centres; blocks of codes are scanned by table look-ups, and the best ``rerank`` rows of each query are
 ranked again by exact double-precision inner products.
 
 All rows are indexed; only the centres are fitted on a bounded sample (``sample``, rows of
-the smallest id hash).  Queries and rows meet in blocks: every query block visits every row
-block, and each visit returns the best few of that block.
+the smallest id hash).  Queries and rows meet in blocks: a query block is sent to a few lanes, each
+with a part of the row blocks, and keeps its best rows from one row block to the next.  Codes alone
+(half a byte a subspace) go to every query block; vectors are joined once to the rows that are left, so
+what is shuffled of them grows with the queries, not with queries times rows.
 
 Defined cases: vectors that are null, zero, of another length than the most common one, or
 hold null or non-finite components take no part; equal scores rank by id; a row whose id
@@ -128,16 +130,15 @@ def scan_codes(tables: np.ndarray, packed: np.ndarray) -> np.ndarray:
 
 def usable(rows: DataFrame, key: str, vector: str) -> DataFrame:
     """(id, v) of the vectors that take part."""
-    v = F.col(vector).cast("array<double>")
-    fine = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) != float("inf")))
-    out = rows.select(F.col(key).cast("long").alias("id"), v.alias("v"))
+    kind = rows.schema[vector].dataType.simpleString()
+    out = rows.select(F.col(key).cast("long").alias("id"), F.col(vector).cast(kind if kind == "array<float>" else "array<double>").alias("v"))
     v = F.col("v")
     fine = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) != float("inf")))
     return out.where(F.col("id").isNotNull() & v.isNotNull() & fine & F.exists(v, lambda x: x != 0))
 
 
 def _blocks(rows: DataFrame, size: int, owner: Quantiser | None) -> DataFrame:
-    """Rows gathered into blocks of at most ``size``: ids, vectors and codes as bytes."""
+    """Rows gathered into blocks of at most ``size``: ids, and their codes (vectors without an ``owner``), as bytes."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, vecs, count = [], [], 0
@@ -146,11 +147,10 @@ def _blocks(rows: DataFrame, size: int, owner: Quantiser | None) -> DataFrame:
             i, x = np.concatenate(ids), np.concatenate(vecs)
             order = np.argsort(i, kind="stable")
             i, x = i[order], x[order]
-            code = b""
             if owner is not None:
                 width = owner.centres.shape[0] * owner.centres.shape[2]
-                code = pack_codes(owner.encode(np.pad(x, ((0, 0), (0, width - x.shape[1]))))).tobytes()
-            return pa.RecordBatch.from_arrays([pa.array([len(i)], pa.int64()), pa.array([i.tobytes()], pa.binary()), pa.array([x.tobytes()], pa.binary()), pa.array([code], pa.binary())], names=["n", "ids", "vecs", "codes"])
+                x = pack_codes(owner.encode(np.pad(x, ((0, 0), (0, width - x.shape[1])))))
+            return pa.RecordBatch.from_arrays([pa.array([i.tobytes()], pa.binary()), pa.array([x.tobytes()], pa.binary())], names=["ids", "body"])
 
         for batch in batches:
             for a in range(0, batch.num_rows, size):
@@ -166,14 +166,38 @@ def _blocks(rows: DataFrame, size: int, owner: Quantiser | None) -> DataFrame:
         if count:
             yield flush()
 
-    return rows.mapInArrow(scan, "n long, ids binary, vecs binary, codes binary")
+    return rows.mapInArrow(scan, "ids binary, body binary")
+
+
+class _Best:
+    """The best rows so far of each query of a block, ties to smaller ids."""
+
+    def __init__(self, ids: np.ndarray, vectors: np.ndarray, owner: Quantiser, most: int):
+        self.ids, self.owner, self.most = ids, owner, most
+        self.vectors = vectors
+        self.kept = [(np.zeros(0, np.int64), np.zeros(0, np.float32))] * len(ids)
+
+    def meet(self, ids: np.ndarray, packed: np.ndarray, step: int = 64) -> None:
+        for a in range(0, len(self.ids), step):
+            rough = scan_codes(self.owner.tables(self.vectors[a : a + step]), packed)
+            for j, score in enumerate(rough):
+                n = min(self.most + 1, len(ids))
+                some = np.flatnonzero(score >= np.partition(score, len(ids) - n)[len(ids) - n])
+                some = some[ids[some] != self.ids[a + j]]
+                i, s = (np.concatenate(x) for x in zip(self.kept[a + j], (ids[some], score[some])))
+                order = np.lexsort((i, -s))[: self.most]
+                self.kept[a + j] = i[order], s[order]
+
+    def rows(self) -> pa.RecordBatch:
+        cols = [np.repeat(self.ids, [len(i) for i, _ in self.kept]), *(np.concatenate(x) for x in zip(*self.kept))]
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["query_id", "id", "rough"])
 
 
-def search(rows: DataFrame, key: str = "vec_id", vector: str = "embedding", every: int = 20, k: int = 20, rerank: int = 256, sample: int = 16_384, block: int = 16_384, queries: int = 512) -> DataFrame:
+def search(rows: DataFrame, key: str = "vec_id", vector: str = "embedding", every: int = 20, k: int = 20, rerank: int = 128, sample: int = 16_384, block: int = 16_384, queries: int = 2048) -> DataFrame:
     """(query_id, rank, vec_id, score): the k largest inner products found for each query.
 
-    Queries are the rows whose id is divisible by ``every``.  ``rerank`` candidates of each
-    block of rows are scored exactly.
+    Queries are the rows whose id is divisible by ``every``; the ``rerank`` best rows of each by codes are
+    scored exactly.
     """
     spark = rows.sparkSession
     empty = spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
@@ -186,7 +210,8 @@ def search(rows: DataFrame, key: str = "vec_id", vector: str = "embedding", ever
     fit = base.orderBy(F.xxhash64("id"), "id").limit(sample).select("v").toArrow()
     x = np.asarray(fit.column(0).combine_chunks().flatten(), dtype=np.float64).reshape(-1, dims)
     owner = Quantiser.fit(x)
-    asked = stash(_blocks(base.where(F.col("id") % every == 0), queries, None).withColumn("qb", F.monotonically_increasing_id()), "query-blocks")
+    asking = base.where(F.col("id") % every == 0)
+    asked = stash(_blocks(asking, queries, None).withColumn("qb", F.monotonically_increasing_id()), "query-blocks")
     n_asked = asked.count()
     if not n_asked:
         return empty
@@ -197,37 +222,34 @@ def search(rows: DataFrame, key: str = "vec_id", vector: str = "embedding", ever
     before = F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     first = counts.select("part", before.alias("first"))
     numbered = asked.withColumn("part", F.shiftright("qb", 33)).join(F.broadcast(first), "part")
-    asked = stash(numbered.select((F.col("first") + F.col("qb").bitwiseAND(F.lit(low))).cast("int").alias("qb"), F.col("ids").alias("q_ids"), F.col("vecs").alias("q_vecs")), "query-blocks")
-    held = _blocks(base, block, owner).withColumn("rb", F.monotonically_increasing_id())
-    met = held.withColumn("qb", F.explode(F.sequence(F.lit(0), F.lit(n_asked - 1)))).join(asked, "qb")
-    pairs = met.select("ids", "vecs", "codes", "q_ids", "q_vecs")
+    # Few query blocks go to several lanes, so that every core has work; many have one lane each.
+    lanes = max(1, -(-2 * spark.sparkContext.defaultParallelism // n_asked))
+    each = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    q_rows = numbered.select((F.col("first") + F.col("qb").bitwiseAND(F.lit(low))).cast("int").alias("qb"), each(lanes).alias("lane"), F.lit(0).alias("kind"), "ids", "body")
+    held = _blocks(base, block, owner).withColumn("lane", F.pmod(F.xxhash64("ids"), F.lit(lanes)).cast("int"))
+    r_rows = held.select(each(n_asked).alias("qb"), "lane", F.lit(1).alias("kind"), "ids", "body")
+    met = q_rows.unionAll(r_rows).repartition(n_asked * lanes, "qb", "lane").sortWithinPartitions("qb", "lane", "kind")
 
     def visit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best = None
         for batch in batches:
             for r in range(batch.num_rows):
-                ids, vecs, codes, q_ids, q_vecs = (batch.column(i)[r].as_py() for i in range(5))
-                ids, q_ids = np.frombuffer(ids, np.int64), np.frombuffer(q_ids, np.int64)
-                x, q = np.frombuffer(vecs).reshape(len(ids), -1), np.frombuffer(q_vecs).reshape(len(q_ids), -1)
-                packed = np.frombuffer(codes, np.uint8).reshape(len(ids), -1)
-                rows = []
-                for a in range(0, len(q_ids), 64):
-                    some = q_ids[a : a + 64]
-                    rough = scan_codes(owner.tables(q[a : a + 64]), packed)
-                    rough[some[:, None] == ids[None, :]] = -np.inf
-                    for j, qid in enumerate(some):
-                        n = min(rerank, len(ids))
-                        edge = np.partition(rough[j], len(ids) - n)[len(ids) - n]
-                        above = np.flatnonzero(rough[j] > edge)
-                        ties = np.flatnonzero(rough[j] == edge)[: n - len(above)]
-                        best = np.concatenate([above, ties])
-                        best = best[ids[best] != qid]
-                        exact = np.array([float(np.dot(x[b], q[a + j])) for b in best])
-                        order = np.lexsort((ids[best], -exact))[:k]
-                        rows.append((np.full(len(order), qid), ids[best[order]], exact[order]))
-                if rows:
-                    cols = [np.concatenate(c) for c in zip(*rows)]
-                    yield pa.RecordBatch.from_arrays([pa.array(cols[0]), pa.array(cols[1]), pa.array(cols[2])], names=["query_id", "vec_id", "score"])
-
-    found = pairs.repartition(F.xxhash64("ids", "q_ids")).mapInArrow(visit, "query_id long, vec_id long, score double")
+                kind, ids, body = (batch.column(i)[r] for i in (2, 3, 4))
+                ids, body = np.frombuffer(ids.as_buffer(), np.int64), body.as_buffer()
+                if kind.as_py() == 0:
+                    if best is not None:
+                        yield best.rows()
+                    best = _Best(ids, np.frombuffer(body).reshape(len(ids), -1), owner, rerank)
+                else:
+                    best.meet(ids, np.frombuffer(body, np.uint8).reshape(len(ids), -1))
+        if best is not None:
+            yield best.rows()
+
+    rough = met.mapInArrow(visit, "query_id long, id long, rough float").groupBy("query_id", "id").agg(F.max("rough").alias("rough"))
+    near = Window.partitionBy("query_id").orderBy(F.desc("rough"), "id")
+    few = rough.withColumn("_place", F.row_number().over(near)).where(F.col("_place") <= rerank).select("query_id", "id")
+    pairs = few.join(base, "id").join(asking.select(F.col("id").alias("query_id"), F.col("v").alias("q")), "query_id")
+    product = F.aggregate(F.zip_with("v", "q", lambda a, b: a.cast("double") * b.cast("double")), F.lit(0.0), lambda a, b: a + b)
+    found = pairs.select("query_id", F.col("id").alias("vec_id"), product.alias("score"))
     w = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
