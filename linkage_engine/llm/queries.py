@@ -46,7 +46,7 @@ def op10_virtual_slots(spark: SparkSession, sf_dir: str) -> DataFrame:
     from linkage_engine.llm.sharding import shard_documents
 
     rows, _, _ = shard_documents(_table(spark, sf_dir, "documents"), shards=8)
-    return rows.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "virtual_slot")
+    return rows.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "virtual_slot", "map_version", "next_shard")
 
 
 def op1_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

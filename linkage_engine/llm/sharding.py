@@ -6,7 +6,7 @@ rows, is what balancing edits.  Edits make a new version; older versions stay.
 
 Defined cases: a null text counts as no bytes, a null key falls into the slot of
 null, equal keys share a slot, an empty table gives a map with every slot (all of no
-bytes), and other columns of the input pass through untouched by name.
+bytes), and other columns of the input are not read.
 """
 
 from __future__ import annotations
@@ -98,17 +98,24 @@ def numbered(rows: DataFrame, sizes: DataFrame, mapping: DataFrame, slot: str, o
     return rows.withColumn("_place", place).join(F.broadcast(begins), slot).withColumn("slot", (F.col("_begin") + F.col("_place")).cast("long")).drop("_begin", "_place")
 
 
-def shard_documents(docs: DataFrame, shards: int = 8, slots: int = SLOTS) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Documents with size, text_crc32, virtual_slot, shard and slot; the slot sizes; the map.
+def shard_documents(docs: DataFrame, shards: int = 8, slots: int = SLOTS, root: str | None = None) -> tuple[DataFrame, DataFrame, str]:
+    """Documents with size, text_crc32, virtual_slot, shard, slot, map_version and next_shard; the slot sizes; the stored map.
 
     Near-equal bytes per shard.  Text is reduced to its length and checksum in the scan,
-    so only narrow rows are shuffled.
+    so only narrow rows are shuffled.  The map is stored below ``root`` as version 1 and rows are placed by what is
+    read from there; its edit for one more shard is stored as version 2, which is ``next_shard``.
     """
-    from linkage_engine.storage import stash
+    from linkage_engine.storage import new_path, stash
 
+    spark, root = docs.sparkSession, root or new_path(docs.sparkSession, "slot-map")
     body = F.coalesce(F.col("text"), F.lit("")).cast("binary")
     rows = docs.select("doc_id", (F.length(body) + 1).cast("long").alias("size"), F.crc32(body).alias("text_crc32"), slot_of("doc_id", slots).alias("virtual_slot"))
     rows = stash(rows, "slots")
     sizes = stash(slot_sizes(rows, "virtual_slot", "size", slots), "slot-sizes")
-    mapping = stash(balance(sizes, shards), "slot-map")
-    return numbered(rows, sizes, mapping, "virtual_slot", ["doc_id", "text_crc32", "size"]), sizes, mapping
+    store_map(balance(sizes, shards, 1), root)
+    mapping = load_map(spark, root, 1)
+    store_map(add_shard(sizes, mapping, shards), root)
+    grown = load_map(spark, root, 2).select("virtual_slot", F.col("shard").alias("next_shard"))
+    placed = numbered(rows, sizes, mapping, "virtual_slot", ["doc_id", "text_crc32", "size"])
+    out = placed.withColumn("map_version", F.lit(1)).join(F.broadcast(grown), "virtual_slot")
+    return out, sizes, root
