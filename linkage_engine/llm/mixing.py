@@ -1,4 +1,6 @@
-"""Temperature mixing of sources, realised as block permutations (native operators).
+"""Temperature mixing of sources, realised as block permutations.
+
+Tokens are those of a public tokenizer, counted as the rollups do; all that follows is native operators.
 
 A source's weight is its token share to the power ``alpha``, normalised.  ``alpha`` is found by
 bisection: the largest exponent whose mixture reaches a target entropy, or the smallest that keeps
@@ -9,7 +11,8 @@ over blocks in equal parts, so every block has the mixture's weights; within a b
 documents are in hashed order.
 
 Running token counts come from two levels: hashed cells of a source are summed, the sums of
-cells are accumulated, and only a cell is ever sorted in one task.
+cells are accumulated, and only a cell is ever sorted in one task.  Cells grow in number with the rows:
+one for every ``CELL_ROWS`` rows, ``CELLS`` at least.
 
 Defined cases: null sources are a source of their own; a document without tokens counts one,
 so that it has a place; repeated rows are drawn each; a null doc_id hashes to a fixed
@@ -21,15 +24,16 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from linkage_engine.llm.rollups import token_counts
 from linkage_engine.storage import stash
 
-CELLS = 256
+CELLS, CELL_ROWS = 256, 16_384
 
 
-def word_count(text: str = "text") -> Column:
-    """Number of words of a text, one at least."""
-    t = F.coalesce(F.col(text).cast("string"), F.lit(""))
-    return F.greatest(F.regexp_count(t, F.lit(r"[^\x20\x09-\x0D]+")), F.lit(1)).cast("long")
+def sizes(docs: DataFrame, tokenizer: str | None = None) -> DataFrame:
+    """(doc_id, source, tokens) of every row, one token at least."""
+    counted = token_counts(docs, tokenizer)
+    return counted.select("doc_id", "source", F.greatest("n_tokens", F.lit(1)).cast("long").alias("tokens"))
 
 
 def source_totals(rows: DataFrame) -> DataFrame:
@@ -97,14 +101,14 @@ def plan(totals: DataFrame, exponent: DataFrame, block_tokens: int) -> DataFrame
     return out.select("source", "tokens", "documents", "alpha", "weight", epochs.alias("epochs"), F.greatest(F.ceil(budget / block_tokens), F.lit(1)).cast("long").alias("blocks"))
 
 
-def draw(rows: DataFrame, mixture: DataFrame, key: str, seed: int = 17) -> DataFrame:
+def draw(rows: DataFrame, mixture: DataFrame, key: str, seed: int = 17, cells: int = CELLS) -> DataFrame:
     """Rows (key, source, tokens) as often as their source's epochs say, with epoch, block and rank in it.
 
     A document of the last, partial epoch is drawn if it begins before the budget of its source ends.
     """
     # A source's rows are many; its plan is one row, joined by the cell so that a large source is spread.
     spread = mixture.select(F.col("source").alias("_s"), "epochs", "blocks", F.col("tokens").alias("_total"))
-    cell = F.pmod(F.xxhash64(F.col(key), F.lit(seed)), F.lit(CELLS)).cast("int")
+    cell = F.pmod(F.xxhash64(F.col(key), F.lit(seed)), F.lit(cells)).cast("int")
     base = rows.withColumn("cell", cell)
     sums = base.groupBy("source", "cell").agg(F.sum("tokens").alias("held"))
     w = Window.partitionBy("source").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)
@@ -121,12 +125,13 @@ def draw(rows: DataFrame, mixture: DataFrame, key: str, seed: int = 17) -> DataF
     return drawn.withColumn("block", block).withColumn("order_key", F.xxhash64(F.col(key), F.col("epoch"), F.lit(seed + 2))).drop("_s", "_c", "_in", "_total", "begin", "place", "cell", "epochs", "blocks")
 
 
-def mix(docs: DataFrame, entropy: float | None = 0.98, repetition: float = 4.0, block_tokens: int = 1 << 20, seed: int = 17) -> tuple[DataFrame, DataFrame]:
+def mix(docs: DataFrame, entropy: float | None = 0.98, repetition: float = 4.0, block_tokens: int = 1 << 20, seed: int = 17, tokenizer: str | None = None) -> tuple[DataFrame, DataFrame]:
     """The drawn rows (doc_id, source, tokens, epoch, block, order_key) and the mixture."""
-    rows = stash(docs.select(F.col("doc_id").cast("long"), F.col("source").cast("string"), word_count().alias("tokens")), "sizes")
+    rows = stash(sizes(docs, tokenizer), "sizes")
     totals = stash(source_totals(rows), "sources")
+    held = totals.agg(F.sum("documents")).first()[0] or 0
     mixture = stash(plan(totals, temperature(totals, entropy, repetition), block_tokens), "mixture")
-    return draw(rows, mixture, "doc_id", seed), mixture
+    return draw(rows, mixture, "doc_id", seed, max(CELLS, held // CELL_ROWS)), mixture
 
 
 def mix_documents(docs: DataFrame, entropy: float | None = None, repetition: float = 2.0, seed: int = 17) -> DataFrame:
