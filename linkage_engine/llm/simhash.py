@@ -8,9 +8,12 @@ equal, and of the four halves of the next two at least two are equal.  Pairs tha
 a key are held against the remaining budgets in turn, and only then the whole
 distance is taken.
 
-Equal fingerprints are one vertex.  A bucket reports a tree over the members of each of its
-connected parts, of bounded degree, not all pairs: components are what is asked for.  Buckets that
-are large are searched breadth first, one vertex against the unvisited rest.
+Equal fingerprints are one vertex.  Of a bucket, links that connect whatever its pairs connect are
+asked for, not all pairs.  Buckets of more than ``large`` members are searched breadth first under the
+same budgets, one vertex against the unvisited rest; a smaller bucket tries its pairs at once.
+
+``near_copies`` is for similarity of shingle sets: pairs within the limit of bits, and those that
+a limit of bits cannot reach, are verified by their exact Jaccard similarity.
 
 Defined cases: a null or blank text has fingerprint zero and links like any other;
 fewer words than a shingle give one shingle of all words; repeated rows of one doc_id
@@ -30,13 +33,26 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from linkage_engine.plans.components import components
-from linkage_engine.storage import stash
+from linkage_engine.storage import discard, stash
 
 #: Widths of the ring's segments, in bits.
 WIDTHS = (13, 13, 13, 13, 12)
 FINGERPRINTS = "doc_id long, fp long"
 
 
+def fold(h: np.ndarray, per: np.ndarray) -> np.ndarray:
+    """Fingerprints of runs of ``per`` hashes: the bits set in over half of a run."""
+    fp = np.zeros(len(per), dtype=np.uint64)
+    full = np.flatnonzero(per)
+    if len(full):
+        edge = np.cumsum(per)[full] - per[full]
+        for byte in range(8):
+            bits = np.unpackbits(((h >> np.uint64(8 * byte)) & np.uint64(255)).astype(np.uint8)[:, None], axis=1, bitorder="little")
+            on = 2 * np.add.reduceat(bits, edge, axis=0, dtype=np.int64) > per[full][:, None]
+            fp[full] |= np.packbits(on, axis=1, bitorder="little")[:, 0].astype(np.uint64) << np.uint64(8 * byte)
+    return fp
+
+
 def fingerprints(docs: DataFrame, shingle: int = 4, seed: int = 42) -> DataFrame:
     """(doc_id, fp): bit set if it is set in over half the XXH64 of the shingles."""
 
@@ -58,15 +74,7 @@ def fingerprints(docs: DataFrame, shingle: int = 4, seed: int = 42) -> DataFrame
                 tail = np.minimum(head + shingle, np.repeat(rows[1:], per)) - 1
                 begin, end = at[head].tolist(), (at[tail] + size[tail]).tolist()
                 h = np.fromiter((xxh64_intdigest(text[a:b], seed) for a, b in zip(begin, end)), dtype=np.uint64, count=len(begin))
-                fp = np.zeros(len(n), dtype=np.uint64)
-                full = np.flatnonzero(per)
-                if len(full):
-                    edge = np.cumsum(per)[full] - per[full]
-                    for byte in range(8):
-                        bits = np.unpackbits(((h >> np.uint64(8 * byte)) & np.uint64(255)).astype(np.uint8)[:, None], axis=1, bitorder="little")
-                        on = 2 * np.add.reduceat(bits, edge, axis=0, dtype=np.int64) > per[full][:, None]
-                        fp[full] |= np.packbits(on, axis=1, bitorder="little")[:, 0].astype(np.uint64) << np.uint64(8 * byte)
-                yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(fp.view(np.int64))], names=["doc_id", "fp"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int64()), pa.array(fold(h, per).view(np.int64))], names=["doc_id", "fp"])
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(scan, FINGERPRINTS)
 
@@ -118,22 +126,22 @@ def _chain_ok(x: np.ndarray, start: np.ndarray, limit: int) -> np.ndarray:
     return live[np.bitwise_count(x[live]) <= limit]
 
 
-def _forest(fps: np.ndarray, limit: int) -> list[tuple[np.ndarray, np.ndarray]]:
-    """Spanning trees of a large bucket, degree 9 at most."""
-    rest, out = fps.copy(), []
+def _forest(fps: np.ndarray, start: int, limit: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """Links of a spanning forest of a large bucket, found breadth first."""
+    rest, u, v = fps.copy(), [], []
     while len(rest):
         seen, rest = [rest[0]], rest[1:]
         at = 0
         while at < len(seen) and len(rest):
-            near = np.bitwise_count(rest ^ seen[at]) <= limit
+            near = np.zeros(len(rest), dtype=bool)
+            near[_chain_ok(rest ^ seen[at], np.full(len(rest), start), limit)] = True
             if near.any():
                 seen.extend(rest[near])
+                u.append(np.full(int(near.sum()), seen[at]))
+                v.append(rest[near])
                 rest = rest[~near]
             at += 1
-        if len(seen) > 1:
-            tree = np.array(seen, dtype=np.uint64)
-            out.append((tree[(np.arange(1, len(tree)) - 1) // 8], tree[1:]))
-    return out
+    return u, v
 
 
 def near_links(keys: DataFrame, limit: int = 4, large: int = 64) -> DataFrame:
@@ -146,9 +154,9 @@ def near_links(keys: DataFrame, limit: int = 4, large: int = 64) -> DataFrame:
             size = np.diff(np.append(first, len(key)))
             big = size > large
             for a, n in zip(first[big], size[big]):
-                for p, q in _forest(fp[a : a + n], limit):
-                    u.append(p)
-                    v.append(q)
+                p, q = _forest(fp[a : a + n], int(start[a]), limit)
+                u += p
+                v += q
             small = np.repeat(~big & (size > 1), size)
             bucket = np.repeat(np.arange(len(size)), size)
             rows = np.flatnonzero(small)
@@ -165,16 +173,19 @@ def near_links(keys: DataFrame, limit: int = 4, large: int = 64) -> DataFrame:
                 pairs = np.unique(np.stack([np.minimum(u, v), np.maximum(u, v)], axis=1), axis=0)
                 yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0]), pa.array(pairs[:, 1])], names=["u", "v"])
 
-        held = None
+        held: list[list[np.ndarray]] = []  # the runs of rows since the last key began
         for batch in batches:
             now = [batch.column(0).to_numpy().astype(np.int64), batch.column(1).to_numpy(), batch.column(2).to_numpy().view(np.uint64)]
-            held = now if held is None else [np.concatenate(x) for x in zip(held, now)]
-            cut = int(np.searchsorted(held[1], held[1][-1])) if len(held[1]) else 0
-            if cut:
-                yield from solve(*(x[:cut] for x in held))
-                held = [x[cut:] for x in held]
-        if held is not None and len(held[1]):
-            yield from solve(*held)
+            if not len(now[1]):
+                continue
+            cut = int(np.searchsorted(now[1], now[1][-1]))
+            if cut or held and held[0][1][0] != now[1][-1]:
+                yield from solve(*(np.concatenate(x) for x in zip(*held, [x[:cut] for x in now])))
+                held = [[x[cut:] for x in now]]
+            else:
+                held.append(now)
+        if held:
+            yield from solve(*(np.concatenate(x) for x in zip(*held)))
 
     return keys.repartition("key").sortWithinPartitions("key").mapInArrow(scan, "u long, v long").distinct()
 
@@ -193,6 +204,30 @@ def near_duplicates(docs: DataFrame, limit: int = 4, shingle: int = 4) -> DataFr
     return prints.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
+def fingerprint_pairs(nodes: DataFrame, limit: int = 4) -> DataFrame:
+    """(u, v): pairs of (node, fp) that connect what lies within ``limit`` bits."""
+    heads = stash(nodes.groupBy("fp").agg(F.min("node").alias("rep")), "heads")
+    links = near_links(chain_keys(heads.select("fp")), limit)
+    equal = nodes.join(heads, "fp").where("node != rep").select(F.col("rep").alias("u"), F.col("node").alias("v"))
+    a, b = (heads.select(F.col("fp").alias(c), F.col("rep").alias(f"rep_{c}")) for c in ("u", "v"))
+    near = links.join(a, "u").join(b, "v").select(F.col("rep_u").alias("u"), F.col("rep_v").alias("v"))
+    out = stash(equal.unionAll(near).select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")), "fingerprint-pairs")
+    discard(heads)
+    return out
+
+
+def near_copies(docs: DataFrame, similarity: float = 0.8, shingle: int = 5, limit: int = 4) -> DataFrame:
+    """(doc_id, node, component_id) for every row of ``docs``: components of all pairs of shingle sets
+    with an exact Jaccard similarity of ``similarity`` or more.
+
+    Candidates are the pairs of fingerprints within ``limit`` bits, and pairs by prefix keys: at a similarity of
+    0.8, most fingerprints differ in more bits than any chain keys that still sort out pairs allow.
+    """
+    from linkage_engine.llm import setjoin
+
+    return setjoin.near_copies(docs, similarity, shingle, more=lambda nodes: fingerprint_pairs(nodes, limit))
+
+
 def keep_one(docs: DataFrame, groups: DataFrame | None = None) -> DataFrame:
     """One row of each near-duplicate group: that of the smallest doc_id; columns as given.
 
