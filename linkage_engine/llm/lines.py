@@ -178,6 +178,8 @@ def sequences(table: DataFrame) -> DataFrame:
     listed = held.select("doc_id", "key", "n", F.col("at.pos").alias("pos"), F.col("at.h").alias("h"))
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from linkage_engine.llm.words import give_back
+
         for batch in batches:
             sigs, seqs, places = [], [], []
             for n, pos, h in zip(batch.column(2).to_pylist(), batch.column(3), batch.column(4)):
@@ -193,6 +195,7 @@ def sequences(table: DataFrame) -> DataFrame:
             off = pa.array(np.cumsum([0, *map(len, seqs)]).astype(np.int32))
             flat_seq, flat_pos = np.concatenate([np.zeros(0, np.int64), *seqs]), np.concatenate([np.zeros(0, np.int32), *places])
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sigs, pa.binary()), pa.ListArray.from_arrays(off, pa.array(flat_seq)), pa.ListArray.from_arrays(off, pa.array(flat_pos))], names=["doc_id", "key", "sig", "seq", "pos"])
+            give_back()
 
     return listed.mapInArrow(scan, "doc_id long, key long, sig binary, seq array<long>, pos array<int>")
 
@@ -204,23 +207,24 @@ def _holdings(classes: DataFrame) -> DataFrame:
     """One row for each line of a vertex with its places, and one without places for each two that follow one another."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from linkage_engine.llm.words import mix, signed
+        from linkage_engine.llm.words import give_back, mix, signed
 
+        kinds = (pa.binary(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.list_(pa.int32()))
         for batch in batches:
-            rows: list[tuple] = []
-            for sig, first, seq in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
-                seq = seq.values.to_numpy()
-                own: dict[int, list[int]] = {}
-                for k, h in enumerate(seq.tolist()):
-                    if h:
-                        own.setdefault(h, []).append(k)
-                kept = seq[seq != 0].view(np.uint64)
-                two = np.unique(signed(mix(kept[:-1] * np.uint64(3) ^ mix(kept[1:])))).tolist()
-                rows += [(sig, first, len(seq), len(own), h, ks) for h, ks in own.items()]
-                rows += [(sig, first, len(seq), len(own), h, None) for h in two]
-            cols = list(zip(*rows)) if rows else [()] * 6
-            kinds = (pa.binary(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], names=[f.split()[0] for f in _HELD.split(", ")])
+            for r in range(0, batch.num_rows, 256):
+                part, rows = batch.slice(r, 256), []
+                for sig, first, seq in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), part.column(2)):
+                    seq = seq.values.to_numpy()
+                    own: dict[int, list[int]] = {}
+                    for k, h in enumerate(seq.tolist()):
+                        if h:
+                            own.setdefault(h, []).append(k)
+                    kept = seq[seq != 0].view(np.uint64)
+                    two = np.unique(signed(mix(kept[:-1] * np.uint64(3) ^ mix(kept[1:])))).tolist()
+                    rows += [(sig, first, len(seq), len(own), h, ks) for h, ks in own.items()]
+                    rows += [(sig, first, len(seq), len(own), h, None) for h in two]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=[f.split()[0] for f in _HELD.split(", ")])
+            give_back()
 
     return classes.select("sig", "first", "seq").mapInArrow(scan, _HELD)
 
@@ -254,20 +258,24 @@ def _aligned(pairs: DataFrame, lines: DataFrame) -> DataFrame:
     groups = both.groupBy("e", "d", "e_len", "d_len").agg(F.collect_list(common).alias("c")).select("d", "e_len", "d_len", "c")
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from linkage_engine.llm.words import give_back
+
         for batch in batches:
-            ids, ks = [], []
-            for d, n, m, found in zip(*(batch.column(i).to_pylist() for i in range(4))):
-                a, _ = _sequence(sorted((k, x["h"]) for x in found for k in x["ke"]), n, 0)
-                b, at = _sequence(sorted((k, x["h"]) for x in found for k in x["kd"]), m, 1)
-                own = [at[j] for _, j in patience(a, b)]
-                ids += [d] * len(own)
-                ks += own
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.binary()), pa.array(ks, pa.int32())], names=["d", "k"])
+            for r in range(0, batch.num_rows, 256):
+                ids, ks = [], []
+                for d, n, m, found in zip(*(c.to_pylist() for c in batch.slice(r, 256).columns)):
+                    a, _ = _sequence(sorted((k, x["h"]) for x in found for k in x["ke"]), n, 0)
+                    b, at = _sequence(sorted((k, x["h"]) for x in found for k in x["kd"]), m, 1)
+                    own = [at[j] for _, j in patience(a, b)]
+                    ids += [d] * len(own)
+                    ks += own
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.binary()), pa.array(ks, pa.int32())], names=["d", "k"])
+            give_back()
 
     return stash(groups.mapInArrow(scan, "d binary, k int").distinct(), "aligned-lines")
 
 
-def marks(docs: DataFrame, step: int = 8) -> DataFrame:
+def marks(docs: DataFrame, step: int = 16) -> DataFrame:
     """(doc_id, key, _marked): places, among the lines with words, that an alignment with an earlier document holds."""
     table = stash(line_table(docs), "lines")
     seqs = stash(sequences(table), "line-sequences")

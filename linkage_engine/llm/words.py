@@ -6,6 +6,7 @@ UTF-8 text; nothing else is changed.  All functions work on whole texts.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,6 +32,15 @@ def slices(batch: pa.RecordBatch, text: str = "text", most: int = 3 << 20) -> It
         if end > at:
             yield batch.slice(at, end - at)
         at = end
+    give_back()
+
+
+def give_back() -> None:
+    """Return what a worker has freed to the system: workers live as long as the executor."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
 
 
 def plain(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
