@@ -5,6 +5,7 @@ import io
 import random
 import re
 import string
+import struct
 import tarfile
 import zlib
 
@@ -13,7 +14,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from linkage_engine.llm import lines, media, mixing, packing, queries, rollups, sharding, simhash, substrings, toxicity, vectors
+from linkage_engine.llm import lines, media, mixing, packing, queries, rollups, sharding, simhash, substrings, tokens, toxicity, vectors
 from linkage_engine.storage import new_path
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, h long, at int, hits string, fp int, shard string, slot string, tokens string, cell string, key string, part string, _marked string, component string"
@@ -115,6 +116,14 @@ def test_repeated_windows(docs, empty, rows, window):
     assert substrings.drop_repeats(empty, window).count() == 0
 
 
+@pytest.mark.parametrize("ids", ["1A 2B 3A 3C 4C", "1A 2B 3A 3B", "2A 2A 1B 3B 3B", "5A 5B 6AB 7BA"])
+def test_repeated_windows_of_several_rows(spark, ids):
+    text = {c: " ".join(f"{c}{i}" for i in range(60)) for c in "ABC"}
+    data = [(int(x[0]), " ".join(text[c] for c in x[1:])) for x in ids.split()]
+    got = substrings.drop_repeats(spark.createDataFrame(data, "doc_id long, text string"), 50).collect()
+    assert sorted(map(tuple, got)) == brute_windows(data, 50)
+
+
 def test_levels_double():
     for n in (4, 7, 50, 51):
         a, b, c = substrings.levels(n)
@@ -240,6 +249,27 @@ def test_mixing(spark, docs, empty, rows):
     assert abs(sum(r["weight"] for r in plan.values()) - 1) < 1e-9
     assert max(r["epochs"] for r in plan.values()) <= 3.0 + 1e-6 and min(r["epochs"] for r in plan.values()) >= 1
     out = drawn.collect()
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(tokens.default_path())
+    long = {r[0]: max(1, len(tok.encode(r[1] or "", add_special_tokens=False).ids)) for r in rows}
+    assert all(r["tokens"] == long[r["doc_id"]] for r in out)
+    total = {}
+    for r in rows:
+        total[r[3]] = total.get(r[3], 0) + long[r[0]]
+    share = np.array([total[s] for s in sorted(total, key=str)], dtype=float)
+
+    def mixed(alpha):
+        w = share**alpha / (share**alpha).sum()
+        return w, w / share / (w / share).min()
+
+    # The largest exponent on a fine grid that reaches the entropy, and the least that keeps the repetition.
+    grid = np.linspace(0, 1, 20001)
+    reach = [a for a in grid if -(mixed(a)[0] * np.log(mixed(a)[0])).sum() >= 0.95 * np.log(len(share))]
+    bound = min(a for a in grid if mixed(a)[1].max() <= 3.0 + 1e-9)
+    alpha = max(max(reach, default=0.0), bound)
+    for s, w, e in zip(sorted(total, key=str), *mixed(alpha)):
+        assert abs(plan[s]["weight"] - w) < 1e-3 and abs(plan[s]["epochs"] - e) < 5e-3
     counts, size, seen = {}, {}, {}
     for r in rows:
         counts[r[0]] = counts.get(r[0], 0) + 1
@@ -352,22 +382,45 @@ def test_patience_alignment():
 
 
 def test_rollups(spark, docs, empty, rows):
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(tokens.default_path())
     root = new_path(spark, "rollup")
-    got = {(r["source"], r["lang"]): (r["documents"], r["bytes"]) for r in rollups.rebuild_totals(docs, root).collect()}
-    want = {}
+    sums = lambda df: {(r["source"], r["lang"], r["tokenizer_version"]): (r["documents"], r["tokens"], r["bytes"]) for r in df.collect()}
+    low, want = {}, {}
     for r in rows:
-        d, b = want.get((r[3], r[2]), (0, 0))
-        want[r[3], r[2]] = (d + 1, b + len((r[1] or "").encode()))
-    assert got == want
+        low[r[1] or ""] = min(r[0], low.get(r[1] or "", r[0]))
+    for r in rows:
+        if low[r[1] or ""] == r[0]:
+            at = (r[3], r[2], "word_bpe_49k-1")
+            one = (1, len(tok.encode(r[1] or "", add_special_tokens=False).ids), len((r[1] or "").encode()))
+            want[at] = tuple(x + y for x, y in zip(want.get(at, (0, 0, 0)), one))
+    assert sums(rollups.rebuild_totals(docs, root)) == want and sum(x[0] for x in want.values()) < len(rows)
     book = rollups.Rollup(spark, root)
-    assert book.batches() == ["0001-load", "0002-revise"]
+    assert book.batches() == ["0001-load", "0002-copies", "0003-revise"] and len(book._manifest()[1]["live"]) == 1
     counted = rollups.token_counts(docs)
-    assert not book.commit("0001-load", rollups.changes(counted, 1, "v", "n_words"))
-    assert book.commit("0003-delete", rollups.changes(counted.where("source = 's1'"), -1, "word_bpe_49k-1", "n_tokens"))
-    assert {(r["source"], r["lang"]) for r in book.totals().collect()} == {k for k in want if k[0] != "s1"}
-    before = sorted(map(str, book.totals().collect()))
-    book.compact("0004-compact")
-    assert book.batches() == ["0004-compact"] and sorted(map(str, book.totals().collect())) == before
+    load = rollups.changes(counted, 1, "v", "n_words")
+    assert not book.commit("0001-load", load)
+    # A run that stops before its manifest, or inside it, changes nothing; the id can be sent again.
+    book._write(load.groupBy(*rollups.KEYS).agg(*(F.sum(c).alias(c) for c in rollups.SUMS)), "0004-more")
+    out = book._fs().create(book._path("manifests", f"{book._manifest()[0] + 1:012d}"), False)
+    out.write(b'{"live": []')
+    out.close()
+    assert sums(book.totals()) == want
+    assert book.commit("0004-more", load) and not book.commit("0004-more", load)
+    both = sums(book.totals())
+    assert sum(x[0] for x in both.values()) == sum(x[0] for x in want.values()) + len(rows)
+    # Two writers that both read the same manifest: the second starts again from the first one's.
+    seen = book._manifest()
+    one, two = rollups.Rollup(spark, root), rollups.Rollup(spark, root)
+    stale = [seen]
+    two._manifest = lambda: stale.pop() if stale else rollups.Rollup._manifest(two)
+    assert one.commit("0005-less", rollups.changes(counted, -1, "v", "n_words"))
+    assert not two._publish(lambda now: None if "0005-less" in now["applied"] else {"live": [], "applied": []})
+    assert sums(book.totals()) == want
+    book.compact()
+    assert sums(book.totals()) == want and not book.commit("0004-more", load)
+    assert len(book.vacuum()) >= 5 and sums(book.totals()) == want
     assert rollups.rebuild_totals(empty, new_path(spark, "rollup")).count() == 0
 
 
@@ -399,23 +452,42 @@ def test_media(spark, docs, empty, rows, tmp_path):
 
 
 def test_sharding(spark, docs, empty, rows):
-    out, sizes, mapping = sharding.shard_documents(docs, shards=4, slots=64)
+    out, sizes, root = sharding.shard_documents(docs, shards=4, slots=64)
     got = out.collect()
     assert sorted((r["doc_id"], r["size"], r["text_crc32"]) for r in got) == sorted((r[0], len((r[1] or "").encode()) + 1, zlib.crc32((r[1] or "").encode())) for r in rows)
     for s in range(4):
         assert sorted(r["slot"] for r in got if r["shard"] == s) == list(range(sum(r["shard"] == s for r in got)))
-    assert mapping.count() == 64 and sizes.agg(F.sum("rows")).first()[0] == len(rows)
-    _, sizes, mapping = sharding.shard_documents(spark.range(5000).select(F.col("id").alias("doc_id"), F.repeat(F.lit("x"), (F.col("id") % 90).cast("int")).alias("text")), shards=4, slots=64)
-    path = new_path(spark, "slot-map")
-    sharding.store_map(mapping, path)
-    grown = sharding.add_shard(sizes, sharding.load_map(spark, path), 4)
-    sharding.store_map(grown, path)
-    old, new = ({r["virtual_slot"]: r["shard"] for r in sharding.load_map(spark, path, v).collect()} for v in (1, None))
+    assert sharding.load_map(spark, root, 1).count() == 64 and sizes.agg(F.sum("rows")).first()[0] == len(rows)
+    _, sizes, root = sharding.shard_documents(spark.range(5000).select(F.col("id").alias("doc_id"), F.repeat(F.lit("x"), (F.col("id") % 90).cast("int")).alias("text")), shards=4, slots=64)
+    old, new = ({r["virtual_slot"]: r["shard"] for r in sharding.load_map(spark, root, v).collect()} for v in (1, None))
     assert len(old) == len(new) == 64 and any(new[k] == 4 for k in new) and all(new[k] in (old[k], 4) for k in old)
     assert sharding.shard_documents(empty)[0].count() == 0
-    even = {r["shard"]: r["b"] for r in sharding.assign(sizes, mapping, "virtual_slot").groupBy("shard").agg(F.sum("bytes").alias("b")).collect()}
+    even = {r["shard"]: r["b"] for r in sharding.assign(sizes, sharding.load_map(spark, root, 1), "virtual_slot").groupBy("shard").agg(F.sum("bytes").alias("b")).collect()}
     assert max(even.values()) - min(even.values()) <= max(r["bytes"] for r in sizes.collect())
 
 
+def test_sharding_as_the_query_does(spark, tmp_path, docs, rows):
+    """Slots, map and its edit at 8 shards and 4,096 slots, worked out anew."""
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    slot = lambda k: xxhash.xxh64_intdigest(struct.pack("<q", k), 42) % 4096
+    size = [0] * 4096
+    for r in rows:
+        size[slot(r[0])] += len((r[1] or "").encode()) + 1
+    load, to = [0] * 8, {}
+    for s in sorted(range(4096), key=lambda s: (-size[s], s)):
+        to[s] = min(range(8), key=lambda x: (load[x], x))
+        load[to[s]] += size[s]
+    more = dict(to)
+    for x in range(8):
+        given = 0
+        for s in sorted((s for s in to if to[s] == x), key=lambda s: (size[s], s)):
+            given += size[s]
+            if size[s] and given <= load[x] - sum(load) / 9:
+                more[s] = 8
+    got = queries.op10_virtual_slots(spark, str(tmp_path)).collect()
+    assert sorted((r["doc_id"], r["shard"], r["next_shard"]) for r in got) == sorted((r[0], to[slot(r[0])], more[slot(r[0])]) for r in rows)
+    assert {(r["law"], r["map_version"], r["grown_shard"]) for r in got} == {("bytes", 1, None)}
+
+
 def test_registry():
     assert [f"op{n}_" for n in range(1, 11)] == sorted((name.split("_")[0] + "_" for name in queries.QUERIES), key=lambda s: int(s[2:-1]))
