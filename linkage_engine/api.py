@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from linkage_engine.functions.metrics import Metric, metric as find_metric
 from linkage_engine.operators.points import valid_points
-from linkage_engine.plans import blocks, dendrogram, merge, scale
+from linkage_engine.plans import blocks, dendrogram, general, merge, scale
 from linkage_engine.plans import splits as cutting
 
 #: Above this many distances an exact all-pairs run must be asked for.
@@ -53,30 +53,43 @@ class SingleLinkageResult:
 def single_linkage(
     pts: DataFrame, *, metric: str | Callable | Metric = "sqeuclidean", splits: int | None = None, k_merge: int | str | None = 2, local: str = "prim",
     order: str = "hash", materialize: str = "lazy", fuse_first: bool = False, dedup: bool = False, prune: str | None = None, measure: bool = False,
-    on_bad: str = "fail", merge_kernel: str = "boruvka", allow_quadratic: bool = False, cores: int | None = None, max_height: float | None = None,
+    on_bad: str = "fail", merge_kernel: str | None = None, allow_quadratic: bool = False, cores: int | None = None, max_height: float | None = None,
 ) -> SingleLinkageResult:
     """Exact single-linkage tree of (id, features).
 
     Without ``splits`` the number of splits follows from the number of points, the task memory
     and the cores.  ``dedup`` collapses equal points first; ``prune='box'`` skips blocks that a
-    bound proves to hold no tree edge; ``max_height`` gives only the tree edges up to it, from near pairs alone.
+    bound proves to hold no tree edge; ``max_height`` gives only the tree edges up to that distance, from near pairs alone.
+    ``merge_kernel`` is ``boruvka`` (arrays of a task), ``kruskal`` (a stream of sorted edges) or ``dataframe``; by
+    default the plan says whether the last merge fits a task.  A metric ``sql:<expression>`` is an SQL expression of the two feature columns ``a`` and ``b``.
     """
-    m = find_metric(metric)
     spark = pts.sparkSession
+    if isinstance(metric, str) and metric.startswith("sql:"):
+        given = {"dedup": dedup, "prune": prune, "measure": measure, "fuse_first": fuse_first, "max_height": max_height}
+        if used := [k for k, v in given.items() if v]:
+            raise ValueError(f"a metric in SQL does not take {', '.join(used)}")
+        s = splits or 8
+        tree = general.tree_of_weights(pts.select("id", "features"), metric[4:], s, k_merge or 2)
+        return SingleLinkageResult(tree, pts, Metric(metric, None), cutting.Plan(s, cutting.block_count(s), 0, 0, 0), k_merge, None)
+    m = find_metric(metric)
     pts = pts.select("id", "features")
     if m.kind == "vector":
         pts = valid_points(pts, on_bad=on_bad)
     if max_height is not None:
+        given = {"splits": splits, "dedup": dedup, "prune": prune, "measure": measure, "fuse_first": fuse_first}
+        if used := [k for k, v in given.items() if v]:
+            raise ValueError(f"max_height makes no blocks and collapses equal points by itself; it does not take {', '.join(used)}")
         return SingleLinkageResult(scale.linkage_below(pts, max_height, m.name), pts, m, cutting.Plan(0, 0, 0, 0, 0), k_merge, None)
     plan = None
-    if splits is None or not allow_quadratic:
+    if splits is None or k_merge is None or not allow_quadratic:
         seen = pts.agg(F.count(F.lit(1)).alias("v"), *([F.max(F.size("features")).alias("d")] if m.kind == "vector" else [F.lit(16).alias("d")])).first()
         plan = cutting.plan_splits(seen["v"], seen["d"] or 1, cores or spark.sparkContext.defaultParallelism)
         if plan.distances > QUADRATIC_LIMIT and not (allow_quadratic or dedup or prune):
             raise ValueError(f"{plan.distances:.3g} distances; use dedup, prune, max-height or approximate linkage, or allow_quadratic=True")
     s = splits or plan.splits
+    merge_kernel = merge_kernel or ("boruvka" if plan is None or cutting.merge_fits(seen["v"]) else "dataframe")
     if k_merge is None:
-        k_merge = cutting.choose_merge_factor(plan.points_per_split * plan.splits if plan else 0, s)
+        k_merge = cutting.choose_merge_factor(seen["v"], s, cores or spark.sparkContext.defaultParallelism)
     zero = None
     work = pts
     if dedup:

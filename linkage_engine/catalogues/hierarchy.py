@@ -136,7 +136,7 @@ def _balance(spark, sf_dir):
     return M.balance(_loads(spark, sf_dir))
 
 
-@query("memory_bound", _SIZES + "SELECT block, points * 64 AS bytes FROM t")
+@query("memory_bound", _SIZES + "SELECT block, points * (2 * (8 * 5 + 8) + 16) AS bytes FROM t")
 def _memory(spark, sf_dir):
     return _loads(spark, sf_dir).select("block", "bytes")
 
@@ -146,30 +146,58 @@ def _measured(spark, sf_dir, s, k):
     return single_linkage(pts, splits=s, k_merge=k, order="modulo", measure=True, allow_quadratic=True)
 
 
-def _trajectory(rows) -> str:
-    return "SELECT * FROM (VALUES " + ", ".join(f"({i}::INTEGER, {b}::INTEGER, {e}::BIGINT)" for i, (b, e) in enumerate(rows)) + ") t(round, blocks, edges)"
+def _ran(spark, sf_dir, s, k):
+    result = _measured(spark, sf_dir, s, k)
+    result.mst.count()
+    return result.rounds
 
 
-#: Reference trajectories of 500 points, (blocks, edges) per round.
-for _s, _k, _rows in (
-    (4, 2, ((8, 1990), (4, 1742), (2, 997), (1, 499))),
-    (8, 4, ((32, 3964), (8, 2791), (2, 996), (1, 499))),
-    (16, 8, ((128, 7864), (16, 4663), (2, 994), (1, 499))),
-):
-    query(f"round_trajectory_s{_s}_k{_k}", _trajectory(_rows))(lambda s, d, a=_s, k=_k: (lambda r: (r.mst.count(), r.rounds.select("round", "blocks", "edges"))[1])(_measured(s, d, a, k)))
+for _s, _k in ((4, 2), (8, 4), (16, 8)):
+    query(f"round_trajectory_s{_s}_k{_k}", O.rounds(_s, _k, "count(DISTINCT grp)::INTEGER AS blocks, sum(n - 1)::BIGINT AS edges"))(lambda s, d, a=_s, k=_k: _ran(s, d, a, k).select("round", "blocks", "edges"))
 
 
-@query("shuffle_estimate", "SELECT * FROM (VALUES (0::INTEGER, 47760::BIGINT), (1, 41808), (2, 23928), (3, 11976)) t(round, bytes)")
+@query("vertices_per_round", O.rounds(8, 2, "count(DISTINCT grp)::INTEGER AS blocks, sum(n)::BIGINT AS vertices"))
+def _vertices(spark, sf_dir):
+    """Vertices of all blocks, each counted once in every block that has it."""
+    return _ran(spark, sf_dir, 8, 2).select("round", "blocks", "vertices")
+
+
+@query("shuffle_estimate", O.rounds(4, 2, "(24 * sum(n - 1))::BIGINT AS bytes"))
 def _bytes(spark, sf_dir):
-    return _measured(spark, sf_dir, 4, 2).rounds.select("round", "bytes")
+    return _ran(spark, sf_dir, 4, 2).select("round", "bytes")
 
 
-@query("first_round_drop", "SELECT 2::INTEGER AS k, floor(10000 * (1990 - 1742) / 1990)::BIGINT AS per_ten_thousand")
+@query("first_round_drop", "SELECT 2::INTEGER AS k, floor(10000 * (max(edges) FILTER (round = 0) - max(edges) FILTER (round = 1)) / max(edges) FILTER (round = 0))::BIGINT AS per_ten_thousand FROM (" + O.rounds(4, 2, "sum(n - 1)::BIGINT AS edges") + ")")
 def _drop(spark, sf_dir):
-    share = M.first_round_drop(_measured(spark, sf_dir, 4, 2).rounds)
+    share = M.first_round_drop(_ran(spark, sf_dir, 4, 2))
     return spark.createDataFrame([(2, int(share * 10_000))], "k int, per_ten_thousand long")
 
 
+@query("hardness_by_kind", "SELECT kind, d::INTEGER AS d, v::BIGINT AS points, (v * (v - 1) // 2)::BIGINT AS distances, (6 * v - 21)::BIGINT AS edges, (v - 1)::BIGINT AS tree FROM (SELECT count(*) AS v FROM events), (SELECT unnest(['clustered', 'uniform']) AS kind), (SELECT unnest([5, 10]) AS d)")
+def _hardness(spark, sf_dir):
+    """Work and edges of both kinds of sets in 5 and 10 dimensions: the kind changes neither; bench.py has the seconds."""
+    out = None
+    for kind, make in (("clustered", W.clustered), ("uniform", W.uniform)):
+        for d in (5, 10):
+            pts = S.assign_splits(make(spark, sf_dir, d), 6, "modulo")
+            loads = B.block_loads(B.route_points(pts, B.enumerate_blocks(spark, 6), S.block_count(6)), METRICS["sqeuclidean"])
+            one = single_linkage(make(spark, sf_dir, d), splits=6, order="modulo", allow_quadratic=True).mst.agg(F.count(F.lit(1)).alias("tree"))
+            row = loads.agg(F.sum("distances").alias("distances"), F.sum("edges").alias("edges")).crossJoin(one).crossJoin(pts.agg(F.count(F.lit(1)).alias("points")))
+            row = row.select(F.lit(kind).alias("kind"), F.lit(d).alias("d"), "points", "distances", "edges", "tree")
+            out = row if out is None else out.unionAll(row)
+    return out
+
+
+@query("cpu_share")
+def _cpu_share(spark, sf_dir):
+    """Kernel seconds in the seconds of the tasks, for the local stage and the first merge; no SQL, they are times."""
+    loads = _loads(spark, sf_dir).agg(F.sum("seconds").alias("kernel"), F.sum("task_seconds").alias("task")).select(F.lit("local").alias("stage"), "kernel", "task")
+    pts = S.assign_splits(_points(spark, sf_dir), 8, "modulo")
+    trees = B.solve_blocks(B.route_points(pts, B.enumerate_blocks(spark, 8), S.block_count(8)), METRICS["sqeuclidean"])
+    merged = M.merge_loads(trees, 2, S.block_count(8)).agg(F.sum("seconds").alias("kernel"), F.sum("task_seconds").alias("task")).select(F.lit("merge").alias("stage"), "kernel", "task")
+    return loads.unionAll(merged).withColumn("share", F.col("kernel") / F.col("task"))
+
+
 @query("loading_copies", "SELECT (8 * count(*))::BIGINT AS routed FROM embeddings")
 def _copies_of_input(spark, sf_dir):
     pts = S.assign_splits(_points(spark, sf_dir), 8, "modulo")

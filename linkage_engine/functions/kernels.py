@@ -28,12 +28,16 @@ class _Outside:
         self.parent = np.full(len(ids), np.iinfo(np.int64).max)
         self.n = len(ids)
 
+    @property
+    def nbytes(self) -> int:
+        return sum(a.nbytes for a in (self.ids, self.x, self.w, self.parent))
+
     def relax(self, vertex: int, point: np.ndarray, dist: Callable) -> None:
         n = self.n
         if not n:
             return
-        w = dist(point, self.x[:, :n])
         old = self.w[:n]
+        w = dist(point, self.x[:, :n], old) if getattr(dist, "bounded", False) else dist(point, self.x[:, :n])
         better = w < old
         tie = w == old
         if tie.any():

@@ -3,7 +3,10 @@
 A metric is a function of one point (d values) and many points (d, n) that returns n weights.
 Text and set metrics take one object and an object array in row 0.  Where a monotone form is
 enough for the tree (squares instead of roots) the kernel form is that form, and
-``finish`` turns a weight into the reported distance.
+``finish`` turns a weight into the reported distance and ``weight`` a distance into the weight.
+
+A kernel that is ``bounded`` also takes the weights that are known so far; where a cheap lower bound is
+above one of them it returns infinity instead of the distance, which changes no tree.
 """
 
 from __future__ import annotations
@@ -71,30 +74,71 @@ def _angular(x, many):
 
 
 def edit_distance(a: str, b: str) -> int:
-    """Levenshtein distance in characters."""
-    if len(a) < len(b):
+    """Levenshtein distance in characters: one row of the table is two bit sets as wide as the longer text."""
+    if len(a) > len(b):
         a, b = b, a
-    row = list(range(len(b) + 1))
-    for i, x in enumerate(a, 1):
-        diag, row[0] = row[0], i
-        for j, y in enumerate(b, 1):
-            diag, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, diag + (x != y))
-    return row[-1]
+    start, stop = 0, len(a)
+    while start < stop and a[start] == b[start]:
+        start += 1
+    while stop > start and a[stop - 1] == b[stop - 1 + len(b) - len(a)]:
+        stop -= 1
+    a, b = a[start:stop], b[start : stop + len(b) - len(a)]
+    if not a:
+        return len(b)
+    codes = np.frombuffer(b.encode("utf-32-le"), dtype=np.uint32)
+    places = {c: int.from_bytes(np.packbits(codes == ord(c), bitorder="little").tobytes(), "little") for c in set(a)}
+    full, top = (1 << len(b)) - 1, 1 << (len(b) - 1)
+    up, down, score = full, 0, len(b)
+    for c in a:
+        same = places[c]
+        across = (((same & up) + up) ^ up) | same
+        same |= down
+        grow = (down | ~(across | up)) & full
+        fall = up & across
+        if grow & top:
+            score += 1
+        elif fall & top:
+            score -= 1
+        grow = (grow << 1) | 1
+        up = ((fall << 1) | ~(same | grow)) & full
+        down = grow & same & full
+    return score
+
+
+def _levenshtein(x, many, known=None):
+    out = np.full(many.shape[1], np.inf)
+    if known is None:
+        live = range(many.shape[1])
+    else:
+        size = np.fromiter((len(y) for y in many[0]), dtype=np.int64, count=many.shape[1])
+        live = np.flatnonzero(np.abs(size - len(x[0])) <= known).tolist()
+    for k in live:
+        out[k] = edit_distance(x[0], many[0][k])
+    return out
 
 
-def _levenshtein(x, many):
-    return np.array([edit_distance(x[0], y) for y in many[0]], dtype=np.float64)
+_levenshtein.bounded = True
 
 
-def _jaccard_ppm(x, many):
+def _jaccard_ppm(x, many, known=None):
     """Million less the floor of a million times the Jaccard share: whole numbers, exact."""
     a = frozenset(x[0])
-    out = []
-    for y in many[0]:
-        b = frozenset(y)
-        union = len(a | b)
-        out.append(1_000_000 - (1_000_000 * len(a & b) // union if union else 1_000_000))
-    return np.array(out, dtype=np.float64)
+    sets = [frozenset(y) for y in many[0]]
+    out = np.full(len(sets), np.inf)
+    if known is None:
+        live = range(len(sets))
+    else:
+        size = np.fromiter(map(len, sets), dtype=np.int64, count=len(sets))
+        low, high = np.minimum(size, len(a)), np.maximum(size, len(a))
+        live = np.flatnonzero(1_000_000 - 1_000_000 * low // np.maximum(high, 1) <= known).tolist()
+    for k in live:
+        both = len(a & sets[k])
+        union = len(a) + len(sets[k]) - both
+        out[k] = 1_000_000 - (1_000_000 * both // union if union else 1_000_000)
+    return out
+
+
+_jaccard_ppm.bounded = True
 
 
 def _hamming(x, many):
@@ -112,6 +156,11 @@ class Metric:
     finish: Callable[[Column], Column] | None = None
     kind: str = "vector"  # vector, or object
     box: bool = False  # distances to a box bound distances to its points
+    power: float = 1.0  # a distance to this power is a kernel weight
+    prepare: Callable | None = None  # applied once to each object
+
+    def weight(self, distance: float) -> float:
+        return float(distance) ** self.power
 
 
 def _root(c: Column) -> Column:
@@ -122,7 +171,7 @@ METRICS: dict[str, Metric] = {
     m.name: m
     for m in (
         Metric("sqeuclidean", _sq, box=True),
-        Metric("euclidean", _sq, _root, box=True),
+        Metric("euclidean", _sq, _root, box=True, power=2.0),
         Metric("manhattan", _manhattan, box=True),
         Metric("chebyshev", _chebyshev, box=True),
         Metric("canberra", _canberra),
@@ -130,7 +179,7 @@ METRICS: dict[str, Metric] = {
         Metric("angular", _angular),
         Metric("correlation", _correlation),
         Metric("levenshtein", _levenshtein, kind="object"),
-        Metric("jaccard_ppm", _jaccard_ppm, kind="object"),
+        Metric("jaccard_ppm", _jaccard_ppm, kind="object", prepare=frozenset),
         Metric("hamming", _hamming, kind="object"),
     )
 }
@@ -144,7 +193,9 @@ def metric(spec: str | Callable | Metric, kind: str = "vector") -> Metric:
         return Metric(getattr(spec, "__name__", "custom"), spec, kind=kind)
     if spec.startswith("minkowski:"):
         p = float(spec.split(":")[1])
-        return Metric(spec, _minkowski(p), lambda c: F.pow(c, F.lit(1 / p)), box=True)
+        return Metric(spec, _minkowski(p), lambda c: F.pow(c, F.lit(1 / p)), box=True, power=p)
+    if spec not in METRICS:
+        raise ValueError(f"unknown metric {spec!r}; known: {', '.join(METRICS)}, minkowski:<p>, a callable, or sql:<expression of a and b>")
     return METRICS[spec]
 
 
@@ -152,6 +203,16 @@ def _sum(items: Column) -> Column:
     return F.aggregate(items, F.lit(0.0), lambda a, x: a + x)
 
 
+def weight_expr(a: Column, b: Column, name: str) -> Column:
+    """Column twin of the kernel weight: what ``finish`` is applied to."""
+    if name == "euclidean":
+        return dist_expr(a, b, "sqeuclidean")
+    if name.startswith("minkowski:"):
+        p = float(name.split(":")[1])
+        return _sum(F.zip_with(a, b, lambda x, y: F.pow(F.abs(x.cast("double") - y.cast("double")), F.lit(p))))
+    return dist_expr(a, b, name)
+
+
 def dist_expr(a: Column, b: Column, name: str = "sqeuclidean") -> Column:
     """Column twin of the kernels, JVM side; whole numbers stay exact below 2^53."""
     d = lambda f: F.zip_with(a, b, lambda x, y: f(x.cast("double"), y.cast("double")))

@@ -29,9 +29,13 @@ def k_nearest(pairs: DataFrame, k: int) -> DataFrame:
 
 
 def walk_max(walked: DataFrame, frame: int) -> DataFrame:
-    """Largest weight among each step of a walk and the ``frame`` steps before it."""
-    w = Window.orderBy("step").rowsBetween(-frame, 0)
-    return walked.select("step", "vertex", "w", F.max("w").over(w).alias("top"))
+    """Largest weight among each step of a walk and the ``frame`` steps before it.
+
+    Steps have no gaps, so a weight is sent to each step whose frame holds it.
+    """
+    sent = walked.select(F.explode(F.sequence("step", F.col("step") + frame)).alias("step"), F.col("w").alias("x"))
+    top = sent.groupBy("step").agg(F.max("x").alias("top"))
+    return walked.join(top, "step").select("step", "vertex", "w", "top")
 
 
 def moving_profile(events: DataFrame, key: str, seconds: str, span: int) -> DataFrame:

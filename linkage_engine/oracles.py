@@ -11,6 +11,21 @@ from linkage_engine.sources.synthetic import A, B, P
 SQ = "list_sum(list_transform(list_zip(a.f, b.f), lambda z: (z[1] - z[2]) * (z[1] - z[2])))::BIGINT"
 MANHATTAN = "list_sum(list_transform(list_zip(a.f, b.f), lambda z: abs(z[1] - z[2])))::BIGINT"
 CHEBYSHEV = "list_max(list_transform(list_zip(a.f, b.f), lambda z: abs(z[1] - z[2])))::BIGINT"
+CUBES = "list_sum(list_transform(list_zip(a.f, b.f), lambda z: abs(z[1] - z[2]) ** 3))::BIGINT"
+CANBERRA = "list_sum(list_transform(list_zip(a.f, b.f), lambda z: CASE WHEN abs(z[1]) + abs(z[2]) > 0 THEN abs(z[1] - z[2])::DOUBLE / (abs(z[1]) + abs(z[2])) ELSE 0.0 END))"
+HAMMING = "bit_count(xor(a.f, b.f))::BIGINT"
+
+
+def cosine(f: str, g: str) -> str:
+    """1 less the cosine; 1 where a side has no length."""
+    dot = lambda x, y: f"list_sum(list_transform(list_zip({x}, {y}), lambda z: z[1]::DOUBLE * z[2]))"
+    size = f"sqrt({dot(f, f)}) * sqrt({dot(g, g)})"
+    return f"CASE WHEN {size} > 0 THEN 1 - {dot(f, g)} / ({size}) ELSE 1.0 END"
+
+
+COSINE = cosine("a.f", "b.f")
+ANGULAR = f"acos(greatest(-1.0, least(1.0, 1 - ({COSINE})))) / pi()"
+CORRELATION = cosine(*(f"list_transform({x}.f, lambda x: x - list_avg({x}.f))" for x in "ab"))
 LEVENSHTEIN = "levenshtein(a.f, b.f)::BIGINT"
 JACCARD = "1000000 - CASE WHEN len(list_distinct(list_concat(a.f, b.f))) > 0 THEN (1000000 * len(list_intersect(a.f, b.f)) // len(list_distinct(list_concat(a.f, b.f)))) ELSE 1000000 END"
 
@@ -36,6 +51,27 @@ def tree(points: str, weight: str = SQ) -> str:
     return walk_cte(points, weight) + " SELECT least(x, p)::BIGINT AS u, greatest(x, p)::BIGINT AS v, w::BIGINT AS w FROM prim"
 
 
+def scaled_tree(points: str, weight: str, finish: str = "w", scale: int = 1_000_000) -> str:
+    """The tree under weights that are no whole numbers, reported as whole multiples of 1 / scale."""
+    return walk_cte(points, weight).replace("NULL::BIGINT", "NULL::DOUBLE") + f" SELECT least(x, p)::BIGINT AS u, greatest(x, p)::BIGINT AS v, floor({finish} * {scale} + 0.5)::BIGINT AS w FROM prim"
+
+
+def rounds(s: int, k: int, column: str) -> str:
+    """(round, blocks, edges, vertices) worked out on splits: blocks of a group join the splits that they share, and a
+    forest has an edge less than vertices for each joined part."""
+    return f"""
+WITH RECURSIVE sz AS (SELECT (vec_id % {s})::INTEGER AS i, count(*) AS n FROM embeddings GROUP BY 1),
+blk AS (SELECT row_number() OVER (ORDER BY a.i, b.i) - 1 AS g, a.i AS a, b.i AS b FROM range({s}) a(i) JOIN range({s}) b(i) ON a.i < b.i
+  UNION ALL SELECT {s * (s - 1) // 2} + i // 2, i, i FROM range({s}) r(i)),
+turn AS (SELECT 0 AS round, {s * (s - 1) // 2 + (s + 1) // 2} AS blocks, 1 AS div UNION ALL SELECT round + 1, (blocks + {k - 1}) // {k}, div * {k} FROM turn WHERE blocks > 1),
+e AS (SELECT round, g // div AS grp, a, b FROM blk, turn),
+n AS (SELECT round, grp, a AS x, b AS y FROM e UNION SELECT round, grp, b, a FROM e),
+reach AS (SELECT round, grp, x, x AS y FROM n UNION SELECT r.round, r.grp, r.x, n.y FROM reach r JOIN n ON n.round = r.round AND n.grp = r.grp AND n.x = r.y),
+part AS (SELECT round, grp, x, min(y) AS low FROM reach GROUP BY 1, 2, 3),
+held AS (SELECT round, grp, low, sum(n) AS n FROM part JOIN sz ON i = x GROUP BY 1, 2, 3)
+SELECT round::INTEGER AS round, {column} FROM held GROUP BY 1"""
+
+
 def cut(points: str, h: int, weight: str = SQ) -> str:
     """Clusters at a height: runs of the walk between larger weights."""
     return walk_cte(points, weight) + f""",
@@ -106,14 +142,15 @@ def lineitem(dims: int, below: int = 150) -> str:
     return f"SELECT id::BIGINT AS id, [{five}, {more}] AS f FROM ({LINES}) JOIN orders ON o_orderkey = l_orderkey JOIN part ON p_partkey = l_partkey WHERE l_orderkey < {below}"
 
 
+PATTERNS = f"""WITH o AS (SELECT o_custkey AS c, count(*) AS n, sum({q('o_totalprice', 100)})::BIGINT AS total, max({q('o_totalprice', 100)}) AS top, date_diff('day', min(o_orderdate)::DATE, max(o_orderdate)::DATE) AS span FROM orders GROUP BY 1),
+l AS (SELECT o_custkey AS c, count(DISTINCT l_partkey) AS parts FROM orders JOIN lineitem ON l_orderkey = o_orderkey GROUP BY 1)
+SELECT o.c::BIGINT AS id, [n, total // 100000, top // 100000, coalesce(parts, 0), span // greatest(n - 1, 1)] AS f FROM o LEFT JOIN l USING (c)"""
+USER_VALUES = f"SELECT user_id::BIGINT AS id, list(n ORDER BY part, t) AS f FROM (SELECT u.user_id, k.t, part, CASE WHEN part = 0 THEN count(e.event_type) ELSE coalesce(sum({q('e.value', 100)}), 0)::BIGINT END AS n FROM (SELECT DISTINCT user_id FROM events) u CROSS JOIN (SELECT DISTINCT event_type AS t FROM events) k CROSS JOIN (SELECT unnest([0, 1]) AS part) p LEFT JOIN events e ON e.user_id = u.user_id AND e.event_type = k.t GROUP BY 1, 2, 3) GROUP BY user_id"
+SIGNS = "SELECT vec_id::BIGINT AS id, list_sum(list_transform(range(1, 63), lambda k: CASE WHEN embedding[k] > 0 THEN (1::BIGINT << (k - 1)::INTEGER) ELSE 0 END))::BIGINT AS f FROM embeddings"
+TALKS = "SELECT conv_id::BIGINT AS id, list_distinct(flatten(list(string_split(text, ' ')))) AS f FROM conversations WHERE text IS NOT NULL GROUP BY conv_id"
 CUSTOMERS = f"SELECT o_custkey::BIGINT AS id, [count(*), sum({q('o_totalprice', 100)})::BIGINT // 100000, max({q('o_totalprice', 100)}) // 100000] AS f FROM orders GROUP BY o_custkey"
 USERS = "SELECT user_id::BIGINT AS id, list(n ORDER BY t) AS f FROM (SELECT u.user_id, k.t, count(e.event_id) AS n FROM (SELECT DISTINCT user_id FROM events) u CROSS JOIN (SELECT DISTINCT event_type AS t FROM events) k LEFT JOIN events e ON e.user_id = u.user_id AND e.event_type = k.t GROUP BY 1, 2) GROUP BY user_id"
 SERIES = "SELECT l_suppkey::BIGINT AS id, [" + ", ".join(f"sum(CASE WHEN month(l_shipdate) = {m} THEN {q('l_quantity')} ELSE 0 END)::BIGINT" for m in range(1, 13)) + "] AS f FROM lineitem GROUP BY l_suppkey"
-PREFIXES = r"SELECT doc_id::BIGINT AS id, text[1:40] AS f FROM documents WHERE doc_id < 200 AND regexp_full_match(text[1:40], '[\x00-\x7F]*', 's')"
-WORDS = "SELECT doc_id::BIGINT AS id, list_distinct(string_split(text[1:400], ' ')) AS f FROM documents WHERE doc_id < 200"
-PAGES = "SELECT page_id::BIGINT AS id, list_distinct(string_split(html[1:400], ' ')) AS f FROM pages"
-
-
 def large_set(kind: str, dims: int, n: int) -> str:
     ids = f"(SELECT id AS event_id FROM ({LINES}) WHERE id < {n})"
     return (uniform(dims, n) if kind == "uniform" else clustered(dims, n)).replace("FROM events", f"FROM {ids} AS events")

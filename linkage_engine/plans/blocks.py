@@ -14,6 +14,10 @@ from linkage_engine.functions.metrics import Metric
 from linkage_engine.plans.splits import block_count
 
 
+#: Blocks whose table is broadcast: 2 rows of some 40 bytes each, 40 MB in all.
+BROADCAST_BLOCKS = 500_000
+
+
 def enumerate_blocks(spark: SparkSession, s: int) -> DataFrame:
     """(block, kind, side, split): bipartite ids first, in lexicographic order of their splits,
     so that consecutive blocks share the left one; then packs of two complete blocks."""
@@ -42,14 +46,15 @@ def decode_block(g: int, s: int) -> tuple[str, list[int]]:
 def route_points(split_pts: DataFrame, blocks: DataFrame, n: int, fuse: int = 1) -> DataFrame:
     """Points tagged with each block of their split, one partition for ``fuse`` consecutive blocks.
 
-    The block table has about s*s rows, so it is broadcast; the exchange places by partition
-    id, which adaptive execution leaves as it is.
+    The block table has two rows for each of ``n`` blocks at most; up to ``BROADCAST_BLOCKS`` it is broadcast, a
+    larger one is joined by its splits.  The exchange places by partition id, which adaptive execution leaves
+    as it is.
     """
-    tagged = split_pts.join(F.broadcast(blocks), "split").select("block", "kind", "side", "id", "features")
+    tagged = split_pts.join(F.broadcast(blocks) if n <= BROADCAST_BLOCKS else blocks, "split").select("block", "kind", "side", "id", "features")
     return tagged.withColumn("_to", F.expr(f"cast(block div {fuse} as int)")).repartitionById(-(-n // fuse), "_to").drop("_to")
 
 
-def _gather(batches: Iterator[pa.RecordBatch], kind: str):
+def _gather(batches: Iterator[pa.RecordBatch], m: Metric):
     """Rows of a partition by block and side."""
     table = pa.Table.from_batches(list(batches)) if batches else None
     if table is None or not table.num_rows:
@@ -66,11 +71,12 @@ def _gather(batches: Iterator[pa.RecordBatch], kind: str):
             if len(at):
                 at = at[np.argsort(ids[at])]
                 rows = col.take(pa.array(at))
-                if kind == "vector":
+                if m.kind == "vector":
                     points = np.ascontiguousarray(np.asarray(rows.flatten(), dtype=np.float64).reshape(len(at), -1).T)
                 else:
                     points = np.empty((1, len(at)), dtype=object)
-                    points[0, :] = rows.to_pylist() if not pa.types.is_list(rows.type) else [tuple(r) for r in rows.to_pylist()]
+                    held = rows.to_pylist()
+                    points[0, :] = [(m.prepare or tuple)(r) for r in held] if pa.types.is_list(rows.type) else held
                 sides[x] = (ids[at], points)
         yield int(b), kinds[int(np.flatnonzero(block == b)[0])].as_py(), sides
 
@@ -81,7 +87,7 @@ def solve_blocks(routed: DataFrame, m: Metric, local: str = "prim", fuse: int =
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list] = {}
-        for b, kind, sides in _gather(list(batches), m.kind):
+        for b, kind, sides in _gather(list(batches), m):
             (u, v, w), _ = solve_block(kind, sides, m.kernel, local)
             held.setdefault(b // fuse, []).append((u, v, w))
         for b, parts in held.items():
@@ -96,23 +102,30 @@ def solve_blocks(routed: DataFrame, m: Metric, local: str = "prim", fuse: int =
 
 
 def block_loads(routed: DataFrame, m: Metric, local: str = "prim") -> DataFrame:
-    """(block, kind, points, distances, edges, bytes, seconds) of each block task: its counted work."""
+    """(block, kind, points, distances, edges, bytes, seconds, task_seconds) of each block: its counted work.
+
+    ``bytes`` are those of the points and of the state of Prim's kernel, array by array; ``seconds`` are the kernel's,
+    ``task_seconds`` all that its task took for it: reading and sorting the points into blocks, and the kernel.
+    """
+    from linkage_engine.functions.kernels import _Outside
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import time
 
-        rows = []
-        for b, kind, sides in _gather(list(batches), m.kind):
+        rows, began = [], time.perf_counter()
+        for b, kind, sides in _gather(list(batches), m):
+            held = sum(i.nbytes + x.nbytes + _Outside(i, x).nbytes for i, x in sides.values())
             t = time.perf_counter()
             (u, _, _), work = solve_block(kind, sides, m.kernel, local)
             n = sum(len(s[0]) for s in sides.values())
-            d = max((s[1].shape[0] for s in sides.values()), default=0)
-            rows.append((b, kind, n, work, len(u), n * (8 * d + 24), time.perf_counter() - t))
+            now = time.perf_counter()
+            rows.append((b, kind, n, work, len(u), held, now - t, now - began))
+            began = now
         if rows:
             c = list(zip(*rows))
-            yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.int32()), pa.array(c[1]), *(pa.array(x, pa.int64()) for x in c[2:6]), pa.array(c[6], pa.float64())], names=["block", "kind", "points", "distances", "edges", "bytes", "seconds"])
+            yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.int32()), pa.array(c[1]), *(pa.array(x, pa.int64()) for x in c[2:6]), *(pa.array(x, pa.float64()) for x in c[6:])], names=["block", "kind", "points", "distances", "edges", "bytes", "seconds", "task_seconds"])
 
-    return routed.mapInArrow(scan, "block int, kind string, points long, distances long, edges long, bytes long, seconds double")
+    return routed.mapInArrow(scan, "block int, kind string, points long, distances long, edges long, bytes long, seconds double, task_seconds double")
 
 
 __all__ = ["block_count", "block_loads", "decode_block", "enumerate_blocks", "route_points", "solve_blocks"]

@@ -9,10 +9,6 @@ from linkage_engine.plans.components import components
 from linkage_engine.storage import discard, stash
 
 
-#: Edge lists up to this many edges are contracted in one task.
-SMALL = 200_000
-
-
 def _label(edges: DataFrame, label: DataFrame) -> DataFrame:
     a = label.select(F.col("node").alias("cu"), F.col("component").alias("ru"))
     b = label.select(F.col("node").alias("cv"), F.col("component").alias("rv"))
@@ -38,7 +34,7 @@ def boruvka(edges: DataFrame) -> DataFrame:
         named = best.join(live.select("u", "v", "cu", "cv").dropDuplicates(["u", "v"]), ["u", "v"])
         pick = stash(named.select("u", "v", "w", "cu", "cv"), "picked")
         chosen.append(pick.select("u", "v", "w"))
-        label = components(pick, "cu", "cv", small=SMALL)
+        label = components(pick, "cu", "cv")
         nxt = stash(_label(live, label), "live")
         discard(live)
         live = nxt
@@ -63,7 +59,7 @@ def filter_kruskal(edges: DataFrame, pivots: int = 3) -> DataFrame:
             part = part.where(F.col("w") <= hi)
         live = part.select(F.col("u").alias("cu"), F.col("v").alias("cv"), "u", "v", "w")
         if out is not None:
-            live = _label(live, components(out, small=SMALL))
+            live = _label(live, components(out))
         # The forest of contracted edges: parallel ones compete under the order of the original edge.
         best = live.groupBy(F.least("cu", "cv").alias("a"), F.greatest("cu", "cv").alias("b")).agg(F.min(F.struct("w", "u", "v")).alias("e"))
         grown = _contracted_forest(stash(best.select("a", "b", "e.w", "e.u", "e.v"), "part"))
@@ -79,7 +75,7 @@ def _contracted_forest(table: DataFrame) -> DataFrame:
         best = cheapest_edge(ends).select("u", "v").distinct()
         pick = stash(live.join(best, ["u", "v"]), "picked")
         chosen = pick.select("u", "v", "w") if chosen is None else chosen.unionAll(pick.select("u", "v", "w"))
-        live = stash(_label(live, components(pick, "cu", "cv", small=SMALL)), "live")
+        live = stash(_label(live, components(pick, "cu", "cv")), "live")
     return chosen if chosen is not None else table.select("u", "v", "w")
 
 

@@ -4,7 +4,8 @@ Each round every vertex points at the smallest vertex among itself and its
 neighbours.  Pointers strictly decrease, so they form a forest; pointer jumping
 takes each vertex to its root, and the edges are rewritten between roots.  The
 rewritten graph has at most half of the non-isolated vertices, so the number of rounds
-is logarithmic and no group is ever gathered into one task.
+is logarithmic and no group is ever gathered into one task.  Before the first shuffle,
+chunks of edges of a bounded size are contracted to stars where they are.
 """
 
 from __future__ import annotations
@@ -29,36 +30,51 @@ def _jump(parents: DataFrame) -> DataFrame:
         parents._stash_path = hop._stash_path
 
 
-def _one_task(batches):
-    """Components of a small edge list, in one task."""
+#: Edges that are contracted at once before they are shuffled.
+CHUNK = 1 << 20
+
+
+def _stars(batches, chunk):
+    """Edges of a chunk as edges from the smallest vertex of each of its components."""
+    import numpy as np
     import pyarrow as pa
 
-    from linkage_engine.functions.kernels import DisjointSet
+    def contract(parts):
+        a, b = (np.concatenate(x) for x in zip(*parts))
+        names, place = np.unique(np.concatenate([a, b]), return_inverse=True)
+        i, j = place[: len(a)], place[len(a) :]
+        root = np.arange(len(names))
+        while True:
+            low = np.minimum(root[i], root[j])
+            new = root.copy()
+            np.minimum.at(new, root[i], low)
+            np.minimum.at(new, root[j], low)
+            new = new[new]
+            if (new == root).all():
+                break
+            root = new
+        star = np.flatnonzero((root != np.arange(len(names))) | (np.bincount(root, minlength=len(names)) == 1))
+        return pa.RecordBatch.from_arrays([pa.array(names[root[star]]), pa.array(names[star])], names=["a", "b"])
 
-    sets = DisjointSet()
+    held, n = [], 0
     for batch in batches:
-        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-            sets.join(a, b)
-    low: dict[int, int] = {}
-    for x in sets.up:
-        top = sets.find(x)
-        low[top] = min(low.get(top, x), x)
-    nodes = list(sets.up)
-    yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array([low[sets.find(x)] for x in nodes], pa.int64())], names=["node", "component"])
+        held.append((batch.column(0).to_numpy(), batch.column(1).to_numpy()))
+        n += batch.num_rows
+        if n >= chunk:
+            yield contract(held)
+            held, n = [], 0
+    if n:
+        yield contract(held)
 
 
-def components(edges: DataFrame, left: str = "u", right: str = "v", small: int = 0) -> DataFrame:
+def components(edges: DataFrame, left: str = "u", right: str = "v", chunk: int = CHUNK) -> DataFrame:
     """(node, component) for every vertex that occurs in ``edges``.
 
-    Up to ``small`` edges, counted, are solved in one task; rounds over tables take the rest.
-
     Null endpoints and self loops carry no link: nulls are dropped, a self loop alone
     yields its vertex with itself as component.
     """
-    pairs = edges.select(F.col(left).alias("a"), F.col(right).alias("b")).where("a is not null and b is not null")
-    live = stash(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
-    if small and live.limit(small + 1).count() <= small:
-        return live.repartition(1).mapInArrow(_one_task, "node long, component long")
+    pairs = edges.select(F.col(left).cast("long").alias("a"), F.col(right).cast("long").alias("b")).where("a is not null and b is not null")
+    live = stash(pairs.mapInArrow(lambda batches: _stars(batches, chunk), "a long, b long").distinct(), "edges")
     label = None
     while True:
         both = live.unionAll(live.select(F.col("b").alias("a"), F.col("a").alias("b")))

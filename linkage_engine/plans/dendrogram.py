@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from linkage_engine.functions.kernels import DisjointSet
 from linkage_engine.plans.components import components
+from linkage_engine.plans.splits import ranked
 from linkage_engine.schema import DENDROGRAM
 
 
@@ -42,7 +43,7 @@ def dendrogram(tree: DataFrame) -> DataFrame:
 
 
 def _labelled(edges: DataFrame, pts: DataFrame) -> DataFrame:
-    found = components(edges, small=200_000).withColumnRenamed("node", "id")
+    found = components(edges).withColumnRenamed("node", "id")
     return pts.select("id").join(found, "id", "left").select("id", F.coalesce("component", "id").alias("cluster"))
 
 
@@ -71,11 +72,14 @@ def cut_max_gap(tree: DataFrame, pts: DataFrame) -> DataFrame:
 def largest_gap(tree: DataFrame) -> DataFrame:
     """One row (below, above): heights around the largest ratio in the upper half of the tree.
 
-    Candidates for the cut are distinct heights; they are ranked in one ordered window.
+    Edges are ranked over range partitions; a partition's first edge follows the last one of the partition before.
     """
-    w = Window.orderBy("w", "u", "v")
-    ranked = tree.select("w", F.lag("w").over(w).alias("below"), F.row_number().over(w).alias("r"), F.count(F.lit(1)).over(Window.partitionBy()).alias("n"))
-    steps = ranked.where("r > n / 2 and below is not null and below > 0")
+    held = ranked(tree.select("w", "u", "v"), [F.col("w"), F.col("u"), F.col("v")])
+    inner = F.lag("w").over(Window.partitionBy("_part").orderBy("w", "u", "v"))
+    last = held.groupBy("_part").agg(F.max("w").alias("last"))
+    before = last.select("_part", F.lag("last").over(Window.orderBy("_part")).alias("last"))
+    steps = held.withColumn("inner", inner).join(F.broadcast(before), "_part")
+    steps = steps.select("w", F.coalesce("inner", "last").alias("below"), (F.col("_rank") + 1).alias("r"), F.col("_total").alias("n")).where("r > n / 2 and below > 0")
     return steps.orderBy(F.desc(F.col("w") / F.col("below")), F.desc("r")).limit(1).select("below", F.col("w").alias("above"))
 
 
@@ -121,9 +125,15 @@ def walk(tree: DataFrame, root: int | None = None) -> DataFrame:
 
 
 def prim_runs(walked: DataFrame, h: float) -> DataFrame:
-    """(id, cluster) from a walk: a running count of weights above ``h`` numbers the runs."""
-    run = F.sum(F.when(F.col("w") > h, 1).otherwise(0)).over(Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0))
-    runs = walked.select(F.col("vertex").alias("id"), run.alias("run"))
+    """(id, cluster) from a walk: a running count of weights above ``h`` numbers the runs.
+
+    The count runs inside range partitions; sums of the partitions before are added to it.
+    """
+    held = ranked(walked.select("step", "vertex", F.when(F.col("w") > h, 1).otherwise(0).alias("new")), [F.col("step")])
+    inner = F.sum("new").over(Window.partitionBy("_part").orderBy("step").rowsBetween(Window.unboundedPreceding, 0))
+    sums = held.groupBy("_part").agg(F.sum("new").alias("all"))
+    before = sums.select("_part", F.coalesce(F.sum("all").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+    runs = held.withColumn("inner", inner).join(F.broadcast(before), "_part").select(F.col("vertex").alias("id"), (F.col("inner") + F.col("before")).alias("run"))
     return runs.join(runs.groupBy("run").agg(F.min("id").alias("cluster")), "run").select("id", "cluster")
 
 

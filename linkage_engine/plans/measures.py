@@ -68,6 +68,41 @@ def first_round_drop(rounds_table: DataFrame) -> float:
     return 1 - e[1] / e[0] if len(e) > 1 and e[0] else 0.0
 
 
+def merge_loads(edges: DataFrame, k: int, n: int) -> DataFrame:
+    """(block, edges, kept, seconds, task_seconds) of each task of a merge round, as ``blocks.block_loads`` has for the local stage."""
+    from linkage_engine.functions.kernels import boruvka
+    from linkage_engine.plans.merge import remap
+
+    def scan(batches):
+        import pyarrow as pa
+
+        began = time.perf_counter()
+        table = pa.Table.from_batches(list(batches)) if batches else None
+        rows = []
+        if table is not None and table.num_rows:
+            blocks = table["block"].to_numpy()
+            for b in sorted(set(blocks.tolist())):
+                at = blocks == b
+                part = [table[c].to_numpy()[at] for c in ("u", "v", "w")]
+                t = time.perf_counter()
+                kept = len(boruvka(*part)[0])
+                now = time.perf_counter()
+                rows.append((b, len(part[0]), kept, now - t, now - began))
+                began = now
+        if rows:
+            kinds = (pa.int32(), pa.int64(), pa.int64(), pa.float64(), pa.float64())
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names=["block", "edges", "kept", "seconds", "task_seconds"])
+
+    placed = remap(edges, k).repartitionById(-(-n // k), "block").select("block", "u", "v", "w")
+    return placed.mapInArrow(scan, "block int, edges long, kept long, seconds double, task_seconds double")
+
+
+def cophenetic_correlation(a: DataFrame, b: DataFrame) -> float:
+    """Correlation of two tables (a, b, height) of cophenetic distances of the same pairs."""
+    both = a.select("a", "b", F.col("height").alias("x")).join(b.select("a", "b", F.col("height").alias("y")), ["a", "b"])
+    return both.agg(F.corr("x", "y")).first()[0]
+
+
 def balance(loads: DataFrame) -> DataFrame:
     """(blocks, distances, most, mean, ratio) of the counted work of block tasks."""
     return loads.agg(F.count(F.lit(1)).alias("blocks"), F.sum("distances").alias("distances"), F.max("distances").alias("most"), F.avg("distances").alias("mean"), (F.max("distances") / F.avg("distances")).alias("ratio"))

@@ -73,7 +73,8 @@ class Recorder:
 def merge_until_one(edges: DataFrame, n: int, k: int | str = 2, materialize: str = "lazy", recorder: Recorder | None = None, kernel: str = "boruvka") -> DataFrame:
     """(u, v, w) of the single tree that ``n`` block trees merge into.
 
-    ``lazy`` leaves all rounds in one plan; ``memory`` persists every round; ``disk`` writes
+    The ``dataframe`` kernel takes DataFrame rounds over all block trees instead of merges in tasks, for trees whose
+    vertices no task holds.  ``lazy`` leaves all rounds in one plan; ``memory`` persists every round; ``disk`` writes
     every round and reads it anew; ``checkpoint`` does so in the shared folder every few rounds.
     """
     import time
@@ -94,6 +95,10 @@ def merge_until_one(edges: DataFrame, n: int, k: int | str = 2, materialize: str
 
     t = time.perf_counter()
     edges = settle(edges, None, 0)
+    if kernel == "dataframe":
+        from linkage_engine.plans.boruvka import boruvka as by_tables
+
+        return by_tables(edges.select("u", "v", "w"))
     if recorder:
         recorder.note(n, edges, time.perf_counter() - t)
     for step, blocks in enumerate(rounds(n, k)[1:], 1):

@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from linkage_engine.functions.metrics import Metric, dist_expr
+from linkage_engine.functions.metrics import Metric, dist_expr, weight_expr
 from linkage_engine.functions.metrics import metric as find_metric
 from linkage_engine.plans import blocks as B
 from linkage_engine.plans import merge
@@ -100,25 +100,36 @@ def pruned_tree(split_pts: DataFrame, s: int, m: Metric, k: int, local: str = "p
 
 
 def grid_pairs(pts: DataFrame, h: float, metric: str = "sqeuclidean", dims: int = 3) -> DataFrame:
-    """(u, v, w) of all pairs with w <= h: cells of that side, each point meets its neighbouring cells."""
-    if not find_metric(metric).box:
+    """(u, v, w) of all pairs of a distance up to h, w the kernel's weight: each point meets its neighbouring cells.
+
+    Cells have the side h (its root for squares), or a 2^40th of the largest coordinate if that is more.
+    """
+    m = find_metric(metric)
+    if not m.box:
         raise ValueError(f"a small {metric} distance does not bound the coordinates, so cells would lose pairs")
-    side = max(float(np.sqrt(h)) if metric == "sqeuclidean" else float(h), 1e-12)
-    width = pts.agg(F.min(F.size("features")).alias("d")).first()["d"] or 1
-    dims = min(dims, width)
+    largest = F.array_max(F.transform("features", lambda x: F.abs(x.cast("double"))))
+    seen = pts.agg(F.min(F.size("features")).alias("d"), F.max(largest).alias("x")).first()
+    side = max(float(np.sqrt(h)) if metric == "sqeuclidean" else float(h), (seen["x"] or 0.0) / 2**40, 1e-300)
+    dims = min(dims, seen["d"] or 1)
     cell = [F.floor(F.col("features")[d].cast("double") / side).cast("long") for d in range(dims)]
     left = pts.select(F.col("id").alias("u"), F.col("features").alias("fu"), F.array(*cell).alias("cell"))
     right = pts.select(F.col("id").alias("v"), F.col("features").alias("fv"), *(c.alias(f"c{d}") for d, c in enumerate(cell)))
     for d in range(dims):
         right = right.withColumn(f"c{d}", F.explode(F.array(*(F.col(f"c{d}") + o for o in (-1, 0, 1)))))
     right = right.select("v", "fv", F.array(*(F.col(f"c{d}") for d in range(dims))).alias("cell"))
-    w = dist_expr(F.col("fu"), F.col("fv"), metric)
-    return left.join(right, "cell").where("u < v").select("u", "v", w.alias("w")).where(F.col("w") <= h)
+    w = weight_expr(F.col("fu"), F.col("fv"), metric)
+    return left.join(right, "cell").where("u < v").select("u", "v", w.alias("w")).where(F.col("w") <= m.weight(h))
 
 
 def linkage_below(pts: DataFrame, h: float, metric: str = "sqeuclidean") -> DataFrame:
-    """Tree edges up to height ``h``, exact: only pairs within it are ever made."""
-    return boruvka(grid_pairs(pts, h, metric))
+    """Tree edges up to the distance ``h``, exact, with the kernel's weights: equal points meet in one, and
+    of the others only pairs within ``h`` are made."""
+    if h < 0:
+        raise ValueError("a height is 0 or more")
+    if not find_metric(metric).box:
+        raise ValueError(f"a small {metric} distance does not bound the coordinates, so cells would lose pairs")
+    apart, zero = collapse_duplicates(pts)
+    return boruvka(grid_pairs(apart, h, metric)).unionAll(zero) if h else zero
 
 
 def candidate_graph(pts: DataFrame, k: int = 8, tables: int = 8, cells: int = 64, seed: int = 5, dims: int | None = None) -> DataFrame:

@@ -20,17 +20,23 @@ def z_key(features, dims: int, bits: int = 8):
     return key
 
 
-def _even(keyed: DataFrame, s: int, order: list) -> DataFrame:
-    """Splits of sizes at most one apart along an order: ranks from counts per range partition."""
-    ranged = keyed.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_part", F.spark_partition_id())
+def ranked(rows: DataFrame, order: list) -> DataFrame:
+    """``rows`` with ``_part``, ``_rank`` from 0 along an order that has no ties, and ``_total``; no task holds more than
+    a range partition, and one row for each of those is broadcast."""
+    ranged = rows.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_part", F.spark_partition_id())
     held = stash(ranged, "ranged")
     count = held.groupBy("_part").agg(F.count(F.lit(1)).alias("_n"))
     before = count.withColumn("_before", F.coalesce(F.sum("_n").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
     total = count.agg(F.sum("_n").alias("_total"))
-    rank = F.row_number().over(Window.partitionBy("_part").orderBy(*order)) - 1
-    out = held.withColumn("_rank", rank).join(F.broadcast(before.select("_part", "_before")), "_part").crossJoin(F.broadcast(total))
-    split = F.floor((F.col("_before") + F.col("_rank")) * s / F.col("_total")).cast("int")
-    return out.select("id", "features", split.alias("split"))
+    place = F.row_number().over(Window.partitionBy("_part").orderBy(*order)) - 1
+    out = held.withColumn("_place", place).join(F.broadcast(before.select("_part", "_before")), "_part").crossJoin(F.broadcast(total))
+    return out.withColumn("_rank", F.col("_before") + F.col("_place")).drop("_before", "_place")
+
+
+def _even(keyed: DataFrame, s: int, order: list) -> DataFrame:
+    """Splits of sizes at most one apart along an order: ranks from counts per range partition."""
+    split = F.floor(F.col("_rank") * s / F.col("_total")).cast("int")
+    return ranked(keyed, order).select("id", "features", split.alias("split"))
 
 
 def assign_splits(pts: DataFrame, s: int, how: str = "hash") -> DataFrame:
@@ -80,9 +86,14 @@ class Plan:
     distances: int
 
 
+def point_bytes(d: int) -> int:
+    """Bytes that a block task needs for a point: its Arrow row, the sorted points, Prim's copy and its scratch arrays."""
+    return 24 * d + 200
+
+
 def plan_splits(v: int, d: int, cores: int = 8, task_bytes: int = 256 << 20) -> Plan:
     """Fewest splits whose two-split block fits a task and that give every core a block."""
-    per_point = 8 * d + 40
+    per_point = point_bytes(d)
     s = max(1, math.ceil(2 * v * per_point / task_bytes))
     while block_count(s) < cores and v > 1000 * s:
         s += 1
@@ -90,6 +101,11 @@ def plan_splits(v: int, d: int, cores: int = 8, task_bytes: int = 256 << 20) ->
     return Plan(s, block_count(s), each, 2 * each * per_point, v * (v - 1) // 2)
 
 
+def merge_fits(v: int, task_bytes: int = 1 << 30) -> bool:
+    """Whether the last merge, which has two trees' edges and their vertices, fits a task."""
+    return v * 300 <= task_bytes
+
+
 def rounds(n: int, k: int) -> list[int]:
     """Block counts from the local stage to a single tree."""
     out = [n]

@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkage_engine.operators.points import assemble, from_vector, quantise
+from linkage_engine.plans.splits import ranked
 from linkage_engine.sources.synthetic import clustered_points, uniform_points
 from linkage_engine.sources.tables import load
 
@@ -23,10 +24,10 @@ def uniform(spark: SparkSession, sf_dir: str, dims: int, n: int | None = None) -
     return uniform_points(_events(spark, sf_dir, n), dims)
 
 
-def numbered_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Line items with an id from the four columns that make them unique."""
+def numbered_lineitem(spark: SparkSession, sf_dir: str, *columns: str) -> DataFrame:
+    """Line items with an id from the four columns that make them unique, and the columns asked for."""
     keys = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"]
-    return load(spark, sf_dir, "lineitem").withColumn("id", (F.row_number().over(Window.orderBy(*keys)) - 1).cast("long"))
+    return ranked(load(spark, sf_dir, "lineitem").select(*keys, *columns), [F.col(k) for k in keys]).withColumn("id", F.col("_rank").cast("long")).drop("_rank", "_part", "_total")
 
 
 def embeddings(spark: SparkSession, sf_dir: str, dims: int) -> DataFrame:
@@ -35,7 +36,8 @@ def embeddings(spark: SparkSession, sf_dir: str, dims: int) -> DataFrame:
 
 def lineitem_points(spark: SparkSession, sf_dir: str, dims: int, below: int | None = None) -> DataFrame:
     """Natural line-item dimensions; ten of them with orders and parts joined."""
-    rows = numbered_lineitem(spark, sf_dir).where(F.col("l_orderkey") < below) if below else numbered_lineitem(spark, sf_dir)
+    rows = numbered_lineitem(spark, sf_dir, "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_shipdate")
+    rows = rows.where(F.col("l_orderkey") < below) if below else rows
     days = lambda c: F.datediff(F.col(c).cast("date"), F.lit("1992-01-01").cast("date"))
     five = [quantise(F.col("l_quantity"), 1), F.floor(F.col("l_extendedprice") / 100).cast("long"), quantise(F.col("l_discount"), 100), quantise(F.col("l_tax"), 100), days("l_shipdate").cast("long")]
     if dims == 5:
@@ -54,6 +56,41 @@ def customers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return per.select(F.col("o_custkey").cast("long").alias("id"), F.array(F.col("n"), F.expr("total div 100000"), F.expr("top div 100000")).alias("features"))
 
 
+def customer_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Buying patterns in five dimensions: those of ``customers``, different parts, mean days between orders."""
+    cents, day = quantise(F.col("o_totalprice"), 100), F.datediff(F.col("o_orderdate").cast("date"), F.lit("1992-01-01").cast("date"))
+    orders = load(spark, sf_dir, "orders")
+    per = orders.groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n"), F.sum(cents).alias("total"), F.max(cents).alias("top"), (F.max(day) - F.min(day)).cast("long").alias("span"))
+    lines = load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("o_orderkey"), "l_partkey")
+    parts = orders.select("o_orderkey", "o_custkey").join(lines, "o_orderkey").groupBy("o_custkey").agg(F.countDistinct("l_partkey").alias("parts"))
+    wide = per.join(parts, "o_custkey", "left")
+    five = [F.col("n"), F.expr("total div 100000"), F.expr("top div 100000"), F.coalesce("parts", F.lit(0)), F.expr("span div greatest(n - 1, 1)")]
+    return wide.select(F.col("o_custkey").cast("long").alias("id"), F.array(*(c.cast("long") for c in five)).alias("features"))
+
+
+def user_values(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Service usage: events and summed value in cents of each type by user."""
+    events = load(spark, sf_dir, "events")
+    kinds = event_types(events)
+    counts = [F.count(F.when(F.col("event_type") == k, 1)) for k in kinds]
+    cents = [F.coalesce(F.sum(F.when(F.col("event_type") == k, quantise(F.col("value"), 100))), F.lit(0)) for k in kinds]
+    return events.groupBy(F.col("user_id").cast("long").alias("id")).agg(F.array(*(c.cast("long") for c in (*counts, *cents))).alias("features"))
+
+
+def sign_words(spark: SparkSession, sf_dir: str, bits: int = 62) -> DataFrame:
+    """Signs of the first ``bits`` components of each embedding as one word."""
+    word = F.lit(0).cast("long")
+    for k in range(bits):
+        word = word + F.when(F.col("embedding")[k] > 0, F.lit(1 << k).cast("long")).otherwise(F.lit(0).cast("long"))
+    return load(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("id"), word.alias("features"))
+
+
+def conversation_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conversations by the set of words of all their turns."""
+    turns = load(spark, sf_dir, "conversations").where("text is not null").select(F.col("conv_id").cast("long").alias("id"), F.explode(F.split("text", " ")).alias("word"))
+    return turns.groupBy("id").agg(F.collect_set("word").alias("features"))
+
+
 #: The event types of the stream table.
 EVENT_TYPES = ("cart", "click", "purchase", "refund", "view")
 
@@ -70,9 +107,12 @@ def users(spark: SparkSession, sf_dir: str) -> DataFrame:
     return assemble(usage_matrix(events, kinds), "user_id", list(kinds))
 
 
-def event_types(events: DataFrame) -> tuple[str, ...]:
-    """The few types that occur, in order."""
-    return tuple(r[0] for r in events.select("event_type").distinct().orderBy("event_type").limit(100).collect())
+def event_types(events: DataFrame, most: int = 100) -> tuple[str, ...]:
+    """The types that occur, in order; each becomes a dimension, so more than ``most`` are refused."""
+    found = tuple(r[0] for r in events.select("event_type").where("event_type is not null").distinct().orderBy("event_type").limit(most + 1).collect())
+    if len(found) > most:
+        raise ValueError(f"more than {most} event types")
+    return found
 
 
 def supplier_series(spark: SparkSession, sf_dir: str) -> DataFrame:

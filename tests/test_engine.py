@@ -103,8 +103,8 @@ def test_scale_options_are_exact(spark):
     assert edges(boruvka(pairs)) == plain and edges(filter_kruskal(pairs)) == plain
 
 
-@pytest.mark.parametrize("small", [0, 1000])
-def test_components(spark, small):
+@pytest.mark.parametrize("chunk", [1 << 20, 1])
+def test_components(spark, chunk):
     rnd = random.Random(1)
     links = [(rnd.randrange(200), rnd.randrange(200)) for _ in range(120)] + [(300 + i, 301 + i) for i in range(40)] + [(500, 501 + i) for i in range(30)] + [(7, 7)]
     up = {}
@@ -117,9 +117,9 @@ def test_components(spark, small):
     for a, b in links:
         a, b = find(a), find(b)
         up[max(a, b)] = min(a, b)
-    got = {r["node"]: r["component"] for r in components(spark.createDataFrame(links, "u long, v long"), small=small).collect()}
+    got = {r["node"]: r["component"] for r in components(spark.createDataFrame(links, "u long, v long"), chunk=chunk).collect()}
     assert got == {x: find(x) for x in up}
-    assert components(spark.createDataFrame([], "u long, v long"), small=small).count() == 0
+    assert components(spark.createDataFrame([], "u long, v long"), chunk=chunk).count() == 0
 
 
 def test_sources(spark, tmp_path):
