@@ -311,10 +311,12 @@ def marks(docs: DataFrame, step: int = 16) -> DataFrame:
     for part in found[1:]:
         every = every.unionAll(part)
     own = every.groupBy(F.col("d").alias("sig")).agg(F.collect_set("k").alias("ks"))
-    named = seqs.join(classes.select("sig", "first").join(own, "sig", "left"), "sig")
+    # The marks of a vertex are a table of their own: a vertex of very many texts can be split in the next join.
+    label = stash(classes.select("sig", "first").join(own, "sig", "left"), "vertex-marks")
+    named = seqs.join(label, "sig")
     places = F.when(F.col("doc_id") > F.col("first"), F.filter("pos", lambda x: x >= 0)).otherwise(F.transform("ks", lambda k: F.element_at("pos", k + 1)))
     out = stash(named.select("doc_id", "key", places.alias("_marked")).where("size(_marked) > 0").dropDuplicates(["doc_id", "key"]), "marks")
-    discard(*old, seqs, *found)
+    discard(*old, seqs, label, *found)
     return out
 
 
