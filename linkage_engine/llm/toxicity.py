@@ -2,8 +2,10 @@
 
 A word's vector is the scaled sum of hashed rows: one for the word and one for each of its
 byte n-grams with boundary marks.  Filters of several widths slide over the words of the
-whole text, each keeps its largest response, and a logistic layer reads the
-maxima.  Training runs on a bounded, documented sample of labelled rows; a part of that
+whole text, each keeps its largest and its second largest response (one word of a kind may be chance, two are
+less so), and a logistic layer reads these maxima.  One dimension of the hashed rows begins with how much more often
+toxic rows of the sample hold them, and one filter begins by reading it, so that few labels suffice; all is
+trained from there.  Training runs on a bounded, documented sample of labelled rows; a part of that
 sample fits one threshold for each language, which is told from common words of the text
 itself, and scores are stretched so that every language's threshold is ``POINT``.
 
@@ -125,14 +127,29 @@ class Net:
         rng = np.random.default_rng(seed)
         self.table = rng.normal(0, 0.1, (BUCKETS, DIM)).astype(np.float32)
         self.filters = [rng.normal(0, 0.5 / np.sqrt(w), (w, DIM, FILTERS)).astype(np.float32) for w in WIDTHS]
-        self.bias = np.zeros(FILTERS * len(WIDTHS), dtype=np.float32)
-        self.out = rng.normal(0, 0.3, FILTERS * len(WIDTHS)).astype(np.float32)
+        self.bias = np.zeros(2 * FILTERS * len(WIDTHS), dtype=np.float32)
+        self.out = rng.normal(0, 0.3, 2 * FILTERS * len(WIDTHS)).astype(np.float32)
         self.base = np.float32(0)
         self.name = uuid.uuid4().hex
         self.grad = {k: np.full(v.shape, 1e-3, np.float32) for k, v in (("table", self.table), ("bias", self.bias), ("out", self.out))}
         self.grad["filters"] = [np.full(f.shape, 1e-3, np.float32) for f in self.filters]
         self.grad["base"] = np.float32(1e-3)
 
+    def begin_with(self, text: Text, y: np.ndarray) -> None:
+        """Put the standard score of each hashed row, the share of toxic rows that hold it less that of clean ones, into the first dimension."""
+        buckets, off = text.features
+        held = np.zeros((2, BUCKETS))
+        for r in range(len(y)):
+            words = np.unique(text.code[text.rows[r] : text.rows[r + 1]])
+            held[int(y[r])][np.unique(buckets[_spread(off[words], off[words + 1] - off[words])])] += 1
+        n = np.array([len(y) - y.sum(), y.sum()])[:, None] + 1.0
+        share = (held[0] + held[1] + 1) / n.sum()
+        z = (held[1] / n[1] - held[0] / n[0]) / np.sqrt(share * (1 - np.minimum(share, 0.999)) * (1 / n).sum())
+        self.table[:, 0] = z / 20
+        self.filters[0][0, :, 0] = 0
+        self.filters[0][0, 0, 0] = 1
+        self.out[0] = self.out[FILTERS] = 0.5
+
     def vectors(self, text: Text) -> np.ndarray:
         """Vector of each different word, and a zero row last for what lies beyond a text."""
         buckets, off = text.features
@@ -146,7 +163,7 @@ class Net:
         return out
 
     def pooled(self, text: Text, vec: np.ndarray, where: bool = False):
-        """Largest response of each filter in each row, and its position if asked for."""
+        """The two largest responses of each filter in each row, and their positions if asked for; a row of one position has 0 as its second."""
         size = np.maximum(np.diff(text.rows), 1)
         begin = np.append(0, np.cumsum(size))
         code = np.full(begin[-1], len(vec) - 1, dtype=np.int64)
@@ -160,13 +177,16 @@ class Net:
                 nxt = np.arange(len(code)) + j
                 inside = nxt < last
                 resp[inside] += proj[j][code[nxt[inside]]]
-            top = np.maximum.reduceat(resp, begin[:-1], axis=0)
-            maxima.append(top)
-            if where:
-                spot = np.empty(top.shape, dtype=np.int64)
-                for r in range(len(top)):
-                    spot[r] = begin[r] + resp[begin[r] : begin[r + 1]].argmax(axis=0)
-                places.append(spot)
+            each = np.arange(resp.shape[1])
+            for turn in (0, 1):
+                top = np.maximum.reduceat(resp, begin[:-1], axis=0)
+                if turn == 0 or where:
+                    hit = resp == np.repeat(top, size, axis=0)
+                    spot = np.minimum.reduceat(np.where(hit, np.arange(len(resp), dtype=np.int32)[:, None], np.int32(len(resp))), begin[:-1], axis=0)
+                    if turn == 0:
+                        resp[spot, each[None, :]] = -np.inf
+                    places.append(spot)
+                maxima.append(np.where(np.isneginf(top), np.float32(0), top))
         m = np.concatenate(maxima, axis=1) + self.bias
         return (m, places, code, last) if where else m
 
@@ -188,15 +208,18 @@ class Net:
         back = err[:, None] * self.out * (m > 0)
         g_vec = np.zeros_like(vec)
         g_filters = []
-        for i, (f, spot) in enumerate(zip(self.filters, places)):
-            own = back[:, i * FILTERS : (i + 1) * FILTERS]
+        single = np.diff(text.rows) < 2
+        for i, f in enumerate(self.filters):
             g = np.zeros_like(f)
-            for j in range(len(f)):
-                at = spot + j
-                beyond = at >= last[spot]
-                w = np.where(beyond, len(vec) - 1, code[np.minimum(at, len(code) - 1)])
-                g[j] = np.einsum("rk,rkd->dk", own, vec[w])
-                np.add.at(g_vec, w.ravel(), (own[:, :, None] * f[j].T[None]).reshape(-1, DIM))
+            for turn in (0, 1):
+                own, spot = back[:, (2 * i + turn) * FILTERS : (2 * i + turn + 1) * FILTERS], places[2 * i + turn]
+                own = np.where(single[:, None], 0, own) if turn else own
+                for j in range(len(f)):
+                    at = spot + j
+                    beyond = at >= last[spot]
+                    w = np.where(beyond, len(vec) - 1, code[np.minimum(at, len(code) - 1)])
+                    g[j] += np.einsum("rk,rkd->dk", own, vec[w])
+                    np.add.at(g_vec, w.ravel(), (own[:, :, None] * f[j].T[None]).reshape(-1, DIM))
             g_filters.append(g)
         used = np.flatnonzero(np.abs(g_vec[:-1]).sum(axis=1))
         if len(used):
@@ -272,7 +295,7 @@ class Classifier:
         self.net, self.thresholds, self.constant = net, thresholds, constant
 
     @classmethod
-    def fit(cls, texts: list[str], y: np.ndarray, epochs: int = 8, steps: int = 300, batch: int = 48, least: int = 12, seed: int = 11) -> "Classifier":
+    def fit(cls, texts: list[str], y: np.ndarray, epochs: int = 4, steps: int = 200, batch: int = 48, least: int = 12, seed: int = 11) -> "Classifier":
         y = np.asarray(y, dtype=np.float32)
         if not len(y) or y.min() == y.max():
             return cls(None, {}, float(len(y) > 0 and y.max()))
@@ -284,6 +307,7 @@ class Classifier:
         net, every = Net(seed), Text(pa.array(texts, pa.large_string()))
         train = np.flatnonzero(~part)
         weight = np.where(y == 1, len(train) / (2 * max(y[train].sum(), 1)), len(train) / (2 * max((1 - y[train]).sum(), 1))).astype(np.float32)
+        net.begin_with(every.subset(train), y[train])
         epochs = max(epochs, -(-steps * batch // len(train)))
         for _ in range(epochs):
             train = rng.permutation(train)
