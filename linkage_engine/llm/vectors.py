@@ -4,14 +4,15 @@ Vectors are cut into subspaces of two dimensions with 16 centres each, four bits
 Training and encoding minimise a score-aware loss: the part of a vector's residual that is
 parallel to the vector is weighted more than the rest, because it is the part that
 changes large inner products.  A query makes a table of its inner products with all
-centres; blocks of codes are scanned by table look-ups, and the best ``rerank`` rows of each query are
-ranked again by exact double-precision inner products.
+centres; blocks of codes are scanned by table look-ups, the best ``scan`` rows of a block are weighed by
+their components in eight bits, and the best ``rerank`` rows of each query are ranked again by exact
+double-precision inner products.
 
 All rows are indexed; only the centres are fitted on a bounded sample (``sample``, rows of
 the smallest id hash).  Queries and rows meet in blocks: a query block is sent to a few lanes, each
-with a part of the row blocks, and keeps its best rows from one row block to the next.  Codes alone
-(half a byte a subspace) go to every query block; vectors are joined once to the rows that are left, so
-what is shuffled of them grows with the queries, not with queries times rows.
+with a part of the row blocks, and keeps its best rows from one row block to the next.  Codes
+(half a byte a subspace) and eight-bit components alone go to every query block; vectors are joined once to the
+rows that are left, so what is shuffled of them grows with the queries, not with queries times rows.
 
 Defined cases: vectors that are null, zero, of another length than the most common one, or
 hold null or non-finite components take no part; equal scores rank by id; a row whose id
@@ -138,7 +139,7 @@ def usable(rows: DataFrame, key: str, vector: str) -> DataFrame:
 
 
 def _blocks(rows: DataFrame, size: int, owner: Quantiser | None) -> DataFrame:
-    """Rows gathered into blocks of at most ``size``: ids, and their codes (vectors without an ``owner``), as bytes."""
+    """Rows gathered into blocks of at most ``size``: ids, and codes, steps and eight-bit components (vectors without an ``owner``), as bytes."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, vecs, count = [], [], 0
@@ -149,8 +150,12 @@ def _blocks(rows: DataFrame, size: int, owner: Quantiser | None) -> DataFrame:
             i, x = i[order], x[order]
             if owner is not None:
                 width = owner.centres.shape[0] * owner.centres.shape[2]
-                x = pack_codes(owner.encode(np.pad(x, ((0, 0), (0, width - x.shape[1])))))
-            return pa.RecordBatch.from_arrays([pa.array([i.tobytes()], pa.binary()), pa.array([x.tobytes()], pa.binary())], names=["ids", "body"])
+                code = pack_codes(owner.encode(np.pad(x, ((0, 0), (0, width - x.shape[1])))))
+                step = (np.abs(x).max(axis=1) / 127).astype(np.float32)
+                body = code.tobytes() + step.tobytes() + np.rint(x / np.maximum(step, 1e-30)[:, None]).clip(-127, 127).astype(np.int8).tobytes()
+            else:
+                body = x.tobytes()
+            return pa.RecordBatch.from_arrays([pa.array([i.tobytes()], pa.binary()), pa.array([body], pa.binary())], names=["ids", "body"])
 
         for batch in batches:
             for a in range(0, batch.num_rows, size):
@@ -170,35 +175,46 @@ def _blocks(rows: DataFrame, size: int, owner: Quantiser | None) -> DataFrame:
 
 
 class _Best:
-    """The best rows so far of each query of a block, ties to smaller ids."""
+    """The best rows so far of each query of a block, ties to smaller ids; of equal ones no more than are asked for."""
 
-    def __init__(self, ids: np.ndarray, vectors: np.ndarray, owner: Quantiser, most: int):
-        self.ids, self.owner, self.most = ids, owner, most
+    def __init__(self, ids: np.ndarray, vectors: np.ndarray, owner: Quantiser, scan: int, most: int, k: int):
+        self.ids, self.owner, self.scan, self.most, self.k = ids, owner, scan, most, k
         self.vectors = vectors
         self.kept = [(np.zeros(0, np.int64), np.zeros(0, np.float32))] * len(ids)
 
-    def meet(self, ids: np.ndarray, packed: np.ndarray, step: int = 64) -> None:
-        for a in range(0, len(self.ids), step):
-            rough = scan_codes(self.owner.tables(self.vectors[a : a + step]), packed)
+    def meet(self, ids: np.ndarray, body: np.ndarray, queries: int = 64) -> None:
+        n, width = len(ids), -(-len(self.owner.centres) // 2)
+        packed = body[: n * width].reshape(n, width)
+        step = np.frombuffer(body[n * width : n * (width + 4)].tobytes(), np.float32)
+        small = body[n * (width + 4) :].view(np.int8).reshape(n, -1)
+        for a in range(0, len(self.ids), queries):
+            rough = scan_codes(self.owner.tables(self.vectors[a : a + queries]), packed)
             for j, score in enumerate(rough):
-                n = min(self.most + 1, len(ids))
-                some = np.flatnonzero(score >= np.partition(score, len(ids) - n)[len(ids) - n])
+                place = n - min(self.scan + 1, n)
+                some = np.flatnonzero(score >= np.partition(score, place)[place])
                 some = some[ids[some] != self.ids[a + j]]
-                i, s = (np.concatenate(x) for x in zip(self.kept[a + j], (ids[some], score[some])))
-                order = np.lexsort((i, -s))[: self.most]
-                self.kept[a + j] = i[order], s[order]
+                near = step[some] * np.einsum("nd,d->n", small[some].astype(np.float32), self.vectors[a + j].astype(np.float32))
+                i, s = (np.concatenate(x) for x in zip(self.kept[a + j], (ids[some], near)))
+                order = np.lexsort((i, -s))
+                i, s = i[order], s[order]
+                at = np.arange(len(s))
+                first = np.maximum.accumulate(np.where(np.append(True, s[1:] != s[:-1])[: len(s)], at, 0))
+                live = at[at - first < self.k][: self.most]
+                self.kept[a + j] = i[live], s[live]
 
     def rows(self) -> pa.RecordBatch:
         cols = [np.repeat(self.ids, [len(i) for i, _ in self.kept]), *(np.concatenate(x) for x in zip(*self.kept))]
         return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["query_id", "id", "rough"])
 
 
-def search(rows: DataFrame, key: str = "vec_id", vector: str = "embedding", every: int = 20, k: int = 20, rerank: int = 128, sample: int = 16_384, block: int = 16_384, queries: int = 2048) -> DataFrame:
+def search(rows: DataFrame, key: str = "vec_id", vector: str = "embedding", every: int = 20, k: int = 20, rerank: int = 64, scan: int = 512, sample: int = 16_384, block: int = 16_384, queries: int = 2048) -> DataFrame:
     """(query_id, rank, vec_id, score): the k largest inner products found for each query.
 
-    Queries are the rows whose id is divisible by ``every``; the ``rerank`` best rows of each by codes are
-    scored exactly.
+    Queries are the rows whose id is divisible by ``every``; the ``rerank`` best rows of each, of the ``scan`` best by
+    codes of each block, are scored exactly.
     """
+    if rerank < k:
+        raise ValueError("rerank is k at least")
     spark = rows.sparkSession
     empty = spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     base = stash(usable(rows, key, vector), "vectors")
@@ -239,9 +255,9 @@ def search(rows: DataFrame, key: str = "vec_id", vector: str = "embedding", ever
                 if kind.as_py() == 0:
                     if best is not None:
                         yield best.rows()
-                    best = _Best(ids, np.frombuffer(body).reshape(len(ids), -1), owner, rerank)
+                    best = _Best(ids, np.frombuffer(body).reshape(len(ids), -1), owner, scan, rerank, k)
                 else:
-                    best.meet(ids, np.frombuffer(body, np.uint8).reshape(len(ids), -1))
+                    best.meet(ids, np.frombuffer(body, np.uint8))
         if best is not None:
             yield best.rows()
 
