@@ -34,11 +34,16 @@ def efficiencies(seconds: dict[int, float]) -> dict[int, float]:
 
 
 def shuffle_by_stage(event_log: str) -> list[dict]:
-    """Shuffle bytes read (remote and local) and written, tasks and run time of each stage of an event log."""
+    """Shuffle bytes read (remote and local) and written, tasks and run time of each stage of an event log, with
+    the description of the job that ran it."""
     out: dict[int, dict] = {}
+    job: dict[int, str] = {}
     with open(event_log) as lines:
         for line in lines:
             e = json.loads(line)
+            if e["Event"] == "SparkListenerJobStart":
+                for k in e["Stage IDs"]:
+                    job.setdefault(k, (e.get("Properties") or {}).get("spark.job.description") or "")
             if e["Event"] != "SparkListenerTaskEnd" or not e.get("Task Metrics"):
                 continue
             m, read = e["Task Metrics"], e["Task Metrics"].get("Shuffle Read Metrics", {})
@@ -49,7 +54,43 @@ def shuffle_by_stage(event_log: str) -> list[dict]:
             s["written"] += m.get("Shuffle Write Metrics", {}).get("Shuffle Bytes Written", 0)
             s["run_ms"] += m.get("Executor Run Time", 0)
             s["longest_ms"] = max(s["longest_ms"], m.get("Executor Run Time", 0))
-    return [out[k] for k in sorted(out)]
+    return [out[k] | {"job": job.get(k, "")} for k in sorted(out)]
+
+
+def shuffle_by_round(event_log: str) -> dict[str, dict]:
+    """Sums of ``shuffle_by_stage`` by job description: one for each round of ``described_rounds``."""
+    out: dict[str, dict] = {}
+    for x in shuffle_by_stage(event_log):
+        if x["job"]:
+            own = out.setdefault(x["job"], {"read": 0, "written": 0, "run_ms": 0})
+            own["read"] += x["remote_read"] + x["local_read"]
+            own["written"] += x["written"]
+            own["run_ms"] += x["run_ms"]
+    return out
+
+
+def described_rounds(pts: DataFrame, s: int, k: int, label: str, metric: str = "sqeuclidean") -> list[int]:
+    """Edges after each round of a run whose rounds are jobs with descriptions ``label:round``."""
+    from linkage_engine.functions.metrics import metric as find_metric
+    from linkage_engine.plans import blocks as B
+    from linkage_engine.plans.merge import merge_round
+    from linkage_engine.plans.splits import assign_splits
+
+    spark, n, counts = pts.sparkSession, block_count(s), []
+    cut = assign_splits(pts, s, "even").persist()
+    cut.count()
+    edges = B.solve_blocks(B.route_points(cut, B.enumerate_blocks(spark, s), n), find_metric(metric))
+    for r, blocks in enumerate(rounds(n, k)):
+        if r:
+            edges = merge_round(held, k, n)
+            n = blocks
+        spark.sparkContext.setJobDescription(f"{label}:{r}")
+        last, held = held if r else cut, edges.persist()
+        counts.append(held.count())
+        spark.sparkContext.setJobDescription(None)
+        last.unpersist()
+    held.unpersist()
+    return counts
 
 
 def round_plan(spark: SparkSession, n: int, k: int) -> DataFrame:

@@ -164,3 +164,31 @@ def test_queries_against_sql(spark, name):
     cols = sorted(want.columns)
     rows = lambda df: sorted(map(str, df[cols].astype(str).itertuples(index=False, name=None)))
     assert sorted(got.columns) == cols and rows(got) == rows(want)
+
+
+def test_a_chain_of_disk_jobs_gives_the_same_tree(spark, tmp_path):
+    from linkage_engine.plans import diskjobs
+
+    pts = spark.range(40).select("id", F.array(((F.col("id") * 17) % 41).cast("double"), ((F.col("id") * 5) % 13).cast("double")).alias("features"))
+    pts.write.parquet(f"{tmp_path}/points")
+    path, jobs = diskjobs.run(f"{tmp_path}/points", str(tmp_path), s=2, master="local[2]")
+    want = single_linkage(pts, splits=3, allow_quadratic=True).mst
+    assert jobs == 2 and sorted(map(tuple, spark.read.parquet(path).select("u", "v", "w").collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_shuffle_bytes_by_round(tmp_path):
+    import json
+
+    metrics = lambda read, written: {"Shuffle Read Metrics": {"Remote Bytes Read": 1, "Local Bytes Read": read - 1}, "Shuffle Write Metrics": {"Shuffle Bytes Written": written}, "Executor Run Time": 7}
+    rows = [
+        {"Event": "SparkListenerJobStart", "Stage IDs": [0, 1], "Properties": {"spark.job.description": "s2:0"}},
+        {"Event": "SparkListenerTaskEnd", "Stage ID": 0, "Task Metrics": metrics(1, 30)},
+        {"Event": "SparkListenerTaskEnd", "Stage ID": 1, "Task Metrics": metrics(30, 20)},
+        {"Event": "SparkListenerJobStart", "Stage IDs": [1, 2], "Properties": {"spark.job.description": "s2:1"}},
+        {"Event": "SparkListenerTaskEnd", "Stage ID": 2, "Task Metrics": metrics(20, 0)},
+        {"Event": "SparkListenerTaskEnd", "Stage ID": 2, "Task Metrics": None},
+    ]
+    log = tmp_path / "log"
+    log.write_text("\n".join(map(json.dumps, rows)))
+    assert M.shuffle_by_round(str(log)) == {"s2:0": {"read": 31, "written": 50, "run_ms": 14}, "s2:1": {"read": 20, "written": 0, "run_ms": 7}}
+    assert [x["longest_ms"] for x in M.shuffle_by_stage(str(log))] == [7, 7, 7]
