@@ -28,6 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linkage_engine.llm import tokens
+from linkage_engine.storage import stash
 
 KEYS = ("source", "lang", "tokenizer_version")
 SUMS = ("documents", "tokens", "bytes")
@@ -163,15 +164,14 @@ def copies(docs: DataFrame) -> DataFrame:
     """(doc_id, key) of every text that a row of a smaller doc_id has; a row without a doc_id is no copy and no original."""
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     rows = docs.select(F.col("doc_id").cast("long"), F.xxhash64(F.col("text").cast("string")).alias("key"), F.sha2(text, 256).alias("digest")).where("doc_id is not null")
-    low = rows.groupBy("digest").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("top")).where("low < top")
+    # A table of its own, so that a digest of very many rows can be split in the join.
+    low = stash(rows.groupBy("digest").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("top")).where("low < top"), "originals")
     return rows.join(low, "digest").where("doc_id > low").select("doc_id", "key").distinct()
 
 
 def rebuild_totals(docs: DataFrame, root: str, tokenizer: str | None = None) -> DataFrame:
     """Whole-table run: all rows are inserted with word counts, exact copies are deleted, the rest is revised to
     the tokenizer's counts; all is sent again after a compaction, which changes nothing."""
-    from linkage_engine.storage import stash
-
     spark = docs.sparkSession
     counted = stash(token_counts(docs, tokenizer), "counts")
     again = stash(copies(docs), "copies")
