@@ -19,6 +19,8 @@ from linkage_engine.plans import splits as X
 from linkage_engine.sources import synthetic, tables
 from linkage_engine.storage import new_path
 
+#: The event types of the given tables, for SQL, whose columns are named in its text.
+_TYPES = ("click", "error", "purchase", "signup", "view")
 QUERIES: dict = {}
 ORACLES: dict = {}
 
@@ -277,7 +279,7 @@ def _members(spark, sf_dir):
     return A.members(rows).select("cluster", F.concat(F.lit("["), F.array_join(F.col("members").cast("array<string>"), ", "), F.lit("]")).alias("members"))
 
 
-@query("usage_matrix", f"SELECT user_id::BIGINT AS user_id, " + ", ".join(f"count(*) FILTER (event_type = '{t}')::BIGINT AS \"{t}\"" for t in W.EVENT_TYPES) + " FROM events GROUP BY 1")
+@query("usage_matrix", f"SELECT user_id::BIGINT AS user_id, " + ", ".join(f"count(*) FILTER (event_type = '{t}')::BIGINT AS \"{t}\"" for t in _TYPES) + " FROM events GROUP BY 1")
 def _usage(spark, sf_dir):
     return W.usage_matrix(tables.load(spark, sf_dir, "events"))
 
@@ -406,14 +408,17 @@ def _distinct(spark, sf_dir):
 
 # Scalar functions
 
-for _m in ("sqeuclidean", "euclidean", "manhattan", "chebyshev", "minkowski:3", "canberra", "cosine", "angular", "correlation"):
+for _m, _weight in {
+    "sqeuclidean": O.SQ, "euclidean": f"sqrt({O.SQ})", "manhattan": O.MANHATTAN, "chebyshev": O.CHEBYSHEV, "minkowski:3": f"pow({O.CUBES}, 1.0::DOUBLE / 3)",
+    "canberra": O.CANBERRA, "cosine": O.COSINE, "angular": O.ANGULAR, "correlation": O.CORRELATION,
+}.items():
 
     def _distance(spark, sf_dir, name=_m):
         p = _points(spark, sf_dir)
         a, b = p.select(F.col("id").alias("u"), F.col("features").alias("fa")), p.select(F.col("id").alias("v"), F.col("features").alias("fb"))
         return a.join(b, F.col("u") < F.col("v")).select("u", "v", P.quantise(dist_expr(F.col("fa"), F.col("fb"), name), 100_000).alias("scaled"))
 
-    query(f"distance_{_m.replace(':', '')}")(_distance)
+    query(f"distance_{_m.replace(':', '')}", O.pairs(O.embeddings(5), _weight, "floor({}::DOUBLE * 100000 + 0.5)::BIGINT AS scaled"))(_distance)
 
 
 @query("block_arithmetic", "SELECT i.range::BIGINT AS i, j.range::BIGINT AS j, (row_number() OVER (ORDER BY i.range, j.range) - 1)::BIGINT AS block, ((row_number() OVER (ORDER BY i.range, j.range) - 1) // 4)::BIGINT AS merged FROM range(12) i JOIN range(12) j ON i.range < j.range")
@@ -430,10 +435,11 @@ def _vector(spark, sf_dir):
     return _points(spark, sf_dir).select("id", text(F.slice(f, 2, 2)).alias("middle"), F.array_min(f).alias("low"), F.array_max(f).alias("high"), F.size(F.filter(f, lambda x: x > 0)).cast("long").alias("positive"), text(F.sort_array(f)).alias("sorted"), F.array_position(f, F.array_max(f)).alias("peak"))
 
 
-@query("sparse_vectors")
+@query("sparse_vectors", "SELECT user_id::BIGINT AS user_id, count(DISTINCT event_type)::BIGINT AS kinds, " + ", ".join(f"count(*) FILTER (event_type = '{k}') AS {k}_n" for k in _TYPES) + " FROM events GROUP BY 1")
 def _sparse(spark, sf_dir):
-    names = list(W.EVENT_TYPES)
-    use = W.usage_matrix(tables.load(spark, sf_dir, "events"))
+    events = tables.load(spark, sf_dir, "events")
+    names = list(W.event_types(events))
+    use = W.usage_matrix(events, tuple(names))
     entries = S.sparse_vector(F.array(*(F.lit(n) for n in names)), F.array(*names))
     rows = use.select("user_id", entries.alias("m")).select("user_id", F.size(F.map_keys("m")).cast("long").alias("kinds"), S.densify(F.col("m"), names).alias("v"))
     return rows.select("user_id", "kinds", *(F.col("v")[i].alias(f"{n}_n") for i, n in enumerate(names)))

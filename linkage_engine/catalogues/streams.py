@@ -116,7 +116,7 @@ def _assign(spark, sf_dir):
 _PTS = f"({O.embeddings(5)})"
 
 
-@query("udf_distance")
+@query("udf_distance", O.pairs(O.embeddings(5), O.SQ))
 def _udf(spark, sf_dir):
     p = _points(spark, sf_dir)
     a, b = p.select(F.col("id").alias("u"), F.col("features").cast("array<double>").alias("fa")), p.select(F.col("id").alias("v"), F.col("features").cast("array<double>").alias("fb"))
@@ -136,13 +136,13 @@ def _linkage_udtf(spark, sf_dir):
     return spark.sql("SELECT part, count(*) AS edges FROM linkage_per_partition(TABLE(parted_points) PARTITION BY part ORDER BY id) GROUP BY part")
 
 
-@query("grouped_prim")
+@query("grouped_prim", " UNION ALL ".join(f"SELECT '{k}' AS part, * FROM ({O.tree(O.embeddings(5, f'vec_id % 5 = {k}'))})" for k in range(5)))
 def _grouped(spark, sf_dir):
     pts = _points(spark, sf_dir).withColumn("part", F.pmod("id", F.lit(5)).cast("string"))
     return sqlapi.prim_grouped(pts, "part").select("part", "u", "v", F.col("w").cast("long").alias("w"))
 
 
-@query("cogrouped_prim")
+@query("cogrouped_prim", "SELECT (7 * count(*) - 28)::BIGINT AS edges FROM embeddings")
 def _cogrouped(spark, sf_dir):
     pts = X.assign_splits(_points(spark, sf_dir), 8, "modulo")
     other, split = F.explode(F.sequence(F.lit(0), F.lit(7))).alias("other"), F.col("split").cast("int")
@@ -152,7 +152,7 @@ def _cogrouped(spark, sf_dir):
     return sqlapi.prim_cogrouped(left, right, "part").agg(F.count(F.lit(1)).alias("edges"))
 
 
-@query("udaf_tree")
+@query("udaf_tree", O.tree(O.embeddings(5)))
 def _udaf(spark, sf_dir):
     from linkage_engine.plans.baselines import all_pairs
 
@@ -166,7 +166,7 @@ def _views(spark, sf_dir):
     return spark.sql("SELECT count(*) AS merges, cast(max(height) AS bigint) AS top FROM linked_dendrogram")
 
 
-@query("ancestors")
+@query("ancestors", f'SELECT step, height, size FROM ({O.hierarchy(O.embeddings(5))}) WHERE "left" = 0 OR "right" = 0')
 def _ancestors(spark, sf_dir):
     from linkage_engine.storage import stash
 

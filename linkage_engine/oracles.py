@@ -51,6 +51,11 @@ def tree(points: str, weight: str = SQ) -> str:
     return walk_cte(points, weight) + " SELECT least(x, p)::BIGINT AS u, greatest(x, p)::BIGINT AS v, w::BIGINT AS w FROM prim"
 
 
+def pairs(points: str, weight: str, finish: str = "{}::BIGINT AS w") -> str:
+    """Every pair with its weight."""
+    return f"WITH p AS MATERIALIZED ({points}) SELECT a.id AS u, b.id AS v, {finish.format('(' + weight + ')')} FROM p a JOIN p b ON a.id < b.id"
+
+
 def scaled_tree(points: str, weight: str, finish: str = "w", scale: int = 1_000_000) -> str:
     """The tree under weights that are no whole numbers, reported as whole multiples of 1 / scale."""
     return walk_cte(points, weight).replace("NULL::BIGINT", "NULL::DOUBLE") + f" SELECT least(x, p)::BIGINT AS u, greatest(x, p)::BIGINT AS v, floor({finish} * {scale} + 0.5)::BIGINT AS w FROM prim"
@@ -133,13 +138,13 @@ def clustered(dims: int, n: int) -> str:
 LINES = "SELECT *, row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey) - 1 AS id FROM lineitem"
 
 
-def lineitem(dims: int, below: int = 150) -> str:
+def lineitem(dims: int) -> str:
     days = lambda c: f"date_diff('day', DATE '1992-01-01', {c}::DATE)"
     five = f"{q('l_quantity')}, floor(l_extendedprice / 100)::BIGINT, {q('l_discount', 100)}, {q('l_tax', 100)}, {days('l_shipdate')}"
     if dims == 5:
-        return f"SELECT id::BIGINT AS id, [{five}] AS f FROM ({LINES}) WHERE l_orderkey < {below}"
+        return f"SELECT id::BIGINT AS id, [{five}] AS f FROM ({LINES})"
     more = f"floor(o_totalprice / 1000)::BIGINT, {days('o_orderdate')}, p_size::BIGINT, floor(p_retailprice)::BIGINT, l_linenumber::BIGINT"
-    return f"SELECT id::BIGINT AS id, [{five}, {more}] AS f FROM ({LINES}) JOIN orders ON o_orderkey = l_orderkey JOIN part ON p_partkey = l_partkey WHERE l_orderkey < {below}"
+    return f"SELECT id::BIGINT AS id, [{five}, {more}] AS f FROM ({LINES}) JOIN orders ON o_orderkey = l_orderkey JOIN part ON p_partkey = l_partkey"
 
 
 PATTERNS = f"""WITH o AS (SELECT o_custkey AS c, count(*) AS n, sum({q('o_totalprice', 100)})::BIGINT AS total, max({q('o_totalprice', 100)}) AS top, date_diff('day', min(o_orderdate)::DATE, max(o_orderdate)::DATE) AS span FROM orders GROUP BY 1),
@@ -147,6 +152,7 @@ l AS (SELECT o_custkey AS c, count(DISTINCT l_partkey) AS parts FROM orders JOIN
 SELECT o.c::BIGINT AS id, [n, total // 100000, top // 100000, coalesce(parts, 0), span // greatest(n - 1, 1)] AS f FROM o LEFT JOIN l USING (c)"""
 USER_VALUES = f"SELECT user_id::BIGINT AS id, list(n ORDER BY part, t) AS f FROM (SELECT u.user_id, k.t, part, CASE WHEN part = 0 THEN count(e.event_type) ELSE coalesce(sum({q('e.value', 100)}), 0)::BIGINT END AS n FROM (SELECT DISTINCT user_id FROM events) u CROSS JOIN (SELECT DISTINCT event_type AS t FROM events) k CROSS JOIN (SELECT unnest([0, 1]) AS part) p LEFT JOIN events e ON e.user_id = u.user_id AND e.event_type = k.t GROUP BY 1, 2, 3) GROUP BY user_id"
 SIGNS = "SELECT vec_id::BIGINT AS id, list_sum(list_transform(range(1, 63), lambda k: CASE WHEN embedding[k] > 0 THEN (1::BIGINT << (k - 1)::INTEGER) ELSE 0 END))::BIGINT AS f FROM embeddings"
+PAGES = "SELECT page_id::BIGINT AS id, list_distinct(string_split(html, ' ')) AS f FROM pages WHERE html IS NOT NULL"
 TALKS = "SELECT conv_id::BIGINT AS id, list_distinct(flatten(list(string_split(text, ' ')))) AS f FROM conversations WHERE text IS NOT NULL GROUP BY conv_id"
 CUSTOMERS = f"SELECT o_custkey::BIGINT AS id, [count(*), sum({q('o_totalprice', 100)})::BIGINT // 100000, max({q('o_totalprice', 100)}) // 100000] AS f FROM orders GROUP BY o_custkey"
 USERS = "SELECT user_id::BIGINT AS id, list(n ORDER BY t) AS f FROM (SELECT u.user_id, k.t, count(e.event_id) AS n FROM (SELECT DISTINCT user_id FROM events) u CROSS JOIN (SELECT DISTINCT event_type AS t FROM events) k LEFT JOIN events e ON e.user_id = u.user_id AND e.event_type = k.t GROUP BY 1, 2) GROUP BY user_id"

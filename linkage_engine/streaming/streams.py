@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQueryListener
@@ -140,7 +142,11 @@ class NearestCluster(StatefulProcessor):
 
 
 def stream_assign(stream: DataFrame, part: str, reach: float, ttl_ms: int | None = None) -> DataFrame:
-    """(part, id, cluster) of a point stream, state by ``part``."""
+    """(part, id, cluster) of a point stream, state by ``part``.
+
+    The processor travels by value: the runner that sets up a streaming query does not see shipped archives.
+    """
+    cloudpickle.register_pickle_by_value(sys.modules[__name__])
     return stream.groupBy(part).transformWithStateInPandas(NearestCluster(reach, ttl_ms), outputStructType="part long, id long, cluster long", outputMode="Append", timeMode="ProcessingTime" if ttl_ms else "None")
 
 

@@ -91,13 +91,9 @@ def conversation_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     return turns.groupBy("id").agg(F.collect_set("word").alias("features"))
 
 
-#: The event types of the stream table.
-EVENT_TYPES = ("cart", "click", "purchase", "refund", "view")
-
-
-def usage_matrix(events: DataFrame, types: tuple[str, ...] = EVENT_TYPES) -> DataFrame:
-    """(user_id, one count per event type)."""
-    return events.groupBy("user_id").pivot("event_type", list(types)).count().na.fill(0)
+def usage_matrix(events: DataFrame, types: tuple[str, ...] | None = None) -> DataFrame:
+    """(user_id, one count per event type); the types that occur, unless they are given."""
+    return events.groupBy("user_id").pivot("event_type", list(types or event_types(events))).count().na.fill(0)
 
 
 def users(spark: SparkSession, sf_dir: str) -> DataFrame:
