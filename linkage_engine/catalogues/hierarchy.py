@@ -220,10 +220,18 @@ def _chaining(spark, sf_dir):
     return A.chaining_share(D.cut_height(_tree(spark, sf_dir), 12000, _points(spark, sf_dir)))
 
 
-@query("cluster_profile", f"WITH c AS ({O.labels(_E5, 12000)}), p AS (SELECT id, unnest(f) AS x, generate_subscripts(f, 1) - 1 AS dim FROM ({_E5})) SELECT cluster, dim::INTEGER AS dim, count(*)::BIGINT AS size, min(x)::BIGINT AS lo, max(x)::BIGINT AS hi, sum(x)::BIGINT AS total FROM p JOIN c USING (id) GROUP BY 1, 2")
+@query("cluster_profile", f"WITH c AS ({O.labels(_E5, 12000)}), p AS (SELECT id, unnest(f) AS x, generate_subscripts(f, 1) - 1 AS dim FROM ({_E5})) SELECT cluster, dim::INTEGER AS dim, count(*)::BIGINT AS size, min(x)::BIGINT AS lo, max(x)::BIGINT AS hi, sum(x)::BIGINT AS total, floor(1000 * (sum(x)::DOUBLE / count(*)) + 0.5)::BIGINT AS centroid FROM p JOIN c USING (id) GROUP BY 1, 2")
 def _profile(spark, sf_dir):
     pts = _points(spark, sf_dir)
-    return A.cluster_profile(pts, D.cut_height(_tree(spark, sf_dir), 12000, pts))
+    found = A.cluster_profile(pts, D.cut_height(_tree(spark, sf_dir), 12000, pts))
+    return found.withColumn("centroid", F.floor(1000 * F.col("centroid") + 0.5).cast("long"))
+
+
+@query("cluster_radius", f"WITH c AS ({O.labels(_E5, 12000)}), p AS (SELECT cluster, id, unnest(f) AS x, generate_subscripts(f, 1) AS dim FROM ({_E5}) JOIN c USING (id)), m AS (SELECT cluster, dim, avg(x) AS c FROM p GROUP BY 1, 2), q AS (SELECT cluster, id, sum((x - c) * (x - c)) AS sq FROM p JOIN m USING (cluster, dim) GROUP BY 1, 2) SELECT cluster, count(*)::BIGINT AS size, floor(1000 * sqrt(max(sq)) + 0.5)::BIGINT AS radius FROM q GROUP BY 1")
+def _radius(spark, sf_dir):
+    pts = _points(spark, sf_dir)
+    found = A.cluster_radius(pts, D.cut_height(_tree(spark, sf_dir), 12000, pts))
+    return found.withColumn("radius", F.floor(1000 * F.col("radius") + 0.5).cast("long"))
 
 
 @query("cluster_members", f"SELECT cluster, list(id ORDER BY id)::VARCHAR AS members FROM ({O.labels(_E5, 12000)}) GROUP BY 1")

@@ -46,16 +46,26 @@ def _extend(spark, sf_dir):
 
 @query("stream_windows", "SELECT user_id::BIGINT AS user_id, epoch_us(time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01'))::BIGINT AS begin, count(*)::BIGINT AS n FROM events GROUP BY 1, 2")
 def _windows(spark, sf_dir):
-    ev = tables.load(spark, sf_dir, "events").select("user_id", "ts")
-    day = F.floor(S.micros("ts") / 86_400_000_000) * 86_400_000_000
-    found = ev.withColumn("begin", day.cast("long"))
-    return found.groupBy("user_id", "begin").agg(F.count(F.lit(1)).alias("n"))
+    found = _counted(spark, sf_dir, "tumbling")
+    return found.select("user_id", F.unix_micros("begin").alias("begin"), "n")
+
+
+def _counted(spark, sf_dir, kind):
+    """(user_id, begin, n) of an event stream that is read in three batches."""
+    root = new_path(spark, "events")
+    ev = tables.load(spark, sf_dir, "events").select("event_id", "ts", "user_id")
+    for i in range(3):
+        ev.where(f"pmod(event_id, 3) = {i}").coalesce(1).write.mode("append").parquet(f"{root}/in")
+    stream = spark.readStream.schema("event_id long, ts timestamp_ntz, user_id long").option("maxFilesPerTrigger", 1).parquet(f"{root}/in")
+    stream = stream.withColumn("ts", F.timestamp_micros(S.micros("ts")))  # whatever the session's zone is
+    used = T.windowed_usage(T.with_event_time(stream, "ts", "3650 days"), kind)
+    T.write_whole(used, f"{root}/out", f"{root}/checkpoint").awaitTermination()
+    return spark.read.schema("user_id long, begin timestamp, n long").parquet(f"{root}/out")
 
 
 def _windowed(kind):
     def run(spark, sf_dir):
-        ev = tables.load(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-        return T.windowed_usage(ev, kind).groupBy("user_id").agg(F.count(F.lit(1)).alias("windows"), F.sum("n").alias("rows"))
+        return _counted(spark, sf_dir, kind).groupBy("user_id").agg(F.count(F.lit(1)).alias("windows"), F.sum("n").alias("rows"))
 
     return run
 

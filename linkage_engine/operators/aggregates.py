@@ -7,9 +7,18 @@ from pyspark.sql import functions as F
 
 
 def cluster_profile(pts: DataFrame, clusters: DataFrame) -> DataFrame:
-    """(cluster, dim, size, lo, hi, total) of every cluster and dimension."""
+    """(cluster, dim, size, lo, hi, total, centroid) of every cluster and dimension."""
     each = pts.join(clusters, "id").select("cluster", F.posexplode("features").alias("dim", "x"))
-    return each.groupBy("cluster", "dim").agg(F.count(F.lit(1)).alias("size"), F.min("x").alias("lo"), F.max("x").alias("hi"), F.sum("x").alias("total"))
+    sums = each.groupBy("cluster", "dim").agg(F.count(F.lit(1)).alias("size"), F.min("x").alias("lo"), F.max("x").alias("hi"), F.sum("x").alias("total"))
+    return sums.withColumn("centroid", F.col("total") / F.col("size"))
+
+
+def cluster_radius(pts: DataFrame, clusters: DataFrame) -> DataFrame:
+    """(cluster, size, radius): the largest distance of a member to the centroid; points stay in rows of one dimension."""
+    each = pts.join(clusters, "id").select("cluster", "id", F.posexplode("features").alias("dim", "x"))
+    middle = each.groupBy("cluster", "dim").agg(F.avg("x").alias("c"))
+    apart = each.join(middle, ["cluster", "dim"]).groupBy("cluster", "id").agg(F.sum((F.col("x") - F.col("c")) * (F.col("x") - F.col("c"))).alias("sq"))
+    return apart.groupBy("cluster").agg(F.count(F.lit(1)).alias("size"), F.sqrt(F.max("sq")).alias("radius"))
 
 
 def vertex_counts(edges: DataFrame, by: str) -> DataFrame:

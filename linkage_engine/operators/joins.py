@@ -53,7 +53,7 @@ def label_points(pts: DataFrame, clusters: DataFrame) -> DataFrame:
     return pts.join(clusters, "id", "left").withColumn("cluster", F.coalesce("cluster", "id"))
 
 
-def asof_label(left: DataFrame, right: DataFrame, key: str, at: str, value: str, salt: int = 1) -> DataFrame:
+def asof_label(left: DataFrame, right: DataFrame, key: str, at: str, value: str) -> DataFrame:
     """Left rows with the latest ``value`` of ``right`` at or before their time, by key.
 
     One sort of both sides together; on equal times the right row counts as earlier.

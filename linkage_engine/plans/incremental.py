@@ -14,13 +14,20 @@ def extend_tree(tree: DataFrame, old: DataFrame, new: DataFrame, *, metric="sqeu
     """Exact tree of old and new points from the old tree.
 
     Only blocks that touch a new point are solved: the new points among themselves, and each
-    old split against them.  Ids must not occur on both sides.
+    old split against each new one.  New points are cut into splits of the size of the old ones, so a block
+    has no more points when many arrive.  Ids must not occur on both sides.
     """
     spark = old.sparkSession
     m = find_metric(metric)
-    cut = splits.assign_splits(old.select("id", "features"), s).unionAll(new.select("id", "features").withColumn("split", F.lit(s)))
-    rows = [(i, "bipartite", 0, i) for i in range(s)] + [(i, "bipartite", 1, s) for i in range(s)] + [(s, "complete", 0, s)]
+    held, came = (df.agg(F.count(F.lit(1))).first()[0] for df in (old, new))
+    t = max(1, -(-came // max(1, -(-held // s))))
+    fresh = splits.assign_splits(new.select("id", "features"), t).withColumn("split", F.col("split") + s)
+    cut = splits.assign_splits(old.select("id", "features"), s).unionAll(fresh)
+    crossed = [(i, j) for i in range(s + t) for j in range(max(i + 1, s), s + t)]
+    rows = [(b, "bipartite", side, x[side]) for b, x in enumerate(crossed) for side in (0, 1)]
+    rows += [(len(crossed) + i // 2, "complete", i % 2, s + i) for i in range(t)]
+    n = len(crossed) + (t + 1) // 2
     table = spark.createDataFrame(rows, "block int, kind string, side int, split int")
-    touched = B.solve_blocks(B.route_points(cut, table, s + 1), m)
-    kept = tree.select(F.lit(s + 1).alias("block"), "u", "v", F.col("w").cast("double").alias("w"))
-    return merge.merge_until_one(touched.unionAll(kept), s + 2, k)
+    touched = B.solve_blocks(B.route_points(cut, table, n), m)
+    kept = tree.select(F.lit(n).alias("block"), "u", "v", F.col("w").cast("double").alias("w"))
+    return merge.merge_until_one(touched.unionAll(kept), n + 1, k)

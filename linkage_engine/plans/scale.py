@@ -11,7 +11,7 @@ from linkage_engine.functions.metrics import metric as find_metric
 from linkage_engine.plans import blocks as B
 from linkage_engine.plans import merge
 from linkage_engine.plans.boruvka import boruvka
-from linkage_engine.plans.splits import block_count
+from linkage_engine.plans.splits import block_count, ranked
 from linkage_engine.storage import stash
 
 
@@ -132,9 +132,9 @@ def linkage_below(pts: DataFrame, h: float, metric: str = "sqeuclidean") -> Data
     return boruvka(grid_pairs(apart, h, metric)).unionAll(zero) if h else zero
 
 
-def candidate_graph(pts: DataFrame, k: int = 8, tables: int = 8, cells: int = 64, seed: int = 5, dims: int | None = None) -> DataFrame:
-    """Candidate edges by random projections: points are sorted along each direction inside quantile
-    cells and linked to the next ``k``; the ends of neighbouring cells are linked too."""
+def candidate_graph(pts: DataFrame, k: int = 8, tables: int = 8, cell_rows: int = 4096, seed: int = 5, dims: int | None = None) -> DataFrame:
+    """Candidate edges by random projections: points are ranked along each direction, cut into cells of
+    ``cell_rows`` and linked to the next ``k`` of their cell; the ends of neighbouring cells are linked too."""
     dims = dims or pts.agg(F.min(F.size("features")).alias("d")).first()["d"] or 1
     rng = np.random.default_rng(seed)
     out = None
@@ -142,11 +142,8 @@ def candidate_graph(pts: DataFrame, k: int = 8, tables: int = 8, cells: int = 64
         axis = F.array(*(F.lit(float(x)) for x in rng.normal(size=dims)))
         proj = F.aggregate(F.zip_with("features", axis, lambda x, a: x.cast("double") * a), F.lit(0.0), lambda s, x: s + x)
         along = pts.select("id", "features", proj.alias("p"))
-        cuts = along.approxQuantile("p", [i / cells for i in range(1, cells)], 0.001)
-        cell = F.lit(0)
-        for q in sorted(set(cuts)):
-            cell = cell + (F.col("p") > q).cast("int")
-        along = stash(along.withColumn("cell", cell), "projected")
+        placed = ranked(along, [F.col("p"), F.col("id")])
+        along = stash(placed.select("id", "features", "p", F.floor(F.col("_rank") / cell_rows).alias("cell")), "projected")
         w = Window.partitionBy("cell").orderBy("p", "id")
         ahead = F.array(*(F.struct(F.lead("id", j).over(w).alias("id"), F.lead("features", j).over(w).alias("f")) for j in range(1, k + 1)))
         links = along.select("id", "features", ahead.alias("ahead")).select("id", "features", F.explode("ahead").alias("n")).where("n.id is not null").select("id", "features", F.col("n.id").alias("b"), F.col("n.f").alias("fb"))

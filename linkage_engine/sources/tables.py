@@ -57,11 +57,14 @@ def read_edges(spark: SparkSession, path: str) -> DataFrame:
     return spark.read.parquet(path).select(F.col("u").cast("long"), F.col("v").cast("long"), F.col("w").cast("double"))
 
 
-def as_views(result, prefix: str = "") -> list[str]:
-    """Temporary views of a result: the tree and the dendrogram."""
+def as_views(result, prefix: str = "", height: float | None = None) -> list[str]:
+    """Temporary views of a result: the tree, the dendrogram, and with a height the clusters there."""
     names = [f"{prefix}mst", f"{prefix}dendrogram"]
     result.mst.createOrReplaceTempView(names[0])
     result.dendrogram().createOrReplaceTempView(names[1])
+    if height is not None:
+        names.append(f"{prefix}clusters")
+        result.cut_height(height).createOrReplaceTempView(names[2])
     return names
 
 

@@ -15,6 +15,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, St
 from linkage_engine.api import single_linkage
 from linkage_engine.plans.incremental import extend_tree
 from linkage_engine.schema import EDGES, POINTS
+from linkage_engine.storage import _delete
 
 
 def _exists(spark: SparkSession, path: str) -> bool:
@@ -25,8 +26,9 @@ def _exists(spark: SparkSession, path: str) -> bool:
 class StreamedTree:
     """Tree of all points seen, kept as numbered states in a folder.
 
-    A micro-batch reads state n, writes state n + 1 and then its marker; a batch that is
-    run again writes the same state anew, so nothing is applied twice.
+    A micro-batch reads the tree of state n and the points of all states so far, writes its own new points and the
+    tree as state n + 1 and then its marker; a batch that is run again writes the same state anew, so nothing is
+    applied twice.  Points are written once; a tree goes when the next but one is there.
     """
 
     def __init__(self, spark: SparkSession, root: str, metric: str = "sqeuclidean", splits: int = 4):
@@ -41,8 +43,8 @@ class StreamedTree:
             batch -= 1
         if batch < 0:
             return self.spark.createDataFrame([], POINTS), self.spark.createDataFrame([], EDGES)
-        path = self._state(batch)
-        return self.spark.read.schema(POINTS).parquet(f"{path}/points"), self.spark.read.schema(EDGES).parquet(f"{path}/tree")
+        every = [p for p in (f"{self._state(b)}/points" for b in range(batch + 1)) if _exists(self.spark, p)]
+        return self.spark.read.schema(POINTS).parquet(*every), self.spark.read.schema(EDGES).parquet(f"{self._state(batch)}/tree")
 
     def apply(self, batch: DataFrame, batch_id: int) -> None:
         """Extend the tree by the points of a batch; ids already seen are left out."""
@@ -53,9 +55,11 @@ class StreamedTree:
             grown = extend_tree(tree, old, new, metric=self.metric, s=self.splits)
         else:
             grown = single_linkage(new, metric=self.metric, splits=self.splits, allow_quadratic=True).mst
-        old.unionByName(new).write.mode("overwrite").parquet(f"{path}/points")
+        new.write.mode("overwrite").parquet(f"{path}/points")
         grown.write.mode("overwrite").parquet(f"{path}/tree")
         new.unpersist()
+        if batch_id >= 2:
+            _delete(self.spark, f"{self._state(batch_id - 2)}/tree")
 
     def latest(self) -> DataFrame:
         where = self.spark._jvm.org.apache.hadoop.fs.Path(self.root)
@@ -82,6 +86,15 @@ def with_event_time(df: DataFrame, column: str = "ts", delay: str = "1 hour") ->
     return df.withColumn(column, F.col(column).cast("timestamp")).withWatermark(column, delay)
 
 
+def write_whole(stream: DataFrame, path: str, checkpoint: str):
+    """Keep the whole result of an aggregated stream in one folder, written anew by each batch."""
+
+    def put(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(path)
+
+    return stream.writeStream.outputMode("complete").foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
 def windowed_usage(df: DataFrame, kind: str = "tumbling", column: str = "ts", size: str = "1 day", slide: str = "6 hours", gap: str = "30 minutes") -> DataFrame:
     """(user_id, begin, n) by tumbling, sliding or session windows; batch or stream."""
     w = {"tumbling": lambda: F.window(column, size), "sliding": lambda: F.window(column, size, slide), "session": lambda: F.session_window(column, gap)}[kind]()

@@ -192,3 +192,63 @@ def test_shuffle_bytes_by_round(tmp_path):
     log.write_text("\n".join(map(json.dumps, rows)))
     assert M.shuffle_by_round(str(log)) == {"s2:0": {"read": 31, "written": 50, "run_ms": 14}, "s2:1": {"read": 20, "written": 0, "run_ms": 7}}
     assert [x["longest_ms"] for x in M.shuffle_by_stage(str(log))] == [7, 7, 7]
+
+
+def test_new_points_are_cut_like_old_ones(spark):
+    rnd = random.Random(6)
+    pts = spark.createDataFrame([(i, [float(rnd.randrange(90)), float(rnd.randrange(90))]) for i in range(130)], "id long, features array<double>")
+    want = sorted(map(tuple, single_linkage(pts, splits=3, allow_quadratic=True).mst.collect()))
+    for cut in (10, 60, 129):
+        old, new = pts.where(f"id < {cut}"), pts.where(f"id >= {cut}")
+        tree = single_linkage(old, splits=2, allow_quadratic=True).mst
+        assert sorted(map(tuple, extend_tree(tree, old, new, s=2).collect())) == want
+
+
+def test_stashed_tables_can_be_swept(spark, tmp_path):
+    from linkage_engine import storage
+
+    a, b = storage.stash(spark.range(3), "one"), storage.stash(spark.range(4), "two")
+    storage.discard(a)
+    assert b.count() == 4 and b._stash_path in storage._stashed[spark.sparkContext.applicationId]
+    some = storage._stashed[spark.sparkContext.applicationId]
+    storage._stashed[spark.sparkContext.applicationId] = {b._stash_path}
+    assert storage.sweep(spark) == 1 and storage.sweep(spark) == 0
+    storage._stashed[spark.sparkContext.applicationId] = some - {a._stash_path, b._stash_path}
+
+
+def test_a_cluster_without_a_shared_folder_is_refused():
+    from linkage_engine import storage
+
+    class Conf:
+        def __init__(self, own):
+            self.own = own
+
+        def get(self, key, default=None):
+            return self.own.get(key, default)
+
+        def contains(self, key):
+            return key in self.own
+
+    class Session:
+        def __init__(self, **own):
+            self.conf = Conf({k.replace("_", "."): v for k, v in own.items()})
+            self.sparkContext = self
+
+        def getConf(self):
+            return self.conf
+
+    assert storage.scratch_root(Session(spark_master="yarn", spark_checkpoint_dir="hdfs://x/y/")) == "hdfs://x/y"
+    assert storage.scratch_root(Session(spark_master="yarn", spark_sql_warehouse_dir="s3a://x/w")) == "s3a://x/w/_scratch"
+    with pytest.raises(ValueError):
+        storage.scratch_root(Session(spark_master="yarn"))
+
+
+def test_views_of_clusters(spark):
+    pts = spark.createDataFrame([(i, [float(i * i)]) for i in range(6)], "id long, features array<double>")
+    names = tables.as_views(single_linkage(pts, splits=2, allow_quadratic=True), "seen_", height=9.0)
+    assert names[2] == "seen_clusters" and spark.sql("SELECT count(DISTINCT cluster) AS n FROM seen_clusters").first()["n"] == 4
+
+
+def test_cophenetic_correlation(spark):
+    a = spark.createDataFrame([(0, 1, 1.0), (0, 2, 4.0), (1, 2, 4.0)], "a long, b long, height double")
+    assert abs(M.cophenetic_correlation(a, a.withColumn("height", F.col("height") * 2 + 1)) - 1) < 1e-12
