@@ -295,7 +295,7 @@ class Classifier:
         self.net, self.thresholds, self.constant = net, thresholds, constant
 
     @classmethod
-    def fit(cls, texts: list[str], y: np.ndarray, epochs: int = 4, steps: int = 200, batch: int = 48, least: int = 12, seed: int = 11) -> "Classifier":
+    def fit(cls, texts: list[str] | pa.Array, y: np.ndarray, epochs: int = 4, steps: int = 200, batch: int = 48, least: int = 12, seed: int = 11) -> "Classifier":
         y = np.asarray(y, dtype=np.float32)
         if not len(y) or y.min() == y.max():
             return cls(None, {}, float(len(y) > 0 and y.max()))
@@ -304,7 +304,7 @@ class Classifier:
         part = np.zeros(len(y), dtype=bool)
         for v in (0, 1):  # a fifth of either class calibrates
             part[order[y[order] == v][::5]] = True
-        net, every = Net(seed), Text(pa.array(texts, pa.large_string()))
+        net, every = Net(seed), Text(texts if isinstance(texts, pa.Array) else pa.array(texts, pa.large_string()))
         train = np.flatnonzero(~part)
         weight = np.where(y == 1, len(train) / (2 * max(y[train].sum(), 1)), len(train) / (2 * max((1 - y[train]).sum(), 1))).astype(np.float32)
         net.begin_with(every.subset(train), y[train])
@@ -344,10 +344,16 @@ def train(docs: DataFrame, labels: DataFrame, toxic_rows: int = 1500, clean_rows
     known = labels.where("toxic is not null and doc_id is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").alias("toxic"))
     known = known.where(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 != 1).withColumn("h", F.xxhash64("doc_id"))
     some = lambda v, n: known.where(F.col("toxic") == v).orderBy("h", "doc_id").limit(n)
+    from linkage_engine.llm.words import give_back
+
     picked = some(1, toxic_rows).unionAll(some(0, clean_rows)).select("doc_id", "toxic")
     rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).join(F.broadcast(picked), "doc_id").select("doc_id", "text", "toxic").toArrow()
     rows = rows.sort_by([("doc_id", "ascending"), ("text", "ascending")])
-    return Classifier.fit(rows["text"].to_pylist(), np.asarray(rows["toxic"]))
+    texts, y = rows["text"].combine_chunks(), np.asarray(rows["toxic"])
+    del rows
+    model = Classifier.fit(texts, y)
+    give_back()
+    return model
 
 
 def score(docs: DataFrame, model: Classifier) -> DataFrame:
