@@ -1,7 +1,8 @@
 """Token ids of whole texts by a public tokenizer, each different word encoded once.
 
-The tokenizer drops white space and never joins pieces across it, so a text's ids are
-those of its words in order.  Words are looked up in a cache of the worker process; its
+The tokenizer must lower-case ASCII, drop white space and never join pieces across it or before closing
+punctuation, so that a text's ids are those of its words in order; ``word_ids`` holds that against
+probe texts and refuses another tokenizer.  Words are looked up in a cache of the worker process; its
 bound is ``CACHE_WORDS`` and it is emptied when it is full.
 """
 
@@ -39,6 +40,8 @@ class WordIds:
 
         self.tok = Tokenizer.from_file(path)
         self.mark = self.tok.token_to_id("<|endoftext|>")
+        if self.tok.encode("word<|endoftext|>word<|endoftext|>", add_special_tokens=False).ids.count(self.mark) != 2:
+            raise ValueError(f"{path}: words are encoded between <|endoftext|> marks, which it does not have")
         self.clear()
 
     def clear(self) -> None:
@@ -105,9 +108,22 @@ class WordIds:
         return first.reshape(2, -1), count.reshape(2, -1), self.ids
 
 
+#: Texts on which the ids by words must be the tokenizer's own.
+PROBES = (
+    "Hello, World!! It's 12a; don't STOP... (x) [y]", "É naïve   café ÀÖ ß œuvre\tx\x0by\r\nz", "a.b,c d;e f: g? h! i", "\U0001f600 mixed-case CamelCase snake_case 3.14 1,000",
+    "word", "WORD", " word ", "word.", "word .", "words,words", "...", "!?", "<|x|>",
+)
+
+
 def word_ids(path: str) -> WordIds:
+    """The cache of a tokenizer; one that words alone cannot stand for is refused."""
     if path not in _caches:
-        _caches[path] = WordIds(path)
+        cache = _caches[path] = WordIds(path)
+        ids, off = Encoded(pa.array(PROBES, pa.large_string()), path).ids()
+        for k, text in enumerate(PROBES):
+            if ids[off[k] : off[k + 1]].tolist() != cache.tok.encode(text, add_special_tokens=False).ids:
+                del _caches[path]
+                raise ValueError(f"{path}: {text!r} has other ids than its words; only tokenizers that work word by word can be used")
     return _caches[path]
 
 

@@ -489,5 +489,63 @@ def test_sharding_as_the_query_does(spark, tmp_path, docs, rows):
     assert {(r["law"], r["map_version"], r["grown_shard"]) for r in got} == {("bytes", 1, None)}
 
 
+ODD = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def _counts(docs):
+    """Rows that each operator returns, by name."""
+    clean = toxicity.Classifier(None, {}, 0.0)
+    return {
+        "pieces": packing.pack(docs).where("start = 0").count(),
+        "windows": substrings.drop_repeats(docs).count(), "toxicity": toxicity.score(docs, clean).count(), "simhash": simhash.near_duplicates(docs).count(), "near": simhash.near_copies(docs).count(),
+        "mixed": mixing.mix(docs)[0].where("epoch = 1").count(), "lines": lines.line_report(docs).count(), "tokens": rollups.token_counts(docs).count(), "media": media.read_back(media.store(docs)).count(), "shards": sharding.shard_documents(docs)[0].count(),
+    }
+
+
+def test_rows_without_an_id(spark):
+    text = "\n".join(" ".join(f"w{i}q{j}" for i in range(30)) for j in range(3))
+    data = [(None, text, None, None, None), (None, text, None, None, None), (None, None, None, None, None), (1, text, None, "s", None), (2, text, "en", "s", 5), (3, "", None, None, 0)]
+    docs = spark.createDataFrame(data, ODD)
+    assert set(_counts(docs).values()) == {6}
+    kept = {(r["doc_id"], r["n_removed"]) for r in substrings.drop_repeats(docs).collect()}
+    assert kept == {(None, 0), (1, 0), (2, 90), (3, 0)}
+    assert {(r["doc_id"], r["n_removed"]) for r in lines.line_report(docs).collect()} == {(None, 0), (1, 0), (2, 3), (3, 0)}
+    ids = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(docs).collect()}
+    assert ids[1] == ids[2] == 1
+    stays = [r["doc_id"] for r in simhash.keep_one(docs).collect()]
+    assert sorted(x for x in stays if x is not None) == [1, 3]
+    vec = spark.createDataFrame([(None, [1.0, 0.0]), (0, [1.0, 0.0]), (1, [0.0, 1.0])], "vec_id long, embedding array<double>")
+    assert [tuple(r)[:3] for r in vectors.search(vec).collect()] == [(0, 1, 1)]
+    assert rollups.rebuild_totals(docs, new_path(spark, "rollup")).agg(F.sum("documents")).first()[0] == 5
+
+
+def test_one_very_long_text(spark):
+    rnd = random.Random(9)
+    long = "\n".join(" ".join("".join(rnd.choices("abcdefghij", k=6)) for _ in range(12)) for _ in range(15_000))
+    part = "\n".join(long.split("\n")[7000:7010])
+    docs = spark.createDataFrame([(1, long, "en", "s", len(long)), (2, f"own words\n{part}", "en", "t", 0), (3, long, "en", "s", 0)], ODD)
+    assert set(_counts(docs).values()) == {3}
+    assert {r["doc_id"]: (r["n_lines"], r["n_removed"]) for r in lines.line_report(docs).collect()} == {1: (15_000, 0), 2: (11, 10), 3: (15_000, 15_000)}
+    assert {r["doc_id"]: (r["n_words"], r["n_removed"]) for r in substrings.drop_repeats(docs).collect()} == {1: (180_000, 0), 2: (122, 120), 3: (180_000, 180_000)}
+    assert {r["doc_id"]: r["component_id"] for r in simhash.near_copies(docs).collect()} == {1: 1, 2: 2, 3: 1}
+    pieces = packing.pack(docs).where("doc_id = 1").orderBy("start").collect()
+    assert [r["start"] + r["length"] for r in pieces[:-1]] == [r["start"] for r in pieces[1:]] and pieces[-1]["start"] + pieces[-1]["length"] == pieces[0]["doc_tokens"]
+
+
+def test_a_tokenizer_that_joins_words_is_refused(tmp_path):
+    from tokenizers import Tokenizer, models, pre_tokenizers
+
+    tok = Tokenizer(models.WordLevel({"word": 0, "?": 1, "<|endoftext|>": 2}, unk_token="?"))
+    tok.pre_tokenizer = pre_tokenizers.CharDelimiterSplit(",")
+    tok.save(f"{tmp_path}/t.json")
+    with pytest.raises(ValueError, match="does not have"):
+        tokens.word_ids(f"{tmp_path}/t.json")
+    tok.add_special_tokens(["<|endoftext|>"])
+    tok.save(f"{tmp_path}/u.json")
+    with pytest.raises(ValueError, match="word by word"):
+        tokens.word_ids(f"{tmp_path}/u.json")
+    tokens.word_ids(tokens.default_path())
+
+
 def test_registry():
     assert [f"op{n}_" for n in range(1, 11)] == sorted((name.split("_")[0] + "_" for name in queries.QUERIES), key=lambda s: int(s[2:-1]))
