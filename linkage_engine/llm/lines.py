@@ -283,14 +283,16 @@ def marks(docs: DataFrame, step: int = 16) -> DataFrame:
     held = stash(_holdings(classes), "line-holders")
     lines = held.where("ks is not null")
     owners = held.groupBy("h").agg(F.min(F.struct("first", "sig", "len", "lines")).alias("own"), F.max("first").alias("top"), F.count(F.lit(1)).alias("n")).where("own.first < top")
-    met = stash(held.join(owners.drop("top"), "h").where("own.first < first"), "later-holders")
+    # A table of its own, so that a line of very many vertices can be split in the next join.
+    owners = stash(owners.drop("top"), "line-owners")
+    met = stash(held.join(owners, "h").where("own.first < first"), "later-holders")
     side = [F.col(c).alias(f"d_{c}") for c in ("first", "len", "lines")]
     pairs = met.select(F.col("own.sig").alias("e"), F.col("own.len").alias("e_len"), F.col("own.lines").alias("e_lines"), F.col("sig").alias("d"), *side).distinct()
     tried = stash(pairs, "line-pairs")
     found = [_aligned(tried, lines)]
     opened = met.where("ks is not null").select(F.col("sig").alias("d"), *side, "h", "n", F.explode("ks").alias("k"))
     left = stash(opened.join(found[0], ["d", "k"], "left_anti"), "unmarked-lines")
-    old, limit = [table, classes, held, met, tried, left], 4
+    old, limit = [table, classes, held, owners, met, tried, left], 4
     top = left.agg(F.max("n")).first()[0]
     while top:
         lot = left.select("h", "n").distinct()
