@@ -73,47 +73,63 @@ def _angular(x, many):
     return np.arccos(np.clip(1 - _cosine(x, many), -1, 1)) / np.pi
 
 
+#: Characters of the texts that one pass of ``edit_distances`` holds side by side.
+SIDE_BY_SIDE = 1 << 20
+
+
+def edit_distances(x: str, others: list[str]) -> np.ndarray:
+    """Levenshtein distances in characters from one text to many.
+
+    A row of every table is two sets of bits, steps up and steps down along the other text; the rows of all tables
+    lie in one number, a free bit between them takes what an addition carries over.
+    """
+    out, at = np.empty(len(others), dtype=np.int64), 0
+    while at < len(others):
+        end, held = at, 0
+        while end < len(others) and (end == at or held + len(others[end]) < SIDE_BY_SIDE):
+            held += len(others[end]) + 1
+            end += 1
+        size = np.fromiter(map(len, others[at:end]), dtype=np.int64, count=end - at)
+        stop = np.cumsum(size + 1) - 1  # the free bits
+        codes = np.zeros(held, dtype=np.uint32)
+        inside = np.ones(held, dtype=bool)
+        inside[stop] = False
+        codes[inside] = np.frombuffer("".join(others[at:end]).encode("utf-32-le"), dtype=np.uint32)
+        number = lambda bits: int.from_bytes(np.packbits(bits, bitorder="little").tobytes(), "little")
+        first = np.zeros(held, dtype=bool)
+        first[(stop - size)[size > 0]] = True
+        places = {c: number(inside & (codes == ord(c))) for c in set(x)}
+        full, low = number(inside), number(first)
+        up, down = full, 0
+        for c in x:
+            same = places[c]
+            across = (((same & up) + up) ^ up) | same
+            grow = down | (full ^ ((across | up) & full))
+            fall = up & across
+            same |= down
+            grow = ((grow << 1) | low) & full
+            up = ((fall << 1) & full) | (full ^ ((same | grow) & full))
+            down = grow & same
+        net = np.zeros(held + 1, dtype=np.int64)
+        for value, sign in ((up, 1), (down, -1)):
+            bits = np.unpackbits(np.frombuffer(value.to_bytes(-(-held // 8), "little"), dtype=np.uint8), bitorder="little")[:held]
+            net[1:] += sign * np.cumsum(bits, dtype=np.int64)
+        out[at:end] = len(x) + net[stop] - net[stop - size]
+        at = end
+    return out
+
+
 def edit_distance(a: str, b: str) -> int:
-    """Levenshtein distance in characters: one row of the table is two bit sets as wide as the longer text."""
-    if len(a) > len(b):
-        a, b = b, a
-    start, stop = 0, len(a)
-    while start < stop and a[start] == b[start]:
-        start += 1
-    while stop > start and a[stop - 1] == b[stop - 1 + len(b) - len(a)]:
-        stop -= 1
-    a, b = a[start:stop], b[start : stop + len(b) - len(a)]
-    if not a:
-        return len(b)
-    codes = np.frombuffer(b.encode("utf-32-le"), dtype=np.uint32)
-    places = {c: int.from_bytes(np.packbits(codes == ord(c), bitorder="little").tobytes(), "little") for c in set(a)}
-    full, top = (1 << len(b)) - 1, 1 << (len(b) - 1)
-    up, down, score = full, 0, len(b)
-    for c in a:
-        same = places[c]
-        across = (((same & up) + up) ^ up) | same
-        same |= down
-        grow = (down | ~(across | up)) & full
-        fall = up & across
-        if grow & top:
-            score += 1
-        elif fall & top:
-            score -= 1
-        grow = (grow << 1) | 1
-        up = ((fall << 1) | ~(same | grow)) & full
-        down = grow & same & full
-    return score
+    return int(edit_distances(a, [b])[0])
 
 
 def _levenshtein(x, many, known=None):
     out = np.full(many.shape[1], np.inf)
-    if known is None:
-        live = range(many.shape[1])
-    else:
-        size = np.fromiter((len(y) for y in many[0]), dtype=np.int64, count=many.shape[1])
-        live = np.flatnonzero(np.abs(size - len(x[0])) <= known).tolist()
-    for k in live:
-        out[k] = edit_distance(x[0], many[0][k])
+    live = np.arange(many.shape[1])
+    if known is not None:
+        size = np.fromiter(map(len, many[0]), dtype=np.int64, count=many.shape[1])
+        live = np.flatnonzero(np.abs(size - len(x[0])) <= known)
+    out[live] = edit_distances(x[0], [many[0][k] for k in live])
     return out
 
 
