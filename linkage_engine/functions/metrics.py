@@ -146,7 +146,8 @@ def _jaccard_ppm(x, many, known=None):
     else:
         size = np.fromiter(map(len, sets), dtype=np.int64, count=len(sets))
         low, high = np.minimum(size, len(a)), np.maximum(size, len(a))
-        live = np.flatnonzero(1_000_000 - 1_000_000 * low // np.maximum(high, 1) <= known).tolist()
+        least = np.where(high > 0, 1_000_000 - 1_000_000 * low // np.maximum(high, 1), 0)  # two empty sets are alike
+        live = np.flatnonzero(least <= known).tolist()
     for k in live:
         both = len(a & sets[k])
         union = len(a) + len(sets[k]) - both

@@ -2,10 +2,12 @@
 
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from linkage_engine.api import single_linkage
+from linkage_engine.functions import metrics
 from linkage_engine.functions.metrics import edit_distance
 from linkage_engine.plans import dendrogram as D
 from linkage_engine.plans.scale import linkage_below
@@ -74,6 +76,32 @@ def test_edit_distance():
         assert edit_distance(a, b) == row[-1]
 
 
+@pytest.mark.parametrize("side", [1, 60, 1 << 20])
+def test_edit_distances_side_by_side(monkeypatch, side):
+    monkeypatch.setattr(metrics, "SIDE_BY_SIDE", side)
+    rnd = random.Random(4)
+    text = lambda: "".join(rnd.choices("ab\u00e9 ", k=rnd.randrange(0, 40)))
+    for _ in range(60):
+        x, others = text(), [text() for _ in range(rnd.randrange(0, 12))]
+        assert metrics.edit_distances(x, others).tolist() == [edit_distance(x, y) for y in others]
+        many = np.empty((1, len(others)), dtype=object)
+        many[0, :] = others
+        known = np.array([rnd.randrange(60) for _ in others], dtype=float)
+        got, want = metrics.METRICS["levenshtein"].kernel((x,), many, known), metrics.METRICS["levenshtein"].kernel((x,), many)
+        assert all(g == w or (np.isinf(g) and w > k) for g, w, k in zip(got, want, known))
+
+
+def test_jaccard_skips_only_what_is_ruled_out():
+    rnd = random.Random(4)
+    for _ in range(100):
+        sets = [frozenset(rnd.sample(range(30), rnd.randrange(0, 20))) for _ in range(9)]
+        many = np.empty((1, 8), dtype=object)
+        many[0, :] = sets[1:]
+        known = np.array([rnd.randrange(1_000_001) for _ in range(8)], dtype=float)
+        got, want = metrics.METRICS["jaccard_ppm"].kernel((sets[0],), many, known), metrics.METRICS["jaccard_ppm"].kernel((sets[0],), many)
+        assert all(g == w or (np.isinf(g) and w > k) for g, w, k in zip(got, want, known))
+
+
 def test_merge_factor_is_chosen_for_the_points_there_are(spark):
     pts = spark.range(3000).select("id", F.array(F.col("id").cast("double")).alias("features"))
     r = single_linkage(pts, splits=8, allow_quadratic=True, k_merge=None, cores=8)
