@@ -2,8 +2,8 @@
 
 Words are hashed to fixed random directions, so that the sum over a text is a hashed
 document vector projected to a few dimensions; its angles are cut to a grid and the grid
-cell gets its Hilbert key.  Texts are range-partitioned and sorted by that key, and each
-partition's tokens are laid along the curve into sequences of a fixed length, a
+cell gets its Hilbert key.  Texts are range-partitioned by that key (cuts come from a sample, equal
+keys are cut by doc_id) and sorted by it, and each partition's tokens are laid along the curve into sequences of a fixed length, a
 document being cut where a sequence is full.  What is left at the end of a partition becomes
 sequences whose lengths are powers of two, so no sequence needs padding.
 
@@ -60,8 +60,34 @@ def hilbert_keys(cells: np.ndarray, bits: int) -> np.ndarray:
     return key
 
 
-def curve_keys(docs: DataFrame, dims: int = 4, bits: int = 12) -> DataFrame:
-    """(doc_id, text, curve_key) of every row."""
+class Cuts:
+    """Places along the curve at which its ranges begin, as (key, doc_id) in rising order."""
+
+    def __init__(self, found: list[tuple[int, int]]):
+        self.key, self.doc = (np.array([x[i] for x in found], dtype=np.int64) for i in (0, 1))
+
+    def part(self, key: np.ndarray, doc: np.ndarray) -> np.ndarray:
+        """Range of each (key, doc_id): the number of cuts up to it."""
+        low, high = np.searchsorted(self.key, key, "left"), np.searchsorted(self.key, key, "right")
+        for r in np.flatnonzero(low < high):  # equal keys are cut by doc_id
+            low[r] += np.searchsorted(self.doc[low[r] : high[r]], doc[r], "right")
+        return low.astype(np.int32)
+
+
+def curve_cuts(docs: DataFrame, parts: int, dims: int = 4, bits: int = 12, each: int = 200) -> Cuts:
+    """Cuts into ``parts`` ranges of about as many rows, from a sample of about ``each`` rows a range: keys of all rows are
+    made once, when rows are sent, and not a second time to find the cuts.  The sample moves cuts only; every row is placed."""
+    of = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
+    share = max(1, docs.count() // (parts * each))
+    some = curve_keys(of.where(F.rand(17) < 1 / share), dims, bits)
+    low = np.iinfo(np.int64).min
+    seen = sorted((r["curve_key"], low if r["doc_id"] is None else r["doc_id"]) for r in some.select("curve_key", "doc_id").collect())
+    return Cuts(sorted({seen[len(seen) * p // parts] for p in range(1, parts)}) if seen else [])
+
+
+def curve_keys(docs: DataFrame, dims: int = 4, bits: int = 12, cuts: Cuts | None = None) -> DataFrame:
+    """(doc_id, text, curve_key) of every row, and its range between ``cuts``."""
+    schema = "doc_id long, text string, curve_key long" + ", range int" * (cuts is not None)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from linkage_engine.llm.words import Words, mix, slices, word_hashes
@@ -79,12 +105,15 @@ def curve_keys(docs: DataFrame, dims: int = 4, bits: int = 12) -> DataFrame:
                 unit = np.divide(v, norm, out=np.zeros_like(v), where=norm > 0)
                 cell = np.minimum((unit + 1) * (1 << (bits - 1)), (1 << bits) - 1).astype(np.uint64)
                 key = np.where(norm[:, 0] > 0, hilbert_keys(cell, bits), np.uint64(0))
-                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(key.astype(np.int64))], names=["doc_id", "text", "curve_key"])
+                cols = [batch.column(0), batch.column(1), pa.array(key.astype(np.int64))]
+                if cuts is not None:
+                    cols.append(pa.array(cuts.part(key.astype(np.int64), np.asarray(batch.column(0).fill_null(np.iinfo(np.int64).min)))))
+                yield pa.RecordBatch.from_arrays(cols, names=[f.split()[0] for f in schema.split(", ")])
 
     if bits * dims > 62:
         raise ValueError("bits * dims must be 62 or less")
     base = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    return base.mapInArrow(scan, "doc_id long, text string, curve_key long")
+    return base.mapInArrow(scan, schema)
 
 
 def _binary_tail(left: int) -> list[int]:
@@ -94,10 +123,11 @@ def _binary_tail(left: int) -> list[int]:
 def pack(docs: DataFrame, length: int = 2048, end_id: int = 1, tokenizer: str | None = None, dims: int = 4, bits: int = 12, partitions: int | None = None) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, curve_key."""
     path = tokenizer or tokens.default_path()
-    keyed = curve_keys(docs, dims, bits)
+    parts = partitions or int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    keyed = curve_keys(docs, dims, bits, curve_cuts(docs, parts, dims, bits))
     order = [F.col("curve_key"), F.col("doc_id")]
-    ranged = (keyed.repartitionByRange(partitions, *order) if partitions else keyed.repartitionByRange(*order)).sortWithinPartitions(*order)
-    ranged = ranged.withColumn("part", F.spark_partition_id().cast("long"))
+    ranged = keyed.repartitionById(parts, "range").sortWithinPartitions(*order)
+    ranged = ranged.select("doc_id", "text", "curve_key", F.spark_partition_id().cast("long").alias("part"))
 
     def lay(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from linkage_engine.llm.words import slices

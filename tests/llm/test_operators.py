@@ -79,6 +79,21 @@ def test_packing(docs, empty, rows):
     assert packing.pack(empty).count() == 0
 
 
+def test_ranges_follow_the_curve(spark):
+    """One key that most rows share is cut by doc_id; ranges never overlap, and none has far more rows than another."""
+    data = [(i, "the same words" if i % 3 else f"own {i} words {i * i}") for i in range(3000)] + [(None, "x y")]
+    docs = spark.createDataFrame(data, "doc_id long, text string").repartition(4)
+    cuts = packing.curve_cuts(docs, 8)
+    rows = packing.curve_keys(docs, cuts=cuts).collect()
+    spans = {}
+    for r in rows:
+        spans.setdefault(r["range"], []).append((r["curve_key"], -1 if r["doc_id"] is None else r["doc_id"]))
+    assert len(rows) == 3001 and len(spans) == 8 and max(map(len, spans.values())) < 3 * 3001 / 8
+    assert all(max(spans[p]) < min(spans[p + 1]) for p in range(7))
+    pieces = packing.pack(docs, length=16, partitions=8).collect()
+    assert sum(r["start"] == 0 for r in pieces) == 3001 and sum(r["length"] for r in pieces) == sum(r["doc_tokens"] for r in pieces if r["start"] == 0)
+
+
 def test_hilbert_keys_are_a_path():
     side = 8
     cells = np.array([(x, y, z) for x in range(side) for y in range(side) for z in range(side)], dtype=np.uint64)
