@@ -47,6 +47,10 @@ def _box_distance(lo_a, hi_a, lo_b, hi_b, m: Metric) -> float:
     return float(m.kernel(np.zeros(len(gap)), gap[:, None])[0])
 
 
+#: Splits of which all pairs are compared on the driver: 2 MB of figures a table.
+MOST_BOXES = 512
+
+
 def kept_blocks(split_pts: DataFrame, own: DataFrame, s: int, m: Metric) -> list[int]:
     """Bipartite blocks that can hold a tree edge.
 
@@ -56,6 +60,8 @@ def kept_blocks(split_pts: DataFrame, own: DataFrame, s: int, m: Metric) -> list
     """
     if not m.box:
         raise ValueError("block bounds need a coordinate metric")
+    if s > MOST_BOXES:
+        raise ValueError(f"block bounds hold figures of all pairs of splits on the driver: {MOST_BOXES} splits at most, not {s}")
     box = block_bounds(split_pts).collect()
     dims = 1 + max((r["dim"] for r in box), default=0)
     lo, hi = np.full((s, dims), np.inf), np.full((s, dims), -np.inf)

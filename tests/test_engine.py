@@ -252,3 +252,25 @@ def test_views_of_clusters(spark):
 def test_cophenetic_correlation(spark):
     a = spark.createDataFrame([(0, 1, 1.0), (0, 2, 4.0), (1, 2, 4.0)], "a long, b long, height double")
     assert abs(M.cophenetic_correlation(a, a.withColumn("height", F.col("height") * 2 + 1)) - 1) < 1e-12
+
+
+def test_too_many_boxes_are_refused(spark):
+    from linkage_engine.plans.scale import kept_blocks
+
+    with pytest.raises(ValueError, match="512"):
+        kept_blocks(spark.range(1), None, 513, METRICS["sqeuclidean"])
+
+
+def test_the_rest_works_without_the_subpackage(tmp_path):
+    import shutil
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    root = Path(__file__).resolve().parents[1]
+    shutil.copytree(root / "linkage_engine", tmp_path / "linkage_engine", ignore=shutil.ignore_patterns("llm", "__pycache__"))
+    shutil.copy(root / "__spark_entry__.py", tmp_path)
+    (tmp_path / "linkage_engine" / "llm" / "__pycache__").mkdir(parents=True)  # what a deleted folder may leave
+    said = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; q = e.queries(); print(len(q), len(e.oracle_sql()), any(k.startswith('op') for k in q), 'pipeline' in q)"], cwd=tmp_path, capture_output=True, text=True, timeout=120)
+    n, with_sql, ops, pipeline = said.stdout.split()
+    assert int(n) > 190 and int(with_sql) > 170 and (ops, pipeline) == ("False", "False"), said.stderr
