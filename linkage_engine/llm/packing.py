@@ -94,7 +94,7 @@ def curve_keys(docs: DataFrame, dims: int = 4, bits: int = 12, cuts: Cuts | None
 
         axes = np.arange(1, dims + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
         for whole in batches:
-            for batch in slices(whole):
+            for batch in slices(whole, keep="tokens"):
                 words = Words(batch.column(1))
                 h = word_hashes(*words.packed())
                 total = np.zeros((dims, len(h) + 1), dtype=np.int64)
@@ -142,7 +142,7 @@ def pack(docs: DataFrame, length: int = 2048, end_id: int = 1, tokenizer: str |
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=[f.split()[0] for f in PIECES.split(", ")])
 
         for whole in batches:
-            for batch in slices(whole):
+            for batch in slices(whole, keep="tokens"):
                 enc = tokens.Encoded(batch.column(1), path)
                 ids, off = enc.ids()
                 done: list[tuple] = []

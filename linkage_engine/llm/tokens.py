@@ -19,6 +19,12 @@ _TRAIL = ".,;:!?"
 _caches: dict[str, "WordIds"] = {}
 
 
+def _empty() -> None:
+    for cache in _caches.values():
+        if len(cache.words):
+            cache.clear()
+
+
 def default_path() -> str:
     from linkage_engine import _tokenizer_assets
 
@@ -45,7 +51,9 @@ class WordIds:
         self.clear()
 
     def clear(self) -> None:
-        self.words = pa.array([], pa.large_string())
+        from linkage_engine.llm.words import WordTable
+
+        self.words = WordTable(pa.large_string())
         self.off = np.zeros(1, dtype=np.int64)
         self.ids = np.zeros(0, dtype=np.uint32)
 
@@ -68,7 +76,7 @@ class WordIds:
                 parts[i] = np.array(self.tok.encode(texts[i], add_special_tokens=False).ids, dtype=np.uint32)
                 size[i] = len(parts[i])
             flat = np.concatenate(parts).astype(np.uint32)
-        self.words = pa.concat_arrays([self.words, new])
+        self.words.add(new)
         self.off = np.concatenate([self.off, self.off[-1] + np.cumsum(size)])
         self.ids = np.concatenate([self.ids, flat])
 
@@ -76,15 +84,12 @@ class WordIds:
         """Cache positions of different words."""
         if len(self.words) + len(words) > CACHE_WORDS:
             self.clear()
-        at = pc.index_in(words, value_set=self.words)
-        if at.null_count:
-            new = words.filter(pc.is_null(at))
-            base = len(self.words)
-            self._encode(new)
-            out = np.asarray(pc.fill_null(at, -1), dtype=np.int64).copy()
-            out[out < 0] = base + np.arange(len(new))
-            return out
-        return np.asarray(at, dtype=np.int64)
+        at = self.words.find(words)
+        new = np.flatnonzero(at < 0)
+        if len(new):
+            at[new] = len(self.words) + np.arange(len(new))
+            self._encode(words.take(pa.array(new)))
+        return at
 
     def of_words(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """For different words: (first, count) of a main part and of a closing
@@ -117,6 +122,9 @@ PROBES = (
 
 def word_ids(path: str) -> WordIds:
     """The cache of a tokenizer; one that words alone cannot stand for is refused."""
+    from linkage_engine.llm.words import CACHES
+
+    CACHES["tokens"] = _empty
     if path not in _caches:
         cache = _caches[path] = WordIds(path)
         ids, off = Encoded(pa.array(PROBES, pa.large_string()), path).ids()

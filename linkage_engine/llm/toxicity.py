@@ -249,23 +249,26 @@ CACHE_WORDS = 600_000
 _cache: dict = {"net": None}
 
 
+def _empty() -> None:
+    _cache.clear()
+    _cache["net"] = None
+
+
 def _known(net: Net, text: Text) -> np.ndarray:
     """``net.vectors(text)``, each word's vector made on first sight."""
-    import pyarrow.compute as pc
+    from linkage_engine.llm.words import CACHES, WordTable
 
+    CACHES["toxicity"] = _empty
     if _cache["net"] != net.name or len(_cache["words"]) + len(text.dictionary) > CACHE_WORDS:
-        _cache.update(net=net.name, words=pa.array([], pa.large_binary()), vec=np.zeros((0, DIM), np.float32))
-    at = pc.index_in(text.dictionary, value_set=_cache["words"])
-    if at.null_count:
+        _cache.update(net=net.name, words=WordTable(pa.large_binary()), vec=np.zeros((0, DIM), np.float32))
+    place = _cache["words"].find(text.dictionary)
+    unknown = np.flatnonzero(place < 0)
+    if len(unknown):
         new = object.__new__(Text)
-        new.dictionary, new._made = text.dictionary.filter(pc.is_null(at)), None
-        base = len(_cache["words"])
-        _cache["words"] = pa.concat_arrays([_cache["words"], new.dictionary])
+        new.dictionary, new._made = text.dictionary.take(pa.array(unknown)), None
+        place[unknown] = len(_cache["words"]) + np.arange(len(unknown))
+        _cache["words"].add(new.dictionary)
         _cache["vec"] = np.concatenate([_cache["vec"], net.vectors(new)[:-1]])
-        place = np.asarray(pc.fill_null(at, -1), dtype=np.int64).copy()
-        place[place < 0] = base + np.arange(len(new.dictionary))
-    else:
-        place = np.asarray(at, dtype=np.int64)
     out = np.zeros((len(place) + 1, DIM), dtype=np.float32)
     out[:-1] = _cache["vec"][place]
     return out
@@ -363,7 +366,7 @@ def score(docs: DataFrame, model: Classifier) -> DataFrame:
         from linkage_engine.llm.words import slices
 
         for whole in batches:
-            for batch in slices(whole):
+            for batch in slices(whole, keep="toxicity"):
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(model.score(batch.column(1)))], names=["doc_id", "score"])
 
     out = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(scan, "doc_id long, score double")
@@ -379,7 +382,7 @@ def keep_clean(docs: DataFrame, model: Classifier) -> DataFrame:
         from linkage_engine.llm.words import slices
 
         for whole in batches:
-            for batch in slices(whole):
+            for batch in slices(whole, keep="toxicity"):
                 s = model.score(batch.column(batch.schema.get_field_index("text")))
                 yield batch.filter(pa.array(s < POINT))
 

@@ -7,7 +7,7 @@ UTF-8 text; nothing else is changed.  All functions work on whole texts.
 from __future__ import annotations
 
 import ctypes
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -21,8 +21,18 @@ _R_INV = np.uint64(pow(int(_R), -1, 1 << 64))
 _BYTE = (np.arange(1, 257, dtype=np.uint64) * np.uint64(0xA0761D6478BD642F)) ^ (np.arange(1, 257, dtype=np.uint64) << np.uint64(47))
 
 
-def slices(batch: pa.RecordBatch, text: str = "text", most: int = 3 << 20) -> Iterator[pa.RecordBatch]:
-    """Cut a batch into runs of rows of about ``most`` bytes of text (one row at least)."""
+#: What empties the caches of a worker, by the name of their owner.
+CACHES: dict[str, Callable[[], None]] = {}
+
+
+def slices(batch: pa.RecordBatch, text: str = "text", most: int = 3 << 20, keep: str = "") -> Iterator[pa.RecordBatch]:
+    """Cut a batch into runs of rows of about ``most`` bytes of text (one row at least).
+
+    Workers are used again by other operators: caches of any owner but ``keep`` are emptied.
+    """
+    for owner, empty in CACHES.items():
+        if owner != keep:
+            empty()
     col = batch.column(batch.schema.get_field_index(text))
     size = np.asarray(pc.fill_null(pc.binary_length(col), 0), dtype=np.int64)
     group = (np.cumsum(size) - size) // most
@@ -52,6 +62,50 @@ def plain(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return data, off - off[0] if len(col) else np.zeros(1, np.int64)
 
 
+class WordTable:
+    """Places of the words that were added, found by 64-bit hashes in order and compared byte by byte."""
+
+    def __init__(self, kind: pa.DataType):
+        self.kind = kind
+        self.clear()
+
+    def clear(self) -> None:
+        self.words = pa.array([], self.kind)
+        self.key, self.place = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+
+    def __len__(self) -> int:
+        return len(self.words)
+
+    @staticmethod
+    def _hash(words: pa.Array) -> np.ndarray:
+        if not len(words):
+            return np.zeros(0, np.uint64)
+        off = np.frombuffer(words.buffers()[1], dtype=np.int64)[words.offset : words.offset + len(words) + 1]
+        raw = words.buffers()[2]
+        data = np.frombuffer(raw, dtype=np.uint8)[off[0] : off[-1]] if raw is not None else np.zeros(0, np.uint8)
+        return word_hashes(data, off - off[0])
+
+    def find(self, words: pa.Array) -> np.ndarray:
+        """Place of each word, -1 for one that was not added."""
+        h = self._hash(words)
+        out = np.full(len(h), -1, dtype=np.int64)
+        if len(self.key):
+            at = np.minimum(np.searchsorted(self.key, h), len(self.key) - 1)
+            hit = np.flatnonzero(self.key[at] == h)
+            place = self.place[at[hit]]
+            same = np.asarray(pc.equal(self.words.take(pa.array(place)), words.take(pa.array(hit))))
+            out[hit[same]] = place[same]
+        return out
+
+    def add(self, words: pa.Array) -> None:
+        """New words get the places from ``len(self)`` on."""
+        h, base = self._hash(words), len(self)
+        order = np.argsort(h, kind="stable")
+        at = np.searchsorted(self.key, h[order])
+        self.key, self.place = np.insert(self.key, at, h[order]), np.insert(self.place, at, base + order)
+        self.words = pa.concat_arrays([self.words, words])
+
+
 def fresh(columns: list[str], name: str) -> str:
     """``name``, with underscores in front until no column is called so."""
     taken = {c.lower() for c in columns}
