@@ -10,11 +10,12 @@ import tarfile
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from linkage_engine.llm import lines, media, mixing, packing, queries, rollups, sharding, simhash, substrings, tokens, toxicity, vectors
+from linkage_engine.llm import lines, media, mixing, packing, queries, rollups, sharding, simhash, substrings, tokens, toxicity, vectors, words
 from linkage_engine.storage import new_path
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, h long, at int, hits string, fp int, shard string, slot string, tokens string, cell string, key string, part string, _marked string, component string"
@@ -547,6 +548,31 @@ def test_one_very_long_text(spark):
     assert [r["start"] + r["length"] for r in pieces[:-1]] == [r["start"] for r in pieces[1:]] and pieces[-1]["start"] + pieces[-1]["length"] == pieces[0]["doc_tokens"]
 
 
+def test_words_of_equal_hashes_are_told_apart(monkeypatch):
+    """With the length as the hash, ids of a text are still the tokenizer's."""
+    from tokenizers import Tokenizer
+
+    monkeypatch.setattr(words.WordTable, "_hash", staticmethod(lambda w: np.array([len(x) % 3 for x in w.to_pylist()], dtype=np.uint64)))
+    table = words.WordTable(pa.large_string())
+    table.add(pa.array(["a", "bb", "c"], pa.large_string()))
+    assert table.find(pa.array(["bb", "a", "x", "ccc", ""], pa.large_string())).tolist() == [1, 0, -1, -1, -1]
+    monkeypatch.setattr(tokens, "_caches", {})
+    text = pa.array(["one two three, four five. one six!", None, "two  two ONE", "seven one"], pa.large_string())
+    tok = Tokenizer.from_file(tokens.default_path())
+    for _ in range(2):
+        ids, off = tokens.Encoded(text, tokens.default_path()).ids()
+        assert [ids[off[k] : off[k + 1]].tolist() for k in range(4)] == [tok.encode(t or "", add_special_tokens=False).ids for t in text.to_pylist()]
+
+
+def test_other_operators_empty_the_caches(monkeypatch):
+    monkeypatch.setattr(words, "CACHES", {})
+    monkeypatch.setattr(tokens, "_caches", {})
+    batch = pa.RecordBatch.from_arrays([pa.array(["some words"])], names=["text"])
+    cache = tokens.word_ids(tokens.default_path())
+    assert len(cache.words) and list(words.slices(batch, keep="tokens")) and len(cache.words)
+    assert list(words.slices(batch)) and not len(cache.words)
+
+
 def test_a_tokenizer_that_joins_words_is_refused(tmp_path):
     from tokenizers import Tokenizer, models, pre_tokenizers
 
