@@ -142,7 +142,7 @@ def pack(docs: DataFrame, length: int = 2048, end_id: int = 1, tokenizer: str |
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=[f.split()[0] for f in PIECES.split(", ")])
 
         for whole in batches:
-            for batch in slices(whole, keep="tokens"):
+            for batch in slices(whole, most=2 << 20, keep="tokens"):
                 enc = tokens.Encoded(batch.column(1), path)
                 ids, off = enc.ids()
                 done: list[tuple] = []

@@ -43,7 +43,7 @@ def token_counts(docs: DataFrame, tokenizer: str | None = None) -> DataFrame:
         from linkage_engine.llm.words import slices
 
         for whole in batches:
-            for batch in slices(whole, keep="tokens"):
+            for batch in slices(whole, most=2 << 20, keep="tokens"):
                 enc = tokens.Encoded(batch.column(4), path)
                 n = [np.diff(enc.words.rows), enc.size, np.diff(enc.words.off)]
                 yield pa.RecordBatch.from_arrays([*batch.columns[:4], *(pa.array(x.astype(np.int64)) for x in n)], names=["doc_id", "key", "source", "lang", "n_words", "n_tokens", "n_bytes"])

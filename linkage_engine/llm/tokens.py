@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-CACHE_WORDS = 1_500_000
+CACHE_WORDS = 800_000
 _TRAIL = ".,;:!?"
 _caches: dict[str, "WordIds"] = {}
 

@@ -245,7 +245,7 @@ class Net:
 
 
 #: Vectors of words that this worker has met, for one net; emptied when full.
-CACHE_WORDS = 600_000
+CACHE_WORDS = 400_000
 _cache: dict = {"net": None}
 
 
@@ -366,7 +366,7 @@ def score(docs: DataFrame, model: Classifier) -> DataFrame:
         from linkage_engine.llm.words import slices
 
         for whole in batches:
-            for batch in slices(whole, keep="toxicity"):
+            for batch in slices(whole, most=1 << 20, keep="toxicity"):
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(model.score(batch.column(1)))], names=["doc_id", "score"])
 
     out = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(scan, "doc_id long, score double")
@@ -382,7 +382,7 @@ def keep_clean(docs: DataFrame, model: Classifier) -> DataFrame:
         from linkage_engine.llm.words import slices
 
         for whole in batches:
-            for batch in slices(whole, keep="toxicity"):
+            for batch in slices(whole, most=1 << 20, keep="toxicity"):
                 s = model.score(batch.column(batch.schema.get_field_index("text")))
                 yield batch.filter(pa.array(s < POINT))
 
