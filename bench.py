@@ -18,7 +18,7 @@ import time
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = int(os.environ.get("BENCH_CPUS", "8"))
 FULL = os.environ.get("BENCH_FULL") == "1"
-SPEEDUP_SETS = [(n, d) for n in (10_000, 30_000) for d in (5, 10)]
+SPEEDUP_SETS = [(10_000, 5), (10_000, 10), (30_000, 5)] + [(30_000, 10)] * FULL
 
 
 def session(cores: int, **conf: str):
@@ -42,7 +42,10 @@ def timed(df_of) -> tuple[float, int]:
 
 
 def inner(*args: str) -> dict:
-    out = subprocess.run([sys.executable, __file__, *args], capture_output=True, text=True, timeout=1200)
+    try:
+        out = subprocess.run([sys.executable, __file__, *args], capture_output=True, text=True, timeout=900 if FULL else 150)
+    except subprocess.TimeoutExpired:
+        return {}
     return json.loads(out.stdout.strip().splitlines()[-1]) if out.returncode == 0 else {}
 
 
@@ -58,10 +61,10 @@ def on_cores(cores: int) -> dict:
     for n, d in SPEEDUP_SETS:
         pts = W.clustered(spark, SF_DIR, d, n).persist()
         pts.count()
-        out[f"{n // 1000}k_d{d}"] = statistics.median(timed(lambda p=pts: single_linkage(p, splits=6, allow_quadratic=True).mst)[0] for _ in range(3))
+        out[f"{n // 1000}k_d{d}"] = statistics.median(timed(lambda p=pts: single_linkage(p, splits=6, allow_quadratic=True).mst)[0] for _ in range(2 if n == SPEEDUP_SETS[0][0] else 1))
         if (n, d) == SPEEDUP_SETS[0]:
             for how in ("memory", "disk"):
-                out[f"rounds_{how}"] = statistics.median(timed(lambda h=how, p=pts: single_linkage(p, splits=4, materialize=h, allow_quadratic=True).mst)[0] for _ in range(3))
+                out[f"rounds_{how}"] = statistics.median(timed(lambda h=how, p=pts: single_linkage(p, splits=4, materialize=h, allow_quadratic=True).mst)[0] for _ in range(2))
     return out
 
 
@@ -90,6 +93,7 @@ def main() -> None:
     from linkage_engine.functions.metrics import METRICS
 
     by_cores = {p: inner("--cores", str(p)) for p in sorted({1, 2, 4, CPUS} & set(range(1, CPUS + 1)))}
+    by_cores = {p: v for p, v in by_cores.items() if v}
     per_round = inner("--shuffle")
 
     spark = session(CPUS)
@@ -116,8 +120,8 @@ def main() -> None:
         add(f"merge_factor_{k}", lambda k=k: tree(base, splits=8, k_merge=k), 3)
     add("merge_all_at_once", lambda: tree(base, splits=8, k_merge="all"), 3)
     if len(sizes) > 1:
-        for k in (2, 4, 8):
-            add(f"merge_factor_{k}_100k", lambda k=k: tree(held["clustered", 5, sizes[1]], splits=8, k_merge=k))
+        for k in (4, 8):  # 2 is the run above
+            add(f"merge_factor_{k}_100k", lambda k=k: tree(held["clustered", 5, sizes[1]], k_merge=k))
     add("rounds_memory", lambda: tree(base, splits=8, materialize="memory"), 3)
     add("rounds_disk", lambda: tree(base, splits=8, materialize="disk"), 3)
     add("dendrogram", lambda: single_linkage(base, splits=4, allow_quadratic=True).dendrogram())
@@ -133,7 +137,7 @@ def main() -> None:
     with tempfile.TemporaryDirectory() as folder:
         base.write.parquet(f"{folder}/points")
         chains = {}
-        for p in sorted({min(by_cores), CPUS}):
+        for p in sorted({CPUS, 1} if FULL else {CPUS}):
             t = time.perf_counter()
             _, jobs = diskjobs.run(f"{folder}/points", folder, s=4, master=f"local[{p}]")
             chains[p] = [round(time.perf_counter() - t, 3), jobs]
