@@ -18,7 +18,8 @@ import time
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = int(os.environ.get("BENCH_CPUS", "8"))
 FULL = os.environ.get("BENCH_FULL") == "1"
-SPEEDUP_SETS = [(10_000, 5), (10_000, 10), (30_000, 5)] + [(30_000, 10)] * FULL
+SPEEDUP_SETS = [(10_000, 5), (10_000, 10)] + [(30_000, 5), (30_000, 10)] * FULL
+SPLITS = (4, 8, 16, 28) if FULL else (4, 8, 16)
 
 
 def session(cores: int, **conf: str):
@@ -76,7 +77,7 @@ def shuffles() -> dict:
     with tempfile.TemporaryDirectory() as logs:
         spark = session(CPUS, **{"spark.eventLog.enabled": "true", "spark.eventLog.dir": f"file://{logs}", "spark.eventLog.compress": "false", "spark.eventLog.rolling.enabled": "false"})
         pts = W.clustered(spark, SF_DIR, 5, 10_000)
-        edges = {s: M.described_rounds(pts, s, 2, f"s{s}") for s in (4, 8, 16, 28)}
+        edges = {s: M.described_rounds(pts, s, 2, f"s{s}") for s in SPLITS}
         spark.stop()
         (log,) = (os.path.join(logs, f) for f in os.listdir(logs) if not f.startswith("."))
         moved = M.shuffle_by_round(log)
@@ -125,7 +126,7 @@ def main() -> None:
     add("rounds_memory", lambda: tree(base, splits=8, materialize="memory"), 3)
     add("rounds_disk", lambda: tree(base, splits=8, materialize="disk"), 3)
     add("dendrogram", lambda: single_linkage(base, splits=4, allow_quadratic=True).dendrogram())
-    for s in (4, 8, 16, 28):
+    for s in SPLITS:
         r = single_linkage(base, splits=s, order="even", measure=True, allow_quadratic=True)
         r.mst.count()
         per = [(x["blocks"], x["edges"], x["bytes"], x["largest"], x["vertices"]) for x in r.rounds.orderBy("round").collect()]
