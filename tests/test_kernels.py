@@ -89,3 +89,23 @@ def test_metrics():
     assert METRICS["jaccard_ppm"].kernel([("x", "z")], one)[0] == 1_000_000 - 333_333
     one[0, 0] = 0b1011
     assert METRICS["hamming"].kernel([0b0001], one)[0] == 2
+
+
+@pytest.mark.parametrize("finish", [K.kruskal, K.boruvka])
+def test_a_forest_of_batches_holds_no_edge_list(finish):
+    rng, seen = np.random.default_rng(2), []
+
+    def counted(u, v, w):
+        seen.append(len(u))
+        return finish(u, v, w)
+
+    ids, x = rng.permutation(900)[:300], rng.integers(0, 30, size=(3, 300)).astype(float)
+    every = np.triu_indices(300, 1)
+    w = ((x[:, every[0]] - x[:, every[1]]) ** 2).sum(axis=0)
+    u, v = np.minimum(ids[every[0]], ids[every[1]]), np.maximum(ids[every[0]], ids[every[1]])
+    forest = K.Forest(counted, most=2000)
+    for a in range(0, len(u), 500):
+        forest.add(u[a : a + 500], v[a : a + 500], w[a : a + 500])
+    key = lambda e: sorted(zip(*(c.tolist() for c in e)))
+    assert key(forest.settle()) == key(K.kruskal(u, v, w))
+    assert max(seen) < 3000 and sum(seen) < len(u)
