@@ -61,3 +61,23 @@ def test_heights_without_a_list_of_near_pairs(spark, name, monkeypatch):
 
     monkeypatch.setattr(scale, "grid_pairs", lambda *_: pytest.fail("a list of near pairs"))
     assert same_as_sql(spark, name)
+
+
+@pytest.mark.parametrize("name", ["sqeuclidean", "euclidean", "manhattan", "chebyshev", "minkowski:3", "canberra", "cosine", "angular", "correlation"])
+def test_distances_are_compiled(spark, name):
+    """Written out, they are part of the compiled plan; the higher-order form is not."""
+    from pyspark.sql import functions as F
+
+    from linkage_engine.functions.metrics import dist_expr, flat_dist_expr
+
+    rows = [([float(i * k % 11 - 4) for k in range(1, 6)], [float(i * k % 7 - 3) for k in range(2, 7)]) for i in range(40)] + [([0.0] * 5, [1.0] * 5)]
+    df = spark.createDataFrame(rows, "a array<double>, b array<double>")
+    two = df.select(dist_expr(F.col("a"), F.col("b"), name), flat_dist_expr(F.col("a"), F.col("b"), name, 5)).collect()
+    assert all(x == y for x, y in two)
+    plan = e.queries()[f"distance_{name.replace(':', '')}"](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
+    assert "zip_with" not in plan
+
+
+@pytest.mark.parametrize("name", ["distance_cosine", "distance_correlation", "distance_minkowski3"])
+def test_distances_are_those_of_the_sql(spark, name):
+    assert same_as_sql(spark, name)
