@@ -81,3 +81,11 @@ def test_distances_are_compiled(spark, name):
 @pytest.mark.parametrize("name", ["distance_cosine", "distance_correlation", "distance_minkowski3"])
 def test_distances_are_those_of_the_sql(spark, name):
     assert same_as_sql(spark, name)
+
+
+@pytest.mark.parametrize("name", ["block_arithmetic", "block_table", "edge_budget", "round_plan", "source_synth_uniform", "udtf_block_pairs"])
+def test_a_given_table_is_read(spark, name):
+    assert same_as_sql(spark, name)
+    if name != "edge_budget":  # its count runs before the plan is returned
+        plan = e.queries()[name](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
+        assert "parquet" in plan
