@@ -89,3 +89,11 @@ def test_a_given_table_is_read(spark, name):
     if name != "edge_budget":  # its count runs before the plan is returned
         plan = e.queries()[name](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
         assert "parquet" in plan
+
+
+@pytest.mark.parametrize("name", ["cut_count_seeds", "cut_max_gap"])
+def test_cuts_of_events_without_blocks_of_all_points(spark, name, monkeypatch):
+    from linkage_engine.plans import blocks
+
+    monkeypatch.setattr(blocks, "enumerate_blocks", lambda *_: pytest.fail("a block of two sides solved anew"))
+    assert same_as_sql(spark, name)
