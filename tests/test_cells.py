@@ -59,6 +59,10 @@ def test_far_sides_are_hardly_measured(monkeypatch):
     assert 10 * crossed < sum(pairs)
 
 
-def test_many_parts_stay_below_the_most_splits():
-    counts = {(3 * i, 3 * j): 1 for i in range(40) for j in range(40)}
-    assert len(cells._parts(list(counts))) == 1600
+def test_more_parts_than_splits(spark, monkeypatch):
+    monkeypatch.setattr(blocks, "BOX_POINTS", 64)
+    x = np.array([(1000 * i, 1000 * j) for i in range(30) for j in range(30)], float).T
+    assert len(cells._parts([(3 * i, 3 * j) for i in range(30) for j in range(30)])) > cells.MOST_BOXES
+    pts = spark.createDataFrame(list(enumerate(x.T.tolist())), "id long, features array<double>")
+    got = {(r["u"], r["v"], r["w"]) for r in single_linkage(pts, prune="cells").mst.collect()}
+    assert got == set(zip(*prim_complete(np.arange(900), x, METRICS["sqeuclidean"].kernel)))
