@@ -58,3 +58,32 @@ def test_boxes_in_the_plan(spark, monkeypatch):
         assert sorted(map(tuple, single_linkage(pts, allow_quadratic=True, **options).mst.collect())) == want
     with pytest.raises(ValueError, match="bound"):
         single_linkage(pts, metric="cosine", local="box")
+
+
+def test_near_neighbours_are_not_measured_in_every_round(monkeypatch):
+    """Rounds of Boruvka measured nearly all near pairs again, as often as there are rounds."""
+    from linkage_engine.functions import boxtree
+
+    rng, dist = np.random.default_rng(11), metric("sqeuclidean").kernel
+    ids, x = np.arange(3000), rng.integers(0, 200, size=(4, 3000)).astype(float)
+    pairs = []
+    whole = boxtree._Round.measure
+    monkeypatch.setattr(boxtree._Round, "measure", lambda self, p, q: pairs.append(len(p)) or whole(self, p, q))
+    new = np.unique(x, axis=1)
+    boxtree._Round(boxtree._Boxes(new), np.arange(new.shape[1]), dist, np.inf).run()
+    one = sum(pairs)
+    pairs.clear()
+    assert edges(box_tree(ids, x, dist)) == edges(prim_complete(ids, x, dist))
+    assert sum(pairs) < 3 * one
+
+
+@pytest.mark.parametrize("most", [0, 4, 1 << 20])
+def test_heights_at_which_much_is_near_are_left_to_the_rounds(monkeypatch, most):
+    from linkage_engine.functions import boxtree
+
+    monkeypatch.setattr(boxtree, "PER_LEAF", most)
+    monkeypatch.setattr(boxtree, "MOST_PAIRS", 40)
+    rng, dist = np.random.default_rng(12), metric("sqeuclidean").kernel
+    ids = rng.permutation(900)
+    x = np.where(np.arange(900) < 300, rng.normal(size=(3, 900)), rng.normal(size=(3, 900)) * 1e4)
+    assert edges(box_tree(ids, x, dist)) == edges(prim_complete(ids, x, dist))
