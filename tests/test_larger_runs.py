@@ -97,3 +97,19 @@ def test_cuts_of_events_without_blocks_of_all_points(spark, name, monkeypatch):
 
     monkeypatch.setattr(blocks, "enumerate_blocks", lambda *_: pytest.fail("a block of two sides solved anew"))
     assert same_as_sql(spark, name)
+
+
+@pytest.mark.parametrize("n,cell_rows", [(0, 64), (1, 64), (2, 64), (500, 16), (500, 4096)])
+def test_approximate_tree_is_thinned_where_its_links_are_made(spark, n, cell_rows):
+    """All links of all directions were shuffled in every round."""
+    from pyspark.sql import functions as F
+
+    from linkage_engine.functions.kernels import kruskal
+    from linkage_engine.plans import merge, scale
+
+    pts = spark.range(n).select((F.col("id") * 3).alias("id"), F.array(*(F.pmod(F.col("id") * F.col("id") * a + F.col("id") * 7, F.lit(61)) for a in (3, 5, 11))).alias("features"))
+    trees, blocks = scale.candidate_trees(pts, 4, 3, cell_rows)
+    links = scale.candidate_graph(pts, 4, 3, cell_rows).toPandas()
+    want = set(zip(*kruskal(*(links[c].to_numpy() for c in ("u", "v", "w")))))
+    assert {tuple(r) for r in merge.merge_until_one(trees, blocks, 8).collect()} == want and len(want) == max(0, n - 1)
+    assert trees.count() <= 3 * n  # 12 * n links
