@@ -15,7 +15,7 @@ def test_index_has_the_weights_of_the_sets(rows, monkeypatch):
     rng, plain = np.random.default_rng(1), METRICS["jaccard_ppm"].kernel
     sets = [rng.permutation(400)[: rng.integers(0, 300)] if k % 3 else rng.permutation(12)[: rng.integers(0, 6)] for k in range(60)]
     ids, side = rng.permutation(90)[:60], np.arange(60) % 2
-    sides, dist = setindex.indexed(ids, side, np.array([len(x) for x in sets]), np.concatenate(sets))
+    sides, dist = setindex.indexed(ids, side, np.array([len(x) for x in sets]), [np.concatenate(sets[:20]), np.concatenate(sets[20:])])
     held = np.empty((1, 60), dtype=object)
     held[0, :] = [frozenset(x.tolist()) for x in sets]
     a, b = ((ids[side == k], held[:, side == k]) for k in (0, 1))
@@ -27,7 +27,7 @@ def test_index_has_the_weights_of_the_sets(rows, monkeypatch):
 
 @pytest.mark.parametrize("sets", [[[], []], [[1], []], [[1, 2], [3]], [[1, 2], [2, 1]]])
 def test_empty_and_equal_sets(sets):
-    sides, dist = setindex.indexed(np.array([5, 9]), np.zeros(2, int), np.array([len(x) for x in sets]), np.array(sum(sets, []), np.int64))
+    sides, dist = setindex.indexed(np.array([5, 9]), np.zeros(2, int), np.array([len(x) for x in sets]), [np.array(sum(sets, []), np.int64)])
     a, b = map(set, sets)
     assert dist(np.array([0]), np.array([[1]])).tolist() == [1_000_000 - (1_000_000 * len(a & b) // len(a | b) if a | b else 1_000_000)]
 
